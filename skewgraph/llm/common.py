@@ -52,7 +52,7 @@ class Scratch:
 
     def write(self, df: DataFrame, name: str, keep: bool = False) -> DataFrame:
         path = f"{self.root}/{name}"
-        df.write.mode("overwrite").parquet(path)
+        df.write.mode("overwrite").option("compression", "zstd").parquet(path)
         self.paths[path] = keep
         return self.spark.read.schema(df.schema).parquet(path)
 

@@ -16,11 +16,13 @@ from __future__ import annotations
 
 import hashlib
 import os
+import re
 import zlib
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -30,7 +32,9 @@ KEY_BYTES = 16
 ROLL = np.uint64(0x9E3779B97F4A7C15)
 MIX = np.uint64(0xBF58476D1CE4E5B9)
 MIN_IDS, MAX_IDS, CUT_BITS = 64, 1024, 8
-MEMO_WORDS = 250_000
+MEMO_WORDS = 350_000
+CLOSING = ".,;:!?"
+LATIN = re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0131-\u024f]+").fullmatch
 STAGED = "doc_id long, n_tokens long, keys binary, sizes binary, payload binary"
 CHUNKS = "key binary, n_ids int, payload binary"
 
@@ -73,34 +77,74 @@ def chunk_sizes(n: int, cuts: np.ndarray) -> list[int]:
 
 
 class WordEncoder:
-    """Ids of whole texts by a tokenizers file whose white space separates words and
-    is dropped: each run of other characters is encoded once by the library."""
+    """Ids of whole texts by a tokenizers file whose white space separates words and is
+    dropped.  Distinct words of a slice are found by Arrow and encoded once each by the
+    library, many to a call with a special token between them; ids of the texts are then
+    gathered.  A Latin word before closing punctuation is looked up apart from it, and in
+    lower case where the tokenizer lower-cases: both are cuts that the split makes too."""
 
     def __init__(self, path: str, width: int):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.width = Tokenizer.from_file(path), width
-        self.kind = f"<u{width}"
+        self.tokenizer, self.kind = Tokenizer.from_file(path), f"<u{width}"
         self.memo = common.Memo(MEMO_WORDS)
-        self.spaces = str.maketrans("\t\n\r", "   ")
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        words = [t.translate(self.spaces).split(" ") if t else [] for t in texts]
-        seen = {w for ws in words for w in ws}
-        local, new = {}, []
-        for w in seen:
-            found = self.memo.recall(w)
+        normal = self.tokenizer.normalizer
+        self.lower = bool(normal) and normal.normalize_str("A\u00c4") == "a\u00e4"
+        special = {k: t.content for k, t in self.tokenizer.get_added_tokens_decoder().items() if t.special}
+        self.between = next(iter(special.items()), None)
+        self.specials = tuple(special.values())
+
+    def _encode_new(self, words: list[str]) -> None:
+        plain = [w for w in words if not any(x in w for x in self.specials)] if self.between else []
+        for i in range(0, len(plain), 50_000):
+            part = plain[i : i + 50_000]
+            mark, text = self.between
+            lines = [text.join(part[k : k + 200]) for k in range(0, len(part), 200)]
+            for k, e in enumerate(self.tokenizer.encode_batch_fast(lines, add_special_tokens=False)):
+                ids = np.array(e.ids, self.kind)
+                at, cuts = 0, np.flatnonzero(ids == mark).tolist()
+                own, data, size = part[k * 200 : k * 200 + 200], ids.tobytes(), ids.itemsize
+                for w, cut in zip(own, [*cuts, len(ids)], strict=True):
+                    self.memo[w] = data[at * size : cut * size]
+                    at = cut + 1
+        known = set(plain)
+        for w in words:
+            if w not in known:
+                self.memo[w] = np.array(self.tokenizer.encode(w, add_special_tokens=False).ids, self.kind).tobytes()
+
+    def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts in one array, and the number of each text's."""
+        text = pc.fill_null(texts, "")
+        for space in "\t\n\r":
+            text = pc.replace_substring(text, space, " ")
+        lists = pc.split_pattern(text, " ")
+        coded = lists.flatten().dictionary_encode()
+        words = coded.dictionary.to_pylist()
+        stems, tails = list(words), [""] * len(words)
+        for i, w in enumerate(words):
+            stem = w.rstrip(CLOSING)
+            if LATIN(stem):
+                stems[i], tails[i] = stem.lower() if self.lower else stem, w[len(stem) :]
+        recall, local = self.memo.recall, {}
+        for w in {*stems, *tails}:
+            local[w] = recall(w)
+        self._encode_new([w for w, found in local.items() if found is None])
+        for w, found in local.items():
             if found is None:
-                new.append(w)
-            else:
-                local[w] = found
-        for i in range(0, len(new), 20_000):
-            part = new[i : i + 20_000]
-            for w, e in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                local[w] = self.memo[w] = np.array(e.ids, self.kind).tobytes()
+                local[w] = self.memo[w]
         self.memo.turn()
-        return [b"".join(map(local.__getitem__, ws)) for ws in words]
+        each = [local[a] + local[b] if b else local[a] for a, b in zip(stems, tails, strict=True)]
+        flat = np.frombuffer(b"".join(each), self.kind)
+        sizes = np.fromiter(map(len, each), np.int64, len(each)) // flat.itemsize
+        starts = np.cumsum(sizes) - sizes
+        index = coded.indices.to_numpy()
+        many = sizes[index]
+        ends = np.cumsum(many)
+        ids = flat[np.repeat(starts[index] - (ends - many), many) + np.arange(ends[-1] if len(ends) else 0)]
+        marks = lists.offsets.to_numpy()
+        upto = np.concatenate([[0], ends])[marks - marks[0]]
+        return ids, np.diff(upto)
 
 
 _encoders: dict[tuple, WordEncoder] = {}
@@ -115,7 +159,9 @@ def _staged(path: str, end_id: int, width: int):
         encoder, end = _encoders[path, width], np.array([end_id], kind).tobytes()
         for whole in batches:
             for batch in common.byte_slices(whole, "text", 8 << 20):
-                docs = [x + end for x in encoder.encode(common.column(batch, "text").to_pylist())]
+                plain, counts = encoder.encode(common.column(batch, "text"))
+                data, upto = plain.tobytes(), (np.cumsum(counts) * width).tolist()
+                docs = [data[a:b] + end for a, b in zip([0, *upto[:-1]], upto, strict=True)]
                 ids = np.frombuffer(b"".join(docs), kind)
                 cuts, at = cut_points(ids), 0
                 keys, sizes, counts = [], [], []
@@ -230,10 +276,10 @@ def write_store(docs: DataFrame, path: str, tokenizer: str, end_id: int, width:
     with common.Scratch(spark, "token-staging") as scratch:
         staged = scratch.write(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(_staged(tokenizer, end_id, width), STAGED), "ids")
         chunks = staged.select("keys", "sizes", "payload").mapInArrow(_split_chunks(width), CHUNKS)
-        chunks.repartition(parts, "key").sortWithinPartitions("key").mapInArrow(_first_of_key, CHUNKS).write.parquet(f"{path}/chunks")
+        chunks.repartition(parts, "key").sortWithinPartitions("key").mapInArrow(_first_of_key, CHUNKS).write.option("compression", "zstd").parquet(f"{path}/chunks")
         recipes = staged.select("doc_id", "n_tokens", "keys", "sizes").repartitionByRange(parts, "doc_id", "n_tokens", "keys")
         recipes = recipes.sortWithinPartitions("doc_id", "n_tokens", "keys").mapInArrow(_recipes, "doc_id long, seq long, offset long, n_tokens long, keys binary, sizes binary, root binary")
-        recipes.withColumn("part", F.spark_partition_id()).write.parquet(f"{path}/recipes")
+        recipes.withColumn("part", F.spark_partition_id()).write.option("compression", "zstd").parquet(f"{path}/recipes")
     _manifest_of(spark.read.parquet(f"{path}/recipes"), parts).write.parquet(f"{path}/manifest")
 
 
