@@ -6,16 +6,20 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import byte_bpe, token_count, token_store
+from . import byte_bpe, chat_format, source_mix, spot_signatures, threshold_search, token_count, token_store
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_token_store": token_store.query,
+        "op2_threshold_search": threshold_search.query,
         "op3_token_count": token_count.query,
+        "op6_source_mix": source_mix.query,
         "op7_byte_bpe": byte_bpe.query,
+        "op9_chat_format": chat_format.query,
+        "op10_spot_signatures": spot_signatures.query,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op2_threshold_search": threshold_search.ORACLE}
