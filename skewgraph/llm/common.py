@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import uuid
 from collections.abc import Iterator
+from pathlib import Path
 
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -21,7 +22,19 @@ SPACES = "\t\n\x0b\x0c\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u30
 SAFE_CHUNK = f"[{SPACES}]*[^{SPACES}]+|[{SPACES}]+"
 
 
+ROOT = str(Path(__file__).resolve().parents[2])
+
+
+def reach(spark: SparkSession) -> None:
+    """Lets Python workers started from now on import this package where it is on a shared
+    path; a cluster without one ships it with --py-files."""
+    places = spark.sparkContext.environment.get("PYTHONPATH", "").split(":")
+    if ROOT not in places:
+        spark.sparkContext.environment["PYTHONPATH"] = ":".join(filter(None, [ROOT, *places]))
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    reach(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import byte_bpe, chat_format, source_mix, spot_signatures, threshold_search, token_count, token_store
+from . import byte_bpe, chat_format, language_id, source_mix, spot_signatures, threshold_search, token_count, token_store, toxicity
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -14,6 +14,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_token_store": token_store.query,
         "op2_threshold_search": threshold_search.query,
         "op3_token_count": token_count.query,
+        "op4_toxicity": toxicity.query,
+        "op5_language_id": language_id.query,
         "op6_source_mix": source_mix.query,
         "op7_byte_bpe": byte_bpe.query,
         "op9_chat_format": chat_format.query,
