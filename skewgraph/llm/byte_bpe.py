@@ -29,30 +29,28 @@ LONG_WORD = 512
 ENCODED = "doc_id long, n_tokens long, ids binary"
 
 #: packed: rank of the merged token above, position below, so the least is the leftmost of least rank.
+#: A step contracts the pair at the position in ``best``; with hit = that position, the token behind a
+#: row is the merged one if the next row is hit, and the next but one if the row itself is hit.
 PAIRS = "select a.w, a.pos, a.tok, (m.new::bigint << 32) | a.pos as packed from ({rows}) a left join merges m on m.l = a.tok and m.r = a.follower"
+STEP = """
+    select w, pos, case when pos = hit then fresh else tok end as tok,
+           case when pos = hit then second when next = hit then fresh else first end as follower
+    from (select w, pos, tok, (best & 4294967295)::int as hit, (best >> 32)::int as fresh,
+                 lag(pos) over behind as before, lead(pos) over behind as next,
+                 lead(tok) over behind as first, lead(tok, 2) over behind as second
+          from state where best is not null window behind as (partition by w order by pos))
+    where before is null or before <> hit"""
+FIRST = f"select w, pos, tok, min(packed) over (partition by w) as best from ({PAIRS.format(rows='start')})"
 CONTRACT = f"""
 with recursive state(w, pos, tok, best) as (
-    select w, pos, tok, min(packed) over (partition by w) from (
-        {PAIRS.format(rows="select w, pos, tok, lead(tok) over (partition by w order by pos) as follower from start")})
+    {FIRST}
     union all
-    select w, pos, tok, min(packed) over (partition by w) from (
-        {PAIRS.format(rows='''select w, pos, tok, lead(tok) over (partition by w order by pos) as follower from (
-            select w, pos, best, lag(pos) over (partition by w order by pos) as before,
-                   case when pos = best & 4294967295 then (best >> 32)::int else tok end as tok
-            from state where best is not null)
-        where before is null or before <> best & 4294967295''')})
+    select w, pos, tok, min(packed) over (partition by w) from ({PAIRS.format(rows=STEP)})
 )
 select w, list(tok order by pos) as ids from state where best is null group by w order by w
 """
-#: One contraction of all words that still have a pair; for words too long to keep all states of.
-ROUND = f"""
-create or replace temp table state as
-select w, pos, tok, min(packed) over (partition by w) as best from (
-    {PAIRS.format(rows='''select w, pos, tok, lead(tok) over (partition by w order by pos) as follower from (
-        select w, pos, best, lag(pos) over (partition by w order by pos) as before,
-               case when pos = best & 4294967295 then (best >> 32)::int else tok end as tok from state)
-    where before is null or before <> best & 4294967295 or best is null''')})
-"""
+#: One contraction of a word too long for keeping all its states.
+ROUND = f"create or replace temp table state as select w, pos, tok, min(packed) over (partition by w) as best from ({PAIRS.format(rows=STEP)})"
 DECODE = "select list(v.bytes order by i.pos) as parts from ids i join vocabulary v on v.id = i.id group by i.doc order by i.doc"
 
 
@@ -74,7 +72,7 @@ class Coder:
         self.single = np.full(256, -1, np.int32)
         for b in range(256):
             self.single[b] = ranks[bytes([b])]
-        self.memo = common.Memo(MEMO_WORDS)
+        self.memo, self.chunk_memo = common.Memo(MEMO_WORDS), common.Memo(MEMO_WORDS)
         self.db = duckdb.connect(config={"threads": 1, "memory_limit": "400MB", "temp_directory": ""})
         pairs = [(ranks[t[:i]], ranks[t[i:]], r) for t, r in ranks.items() for i in range(1, len(t)) if t[:i] in ranks and t[i:] in ranks]
         self._table("merges", pa.table([pa.array(c, pa.int32()) for c in zip(*pairs, strict=True)], names=["l", "r", "new"]))
@@ -90,14 +88,17 @@ class Coder:
         ends = np.cumsum(sizes)
         w = np.repeat(np.arange(len(words), dtype=np.int32), sizes)
         pos = (np.arange(len(w)) - np.repeat(ends - sizes, sizes)).astype(np.int32)
-        return pa.table([w, pos, self.single[np.frombuffer(b"".join(words), np.uint8)]], names=["w", "pos", "tok"])
+        tok = self.single[np.frombuffer(b"".join(words), np.uint8)]
+        follower = np.append(tok[1:], np.int32(-1))
+        follower[ends[sizes > 0] - 1] = -1  # no token: joins with nothing
+        return pa.table([w, pos, tok, follower], names=["w", "pos", "tok", "follower"])
 
     def _contract(self, words: list[bytes]) -> list[bytes]:
         """Ids of each word as little-endian unsigned 32-bit integers."""
         if len(words[0]) > LONG_WORD:  # given alone
             self._table("start", self._start(words))
-            self.db.execute("create or replace temp table state as select w, pos, tok, min(packed) over (partition by w) as best from (" + PAIRS.format(rows="select w, pos, tok, lead(tok) over (partition by w order by pos) as follower from start") + ")")
-            while self.db.execute("select max(best) from state").fetchone()[0] is not None:
+            self.db.execute(f"create or replace temp table state as {FIRST}")
+            while self.db.sql("select max(best) from state").fetchall()[0][0] is not None:
                 self.db.execute(ROUND)
             rows = self.db.sql("select w, list(tok order by pos) as ids from state group by w order by w").to_arrow_table()
         else:
@@ -132,17 +133,16 @@ class Coder:
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         chunks = [self.chunks(t) if t else [] for t in texts]
-        split = {c: self.words(c) for c in {c for cs in chunks for c in cs}}
-        local, new = {}, []
-        for word in {w for ws in split.values() for w in ws}:
-            found = self.memo.recall(word)
-            if found is None:
-                new.append(word)
-            else:
-                local[word] = found
-        self._learn(new, local)
+        distinct = list(set().union(*chunks))
+        ids = dict(zip(distinct, self.chunk_memo.recall(distinct), strict=True))
+        split = {c: self.words(c) for c, found in ids.items() if found is None}
+        words = list({w for ws in split.values() for w in ws})
+        local = dict(zip(words, self.memo.recall(words), strict=True))
+        self._learn([w for w, found in local.items() if found is None], local)
         self.memo.turn()
-        ids = {c: b"".join(map(local.__getitem__, ws)) for c, ws in split.items()}
+        for c, ws in split.items():
+            ids[c] = self.chunk_memo[c] = local[ws[0]] if len(ws) == 1 else b"".join(map(local.__getitem__, ws))
+        self.chunk_memo.turn()
         return [b"".join(map(ids.__getitem__, cs)) for cs in chunks]
 
     def decode(self, rows: list[bytes]) -> list[bytes]:

@@ -117,10 +117,13 @@ class Memo(dict):
             self.old = dict(self)
             self.clear()
 
-    def recall(self, key):
-        found = self.get(key)
-        if found is None and (found := self.old.get(key)) is not None:
-            self[key] = found
+    def recall(self, keys: list) -> list:
+        """What is remembered of each key, None where nothing is."""
+        found = list(map(self.get, keys))
+        if self.old:
+            for i, (key, value) in enumerate(zip(keys, found, strict=True)):
+                if value is None and (value := self.old.get(key)) is not None:
+                    self[key] = found[i] = value
         return found
 
 

@@ -48,14 +48,9 @@ class JsonCounter:
 
     def count(self, texts: list[str | None]) -> list[int]:
         pieces = [self.cut(t) if t else [] for t in texts]
-        local, new = {}, []
-        for p in {p for ps in pieces for p in ps}:
-            found = self.memo.recall(p)
-            if found is None:
-                new.append(p)
-            else:
-                local[p] = found
-        for batch in self.batches(new):
+        distinct = list(set().union(*pieces))
+        local = dict(zip(distinct, self.memo.recall(distinct), strict=True))
+        for batch in self.batches([p for p, found in local.items() if found is None]):
             for p, e in zip(batch, self.tokenizer.encode_batch_fast(batch, add_special_tokens=False), strict=True):
                 local[p] = self.memo[p] = len(e)
         self.memo.turn()

@@ -16,7 +16,6 @@ from __future__ import annotations
 
 import hashlib
 import os
-import re
 import zlib
 from collections.abc import Iterator
 
@@ -34,7 +33,7 @@ MIX = np.uint64(0xBF58476D1CE4E5B9)
 MIN_IDS, MAX_IDS, CUT_BITS = 64, 1024, 8
 MEMO_WORDS = 350_000
 CLOSING = ".,;:!?"
-LATIN = re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0131-\u024f]+").fullmatch
+LATIN = "^(?P<stem>[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0131-\u024f]+)(?P<tail>[" + CLOSING + "]*)$"
 STAGED = "doc_id long, n_tokens long, keys binary, sizes binary, payload binary"
 CHUNKS = "key binary, n_ids int, payload binary"
 
@@ -76,6 +75,15 @@ def chunk_sizes(n: int, cuts: np.ndarray) -> list[int]:
     return sizes
 
 
+def _ragged(flat: np.ndarray, sizes: np.ndarray, index: np.ndarray) -> np.ndarray:
+    """Rows ``index`` of a table of rows of ``sizes``, one behind the other in ``flat``."""
+    starts, many = (np.cumsum(sizes) - sizes).astype(np.int32), sizes[index]
+    shift = starts[index] - (np.cumsum(many) - many).astype(np.int32)
+    at = np.repeat(shift, many)
+    at += np.arange(len(at), dtype=np.int32)
+    return flat[at]
+
+
 class WordEncoder:
     """Ids of whole texts by a tokenizers file whose white space separates words and is
     dropped.  Distinct words of a slice are found by Arrow and encoded once each by the
@@ -120,28 +128,22 @@ class WordEncoder:
             text = pc.replace_substring(text, space, " ")
         lists = pc.split_pattern(text, " ")
         coded = lists.flatten().dictionary_encode()
-        words = coded.dictionary.to_pylist()
-        stems, tails = list(words), [""] * len(words)
-        for i, w in enumerate(words):
-            stem = w.rstrip(CLOSING)
-            if LATIN(stem):
-                stems[i], tails[i] = stem.lower() if self.lower else stem, w[len(stem) :]
-        recall, local = self.memo.recall, {}
-        for w in {*stems, *tails}:
-            local[w] = recall(w)
-        self._encode_new([w for w, found in local.items() if found is None])
-        for w, found in local.items():
-            if found is None:
-                local[w] = self.memo[w]
+        parts = pc.extract_regex(coded.dictionary, LATIN)  # null where the word is no such one
+        stems = pc.struct_field(parts, 0)
+        stems = pc.coalesce(pc.utf8_lower(stems) if self.lower else stems, coded.dictionary).dictionary_encode()
+        tails = pc.fill_null(pc.struct_field(parts, 1), "").dictionary_encode()
+        names = [*stems.dictionary.to_pylist(), *tails.dictionary.to_pylist()]
+        pieces = self.memo.recall(names)
+        self._encode_new(list(dict.fromkeys(w for w, found in zip(names, pieces, strict=True) if found is None)))
+        pieces = [self.memo[w] if found is None else found for w, found in zip(names, pieces, strict=True)]
         self.memo.turn()
-        each = [local[a] + local[b] if b else local[a] for a, b in zip(stems, tails, strict=True)]
-        flat = np.frombuffer(b"".join(each), self.kind)
-        sizes = np.fromiter(map(len, each), np.int64, len(each)) // flat.itemsize
-        starts = np.cumsum(sizes) - sizes
+        # ids of each distinct word from those of its two pieces, then of each text from its words
+        two = np.stack([stems.indices.to_numpy(), tails.indices.to_numpy() + len(stems.dictionary)], 1)
+        flat, sizes = np.frombuffer(b"".join(pieces), self.kind), np.fromiter(map(len, pieces), np.int64, len(pieces))
+        sizes //= flat.itemsize
+        flat, sizes = _ragged(flat, sizes, two.ravel()), sizes[two].sum(1)
         index = coded.indices.to_numpy()
-        many = sizes[index]
-        ends = np.cumsum(many)
-        ids = flat[np.repeat(starts[index] - (ends - many), many) + np.arange(ends[-1] if len(ends) else 0)]
+        ids, ends = _ragged(flat, sizes, index), np.cumsum(sizes[index])
         marks = lists.offsets.to_numpy()
         upto = np.concatenate([[0], ends])[marks - marks[0]]
         return ids, np.diff(upto)
