@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
+from .sources import graphs
+
 
 def flagship(spark, sf_dir):
     raise NotImplementedError
 
 
 def queries():
-    return {}
+    return {f"graph_{n}": f for n, f in graphs.GRAPHS.items()}
 
 
 def oracle_sql():
-    return {}
+    return {f"graph_{n}": s for n, s in graphs.SQL.items()}
