@@ -108,8 +108,9 @@ def shingle_sets(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         h = h + np.where(there, mix(w + ODD[j]) * ODD[(j + 1) % 5], U(0))
         h = (h << U(7)) | (h >> U(57))
     h = mix(h)
-    turn = np.lexsort((h, doc))
-    h, doc = h[turn], doc[turn]
+    ends = np.cumsum(some).tolist()
+    for lo, hi in zip([0, *ends[:-1]], ends, strict=True):
+        h[lo:hi].sort()
     keep = np.ones(len(h), bool)
     keep[1:] = (h[1:] != h[:-1]) | (doc[1:] != doc[:-1])
     return h[keep], np.bincount(doc[keep], minlength=len(many))
@@ -171,18 +172,21 @@ def subset_keys(h: np.ndarray, doc: np.ndarray, k: int) -> tuple[np.ndarray, ...
     small = k != TOKENWISE and band_ends(k)[1] <= SMALL
     mixed = mix(h ^ U((k * 0x9E3779B97F4A7C15) & (2**64 - 1)))
     if k == TOKENWISE:
-        return doc, mixed, np.zeros(len(h), np.uint8), np.arange(len(h))
+        return doc, mixed, np.zeros(len(h), np.uint8), np.zeros(len(h), np.int64)
     m = segments(k)
     seg = ((mixed >> U(32)) * U(m) >> U(32)).astype(np.int64)
-    place = doc * m + seg
-    turn = np.argsort(place, kind="stable")
-    place, parts = place[turn], mix(mixed[turn])
+    # one plain sort of place and position together
+    low = U(max(1, len(h).bit_length()))
+    both = ((doc * m + seg).astype(U) << low) | np.arange(len(h), dtype=U)
+    both.sort()
+    place = (both >> low).astype(np.int64)
+    parts = mix(mixed[(both & ((U(1) << low) - U(1))).astype(np.int64)])
     first = np.flatnonzero(np.concatenate([[True], place[1:] != place[:-1]])) if len(place) else np.zeros(0, np.int64)
     total = np.add.reduceat(parts, first) if len(first) else np.zeros(0, U)
     tag = mix((place[first] % m).astype(U) + U(k << 40))
     keys, docs, segs = mix(total ^ tag), place[first] // m, place[first] % m
-    if not small:
-        return docs, keys, np.zeros(len(keys), np.uint8), segs
+    if not small:  # a subset is its segment's only one, so segments need no numbers
+        return docs, keys, np.zeros(len(keys), np.uint8), np.zeros(len(keys), np.int64)
     of = np.repeat(np.arange(len(first)), np.diff(np.concatenate([first, [len(place)]])))
     without = total[of] - parts  # the subset with one shingle deleted
     return (
@@ -193,17 +197,43 @@ def subset_keys(h: np.ndarray, doc: np.ndarray, k: int) -> tuple[np.ndarray, ...
 
 # --- first pass: sets and their subsets ----------------------------------------------
 
-META = "doc_id long, n_shingles long, lo long, hi long"
-INDEX = "bucket int, keys binary, sets binary, tags binary"
+META = "doc_id long, n_shingles long, lo long, hi long, units binary"
+INDEX = "bucket int, low binary, mid binary, sets binary, tags binary"
+MEMBERS = "bucket int, keys binary, sets binary, tags binary, roots binary"
 UNITS = "bucket int, lo binary, band binary, size binary, filled binary"
 
 
 def _meta(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Of each document its set's size and digest, and (band, filled units) pairs."""
     for whole in batches:
         for batch in common.byte_slices(whole, "text", SLICE_BYTES):
             h, sizes = shingle_sets(common.column(batch, "text"))
             lo, hi = digests(h, sizes)
-            yield pa.RecordBatch.from_arrays([common.column(batch, "doc_id"), pa.array(sizes, pa.int64()), pa.array(lo.view(np.int64)), pa.array(hi.view(np.int64))], names=["doc_id", "n_shingles", "lo", "hi"])
+            _, units = subsets(h, sizes, np.arange(len(sizes)).astype(U))
+            packed = [b""] * len(sizes)
+            if units:
+                turn = np.argsort(units[0], kind="stable")
+                of, pairs = units[0][turn].astype(np.int64), np.stack([units[1][turn].astype("<u4"), units[3][turn]], 1).astype("<u4")
+                cuts = np.flatnonzero(np.concatenate([[True], of[1:] != of[:-1], [True]]))
+                for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+                    packed[of[a]] = pairs[a:b].tobytes()
+            yield pa.RecordBatch.from_arrays(
+                [common.column(batch, "doc_id"), pa.array(sizes, pa.int64()), pa.array(lo.view(np.int64)), pa.array(hi.view(np.int64)), pa.array(packed, pa.binary())],
+                names=["doc_id", "n_shingles", "lo", "hi", "units"],
+            )
+
+
+def _units(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Unit rows of the sets in meta rows, packed by bucket of the set."""
+    for batch in batches:
+        units = common.column(batch, "units").to_pylist()
+        many = [len(u or b"") // 8 for u in units]
+        pairs = np.frombuffer(b"".join(u for u in units if u), "<u4").reshape(-1, 2)
+        lo = np.repeat(common.column(batch, "lo").to_numpy().view(U), many)
+        sizes = np.repeat(common.column(batch, "n_shingles").to_numpy().astype(np.uint32), many)
+        out = _pack((lo >> U(54)).astype(np.int64), [lo, pairs[:, 0].astype(np.uint8), sizes, pairs[:, 1].astype(np.uint32)], ["lo", "band", "size", "filled"])
+        if out is not None:
+            yield out
 
 
 def _pack(bucket: np.ndarray, columns: list[np.ndarray], names: list[str]) -> pa.RecordBatch | None:
@@ -261,27 +291,23 @@ def subsets(h: np.ndarray, sizes: np.ndarray, lo: np.ndarray) -> tuple[list[np.n
     return [np.concatenate(c) for c in zip(*index, strict=True)] if index else [], [np.concatenate(c) for c in zip(*units, strict=True)] if units else []
 
 
-def _index(which: str):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            for batch in common.byte_slices(whole, "text", SLICE_BYTES):
-                h, sizes = shingle_sets(common.column(batch, "text"))
-                lo, _ = digests(h, sizes)
-                _, once = np.unique(lo, return_index=True)  # copies within a slice are one
-                keep = np.zeros(len(sizes), bool)
-                keep[once] = True
-                keep &= sizes > 0
-                h = h[keep[np.repeat(np.arange(len(sizes)), sizes)]]
-                index, units = subsets(h, sizes[keep], lo[keep])
-                if which == "index" and index:
-                    key, of, tag = index
-                    if (out := _pack((key >> U(54)).astype(np.int64), [key, of, tag], ["keys", "sets", "tags"])) is not None:
-                        yield out
-                elif which == "units" and units:
-                    if (out := _pack((units[0] >> U(54)).astype(np.int64), units, ["lo", "band", "size", "filled"])) is not None:
-                        yield out
-
-    return run
+def _index(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Index rows packed by bucket; a key is its bucket and 48 more bits."""
+    for whole in batches:
+        for batch in common.byte_slices(whole, "text", SLICE_BYTES):
+            h, sizes = shingle_sets(common.column(batch, "text"))
+            lo, _ = digests(h, sizes)
+            _, once = np.unique(lo, return_index=True)  # copies within a slice are one
+            keep = np.zeros(len(sizes), bool)
+            keep[once] = True
+            keep &= sizes > 0
+            h = h[keep[np.repeat(np.arange(len(sizes)), sizes)]]
+            index, _ = subsets(h, sizes[keep], lo[keep])
+            if index:
+                key, of, tag = index
+                out = _pack((key >> U(54)).astype(np.int64), [key.astype(np.uint32), (key >> U(32)).astype(np.uint16), of, tag], ["low", "mid", "sets", "tags"])
+                if out is not None:
+                    yield out
 
 
 def _gather(batches: Iterator[pa.RecordBatch], kinds: dict[str, type]) -> dict[str, np.ndarray]:
@@ -297,8 +323,19 @@ SHARED = "bucket int, keys binary, sets binary, tags binary, equal binary, delet
 
 def _shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Subsets that different sets hold, with how many hold them whole and with one deleted."""
-    got = _gather(batches, {"keys": U, "sets": U, "tags": np.uint32})
-    key, of, tag = got["keys"], got["sets"], got["tags"]
+    batches = list(batches)
+    got = _gather(batches, {"low": np.uint32, "mid": np.uint16, "sets": U, "tags": np.uint32})
+    if not len(got["low"]):
+        return
+    buckets = [np.repeat(common.column(b, "bucket").to_numpy().astype(U), [len(x) // 4 for x in common.column(b, "low").to_pylist()]) for b in batches]
+    key = (np.concatenate(buckets) << U(54)) | (got["mid"].astype(U) << U(32)) | got["low"].astype(U)
+    turn = np.argsort(key)
+    key = key[turn]
+    again = np.zeros(len(key), bool)  # most keys stand alone and go no further
+    again[1:] = key[1:] == key[:-1]
+    again[:-1] |= again[1:]
+    turn, key = turn[again], key[again]
+    of, tag = got["sets"][turn], got["tags"][turn]
     if not len(key):
         return
     kind = (tag >> np.uint32(7)) & np.uint32(1)
@@ -327,10 +364,10 @@ def choose(n: int, k: int, filled: int, rows: np.ndarray) -> list[tuple[int, int
 
     ``rows``: its shared subsets (key, kind, segment, equal, deleted)."""
     lacking = int(need(np.array([n]), k)[0]) if k != TOKENWISE else int(differ(n, n * DENOMINATOR // NUMERATOR)) + 2
+    small = k != TOKENWISE and band_ends(k)[1] <= SMALL
     by_segment: dict[int, list] = {}
     for key, kind, seg, equal, deleted in rows.tolist():
-        by_segment.setdefault(seg, []).append((key, kind, equal, deleted))
-    small = k != TOKENWISE and band_ends(k)[1] <= SMALL
+        by_segment.setdefault(seg if small else key, []).append((key, kind, equal, deleted))
     costs = []
     for own in by_segment.values():
         zero = [(key, EQUAL) for key, kind, equal, _ in own if kind == EQUAL and equal > 1]
@@ -348,14 +385,7 @@ def choose(n: int, k: int, filled: int, rows: np.ndarray) -> list[tuple[int, int
 
 def _choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Of the subsets of each set, those that its allocation expands."""
-    shared: list[pa.RecordBatch] = []
-    unit: list[pa.RecordBatch] = []
-    for batch in batches:
-        what = common.column(batch, "what")
-        for kind, to in ((0, shared), (1, unit)):
-            rows = batch.filter(pc.equal(what, kind))
-            if rows.num_rows:
-                to.append(rows)
+    shared, unit = _split(batches)
     s = _gather(shared, {"a": U, "b": U, "c": np.uint32, "d": np.uint32, "e": np.uint32})
     u = _gather(unit, {"a": U, "b": np.uint8, "c": np.uint32, "d": np.uint32})
     if not len(s["a"]) or not len(u["a"]):
@@ -387,46 +417,72 @@ def _choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 PAIRS = "a long, b long"
 
 
+def _annotate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Members of subsets with the component of each set, packed by bucket of the key."""
+    split = _split(batches)
+    s = _gather(split[0], {"a": U, "b": U, "c": np.uint32})
+    r = _gather(split[1], {"a": U, "b": U})
+    turn = np.argsort(r["a"])
+    roots = _look(r["a"][turn], r["b"][turn], s["b"])
+    out = _pack((s["a"] >> U(54)).astype(np.int64), [s["a"], s["b"], s["c"], roots], ["keys", "sets", "tags", "roots"])
+    if out is not None:
+        yield out
+
+
+def _look(keys: np.ndarray, values: np.ndarray, wanted: np.ndarray) -> np.ndarray:
+    """Values of ``wanted``, themselves where there is none."""
+    if not len(keys):
+        return wanted
+    i = np.minimum(np.searchsorted(keys, wanted), len(keys) - 1)
+    return np.where(keys[i] == wanted, values[i], wanted)
+
+
+def _split(batches: Iterator[pa.RecordBatch]) -> tuple[list, list]:
+    out: tuple[list, list] = ([], [])
+    for batch in batches:
+        what = common.column(batch, "what")
+        for kind in (0, 1):
+            rows = batch.filter(pc.equal(what, kind))
+            if rows.num_rows:
+                out[kind].append(rows)
+    return out
+
+
 def _candidates(star: bool):
-    """Pairs of sets that a chosen subset brings together.
+    """Pairs of sets of different components that a chosen subset brings together.
 
-    star: each prober with the first holder only, which suffices wherever all turn out
-    linked; otherwise with all holders of other components than its own."""
+    star: each prober with one holder; otherwise with all holders of other components."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        members: list[pa.RecordBatch] = []
-        probes: list[pa.RecordBatch] = []
-        for batch in batches:
-            what = common.column(batch, "what")
-            for kind, to in ((0, members), (1, probes)):
-                rows = batch.filter(pc.equal(what, kind))
-                if rows.num_rows:
-                    to.append(rows)
-        m = _gather(members, {"a": U, "b": U, "c": np.uint32})
+        members, probes = _split(batches)
+        m = _gather(members, {"a": U, "b": U, "c": np.uint32, "d": U})
         p = _gather(probes, {"a": U, "b": U, "c": np.uint8})
         if not len(p["a"]):
             return
         kind = ((m["c"] >> np.uint32(7)) & np.uint32(1)).astype(U)
-        turn = np.lexsort((m["b"], kind, m["a"]))
-        key, kind, holder = m["a"][turn], kind[turn], m["b"][turn]
-        joint = mix(key + kind)
-        order = np.argsort(joint, kind="stable")
-        joint, holder = joint[order], holder[order]
+        joint = mix(m["a"] + kind)
+        turn = np.lexsort((m["b"], m["d"], joint))
+        joint, holder, root = joint[turn], m["b"][turn], m["d"][turn]
+        by_set = np.argsort(m["b"])
+        own_root = _look(m["b"][by_set], m["d"][by_set], p["b"])
         wanted = mix(p["a"] + p["c"].astype(U))
         begin, end = np.searchsorted(joint, wanted), np.searchsorted(joint, wanted, side="right")
+        some = begin < end
+        # holders are in order of component: if first and last are of one's own, all are
+        some[some] = (root[begin[some]] != own_root[some]) | (root[end[some] - 1] != own_root[some])
+        begin, end, own_root, who = begin[some], end[some], own_root[some], p["b"][some]
         if star:
-            found = begin < end
-            left, right = p["b"][found], holder[begin[found]]
-            own = left == right  # the first holder itself: its next one
-            step = np.minimum(begin[found] + 1, end[found] - 1)
-            right = np.where(own, holder[step], right)
-            yield from _pair_rows(left, right)
+            yield from _pair_rows(who, holder[np.where(root[begin] != own_root, begin, end - 1)])
             return
-        for lo in range(0, len(wanted), 20_000):
-            a, b, who = begin[lo : lo + 20_000], end[lo : lo + 20_000], p["b"][lo : lo + 20_000]
-            many = b - a
-            at = np.repeat(a - (np.cumsum(many) - many), many) + np.arange(many.sum())
-            yield from _pair_rows(np.repeat(who, many), holder[at])
+        at, many = 0, np.cumsum(end - begin)
+        while at < len(who):
+            to = max(at + 1, int(np.searchsorted(many, (many[at - 1] if at else 0) + 2_000_000)))
+            n = (end - begin)[at:to]
+            each = np.repeat(begin[at:to] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+            left, mine = np.repeat(who[at:to], n), np.repeat(own_root[at:to], n)
+            other = root[each] != mine
+            yield from _pair_rows(left[other], holder[each[other]])
+            at = to
 
     return run
 
@@ -514,6 +570,17 @@ def _verified(scratch: common.Scratch, docs: DataFrame, meta: DataFrame, pairs:
     return found
 
 
+def _packed_roots(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        node, root = (common.column(batch, c).to_numpy().view(U) for c in ("node", "root"))
+        out = _pack((node >> U(54)).astype(np.int64), [node, root], ["nodes", "roots"])
+        if out is not None:
+            yield out
+
+
+STAR_ROUNDS = 2
+
+
 def join(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, component_id for each row of ``docs`` (doc_id, text)."""
     spark = docs.sparkSession
@@ -521,38 +588,28 @@ def join(docs: DataFrame) -> DataFrame:
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     with common.Scratch(spark, "ngram-join") as scratch:
         meta = scratch.write(rows.mapInArrow(_meta, META), "meta", keep=True)
-        index = rows.select("text").mapInArrow(_index("index"), INDEX)
+        index = rows.select("text").mapInArrow(_index, INDEX)
         shared = scratch.write(index.repartition(parts, "bucket").mapInArrow(_shared, SHARED), "shared")
-        units = rows.select("text").mapInArrow(_index("units"), UNITS)
+        units = meta.select("lo", "n_shingles", "units").mapInArrow(_units, UNITS)
         facing = _both(shared, units, (["keys", "sets", "tags", "equal", "deleted"], ["lo", "band", "size", "filled"]))
         chosen = scratch.write(facing.repartition(parts, "bucket").mapInArrow(_choose, CHOSEN), "chosen")
-        # back from buckets of sets to buckets of keys
-        again = shared.select("keys", "sets", "tags").mapInArrow(_by_key, INDEX)
-        facing = scratch.write(_both(again, chosen, (["keys", "sets", "tags"], ["keys", "sets", "kinds"])).repartition(parts, "bucket"), "probes")
-        scratch.drop("shared")
-        stars = facing.repartition(parts, "bucket").mapInArrow(_candidates(True), PAIRS)
-        edges = _verified(scratch, rows, meta, stars, "star")
         nodes = scratch.write(meta.where("n_shingles > 0").select(F.col("lo").alias("node")).distinct(), "nodes")
-        root = scratch.write(components(scratch, nodes, edges, "star-components"), "roots")
-        pairs = facing.repartition(parts, "bucket").mapInArrow(_candidates(False), PAIRS)
-        side = lambda c: root.select(F.col("node").alias(c), F.col("root").alias(f"root_{c}"))
-        rest = pairs.distinct().join(side("a"), "a").join(side("b"), "b").where("root_a <> root_b").select("a", "b")
-        more = _verified(scratch, rows, meta, rest, "rest")
-        root = scratch.write(components(scratch, nodes, edges.union(more), "components"), "sets", keep=True)
+        root = spark.createDataFrame([], "node long, root long")
+        edges = spark.createDataFrame([], PAIRS)
+        for turn in range(STAR_ROUNDS + 1):
+            # members take their component along, from buckets of sets to buckets of keys
+            known = root.where("node <> root").mapInArrow(_packed_roots, "bucket int, nodes binary, roots binary")
+            members = _both(shared, known, (["keys", "sets", "tags"], ["nodes", "roots"])).repartition(parts, "bucket").mapInArrow(_annotate, MEMBERS)
+            facing = _both(members, chosen, (["keys", "sets", "tags", "roots"], ["keys", "sets", "kinds"])).repartition(parts, "bucket")
+            pairs = facing.mapInArrow(_candidates(turn < STAR_ROUNDS), PAIRS)
+            edges = edges.union(_verified(scratch, rows, meta, pairs, f"turn-{turn}"))
+            root = scratch.write(components(scratch, nodes, edges, f"components-{turn}"), f"roots-{turn}", keep=turn == STAR_ROUNDS)
         # a third of all rows may be one set: ids are reduced to one a set before they meet
-        named = meta.join(root, meta["lo"] == root["node"], "left").withColumn("class", F.coalesce("root", "lo"))
+        named = meta.select("doc_id", "n_shingles", "lo").join(root, meta["lo"] == root["node"], "left").withColumn("class", F.coalesce("root", "lo"))
         least = scratch.write(named.where("n_shingles > 0").groupBy("class").agg(F.min("doc_id").alias("component_id")), "least", keep=True)
         return named.join(least, "class", "left").select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
 
 
-def _by_key(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        got = _gather(iter([batch]), {"keys": U, "sets": U, "tags": np.uint32})
-        out = _pack((got["keys"] >> U(54)).astype(np.int64), [got["keys"], got["sets"], got["tags"]], ["keys", "sets", "tags"])
-        if out is not None:
-            yield out
-
-
 def deduplicate(docs: DataFrame) -> DataFrame:
     """One row of ``docs`` of each component: its least doc_id, and of equal ids one."""
     joined = join(docs.select("doc_id", "text"))
