@@ -41,7 +41,7 @@ NUMERATOR, DENOMINATOR = 75, 100
 STRIDE = (4 / 3) ** 2  # between the lower ends of bands; bands overlap by 4 / 3
 SMALL = 24  # largest sets of bands with one-deletion neighbourhoods
 BUCKETS = 1024
-SLICE_BYTES = 4 << 20
+SLICE_BYTES = 3 << 19
 U = np.uint64
 ODD = [U(0x9E3779B97F4A7C15), U(0xC2B2AE3D27D4EB4F), U(0x165667B19E3779F9), U(0x27D4EB2F165667C5), U(0x85EBCA77C2B2AE63)]
 EQUAL, DELETED = 0, 1
