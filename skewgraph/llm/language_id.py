@@ -187,6 +187,8 @@ def sample(labelled: DataFrame, per_language: int) -> DataFrame:
     """About ``per_language`` rows of each lang, by a hash of doc_id: a bounded sample."""
     rates = labelled.groupBy("lang").agg((F.lit(float(per_language)) / F.count("*")).alias("rate"))
     part = F.pmod(F.xxhash64(F.col("doc_id"), F.lit("language")), F.lit(1 << 20)) / float(1 << 20)
+    # one row a language; broadcast where that was counted, so that texts need no exchange
+    rates = F.broadcast(rates) if rates.count() <= 10_000 else rates
     return labelled.join(rates, "lang").where(part < F.col("rate")).drop("rate")
 
 
