@@ -22,35 +22,47 @@ from pyspark.sql import functions as F
 
 from . import common
 
-MEMO_WORDS = 300_000
+MEMO_WORDS = 500_000
 SLICE_BYTES = 6 << 20
 ROWS_AT_ONCE = 1 << 20
 LONG_WORD = 512
 ENCODED = "doc_id long, n_tokens long, ids binary"
 
-#: packed: rank of the merged token above, position below, so the least is the leftmost of least rank.
-#: A step contracts the pair at the position in ``best``; with hit = that position, the token behind a
-#: row is the merged one if the next row is hit, and the next but one if the row itself is hit.
-PAIRS = "select a.w, a.pos, a.tok, (m.new::bigint << 32) | a.pos as packed from ({rows}) a left join merges m on m.l = a.tok and m.r = a.follower"
-STEP = """
-    select w, pos, case when pos = hit then fresh else tok end as tok,
-           case when pos = hit then second when next = hit then fresh else first end as follower
-    from (select w, pos, tok, (best & 4294967295)::int as hit, (best >> 32)::int as fresh,
-                 lag(pos) over behind as before, lead(pos) over behind as next,
-                 lead(tok) over behind as first, lead(tok, 2) over behind as second
-          from state where best is not null window behind as (partition by w order by pos))
-    where before is null or before <> hit"""
-FIRST = f"select w, pos, tok, min(packed) over (partition by w) as best from ({PAIRS.format(rows='start')})"
+#: A row stands at g = word * 2 ** shift + position.  packed: rank of the merged token above g, so
+#: the least of a word is its leftmost pair of least rank.  A step contracts the pair at the place in
+#: ``best``; with hit = that place, the token behind a row is the merged one if the next row is hit,
+#: and the next but one if the row itself is hit.
+SHIFT, LONG_SHIFT = 10, 31
+
+
+def _with_best(rows: str, shift: int) -> str:
+    pairs = f"select a.g, a.tok, m.ranked | a.g as packed from ({rows}) a left join merges m on m.pair = (a.tok::bigint << 20) | a.follower"
+    return f"""with pairs as materialized ({pairs})
+        select p.g, p.tok, b.best from pairs p join (select g >> {shift} as w, min(packed) as best from pairs group by 1) b on b.w = p.g >> {shift}"""
+
+
+def _step(shift: int) -> str:
+    return f"""
+        select g, case when g = hit then fresh else tok end as tok,
+               case when g = hit then second when next = hit then fresh else first end as follower
+        from (select g, tok, best & 4294967295 as hit, (best >> 32)::int as fresh, lag(g) over behind as before, lead(g) over behind as next,
+                     case when lead(g) over behind >> {shift} = g >> {shift} then lead(tok) over behind end as first,
+                     case when lead(g, 2) over behind >> {shift} = g >> {shift} then lead(tok, 2) over behind end as second
+              from state where best is not null window behind as (order by g))
+        where before is null or before <> hit"""
+
+
 CONTRACT = f"""
-with recursive state(w, pos, tok, best) as (
-    {FIRST}
+with recursive state(g, tok, best) as (
+    ({_with_best('start', SHIFT)})
     union all
-    select w, pos, tok, min(packed) over (partition by w) from ({PAIRS.format(rows=STEP)})
+    ({_with_best(_step(SHIFT), SHIFT)})
 )
-select w, list(tok order by pos) as ids from state where best is null group by w order by w
+select g >> {SHIFT} as w, list(tok order by g) as ids from state where best is null group by 1 order by 1
 """
-#: One contraction of a word too long for keeping all its states.
-ROUND = f"create or replace temp table state as select w, pos, tok, min(packed) over (partition by w) as best from ({PAIRS.format(rows=STEP)})"
+#: For a word too long for keeping all its states: one contraction a statement.
+FIRST = f"create or replace temp table state as {_with_best('start', LONG_SHIFT)}"
+ROUND = f"create or replace temp table state as {_with_best(_step(LONG_SHIFT), LONG_SHIFT)}"
 DECODE = "select list(v.bytes order by i.pos) as parts from ids i join vocabulary v on v.id = i.id group by i.doc order by i.doc"
 
 
@@ -75,7 +87,8 @@ class Coder:
         self.memo, self.chunk_memo = common.Memo(MEMO_WORDS), common.Memo(MEMO_WORDS)
         self.db = duckdb.connect(config={"threads": 1, "memory_limit": "400MB", "temp_directory": ""})
         pairs = [(ranks[t[:i]], ranks[t[i:]], r) for t, r in ranks.items() for i in range(1, len(t)) if t[:i] in ranks and t[i:] in ranks]
-        self._table("merges", pa.table([pa.array(c, pa.int32()) for c in zip(*pairs, strict=True)], names=["l", "r", "new"]))
+        left, right, new = (np.array(c, np.int64) for c in zip(*pairs, strict=True))
+        self._table("merges", pa.table([left << 20 | right, new << 32], names=["pair", "ranked"]))
         self._table("vocabulary", pa.table([pa.array(list(ranks.values()), pa.int32()), pa.array(list(ranks), pa.binary())], names=["id", "bytes"]))
 
     def _table(self, name: str, rows: pa.Table) -> None:
@@ -83,26 +96,25 @@ class Coder:
         self.db.execute(f"create or replace temp table {name} as select * from given")
         self.db.unregister("given")
 
-    def _start(self, words: list[bytes]) -> pa.Table:
+    def _start(self, words: list[bytes], shift: int) -> pa.Table:
         sizes = np.fromiter(map(len, words), np.int64, len(words))
         ends = np.cumsum(sizes)
-        w = np.repeat(np.arange(len(words), dtype=np.int32), sizes)
-        pos = (np.arange(len(w)) - np.repeat(ends - sizes, sizes)).astype(np.int32)
+        g = np.repeat((np.arange(len(words)) << shift) - (ends - sizes), sizes) + np.arange(ends[-1])
         tok = self.single[np.frombuffer(b"".join(words), np.uint8)]
         follower = np.append(tok[1:], np.int32(-1))
-        follower[ends[sizes > 0] - 1] = -1  # no token: joins with nothing
-        return pa.table([w, pos, tok, follower], names=["w", "pos", "tok", "follower"])
+        follower[ends - 1] = -1  # no token: joins with nothing
+        return pa.table([g, tok, follower], names=["g", "tok", "follower"])
 
     def _contract(self, words: list[bytes]) -> list[bytes]:
         """Ids of each word as little-endian unsigned 32-bit integers."""
         if len(words[0]) > LONG_WORD:  # given alone
-            self._table("start", self._start(words))
-            self.db.execute(f"create or replace temp table state as {FIRST}")
+            self._table("start", self._start(words, LONG_SHIFT))
+            self.db.execute(FIRST)
             while self.db.sql("select max(best) from state").fetchall()[0][0] is not None:
                 self.db.execute(ROUND)
-            rows = self.db.sql("select w, list(tok order by pos) as ids from state group by w order by w").to_arrow_table()
+            rows = self.db.sql("select list(tok order by g) as ids from state").to_arrow_table()
         else:
-            self._table("start", self._start(words))
+            self._table("start", self._start(words, SHIFT))
             rows = self.db.sql(CONTRACT).to_arrow_table()
         ids = rows.column("ids").combine_chunks()
         ids = ids.chunk(0) if isinstance(ids, pa.ChunkedArray) else ids
@@ -123,7 +135,7 @@ class Coder:
 
         for word in new:
             n = len(word.encode())
-            if n > LONG_WORD or size + n > ROWS_AT_ONCE // 8:
+            if n > LONG_WORD or size + n > ROWS_AT_ONCE // 2:
                 flush()
             batch.append(word)
             size += n
