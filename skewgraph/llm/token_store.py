@@ -31,7 +31,7 @@ KEY_BYTES = 16
 ROLL = np.uint64(0x9E3779B97F4A7C15)
 MIX = np.uint64(0xBF58476D1CE4E5B9)
 MIN_IDS, MAX_IDS, CUT_BITS = 64, 1024, 8
-MEMO_WORDS = 350_000
+MEMO_WORDS = 500_000
 CLOSING = ".,;:!?"
 LATIN = "^(?P<stem>[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0131-\u024f]+)(?P<tail>[" + CLOSING + "]*)$"
 STAGED = "doc_id long, n_tokens long, keys binary, sizes binary, payload binary"
@@ -102,25 +102,45 @@ class WordEncoder:
         special = {k: t.content for k, t in self.tokenizer.get_added_tokens_decoder().items() if t.special}
         self.between = next(iter(special.items()), None)
         self.specials = tuple(special.values())
+        # ids that end a word, where the model marks them
+        suffix = getattr(self.tokenizer.model, "end_of_word_suffix", None)
+        self.ends = None
+        if suffix:
+            self.ends = np.zeros(self.tokenizer.get_vocab_size(), bool)
+            self.ends[[i for t, i in self.tokenizer.get_vocab().items() if t.endswith(suffix)]] = True
 
     def _encode_new(self, words: list[str]) -> None:
-        plain = [w for w in words if not any(x in w for x in self.specials)] if self.between else []
-        for i in range(0, len(plain), 50_000):
-            part = plain[i : i + 50_000]
+        """Words of letters are encoded as lines of words, cut behind the ids that end a word;
+        others between special tokens; those that hold one of these strings by themselves."""
+        letters = [w for w in words if w.isalpha()] if self.ends is not None else []
+        rest = self._lines(letters, " ", lambda ids: np.flatnonzero(self.ends[ids]) + 1, 0)
+        known = set(letters).difference(rest)
+        plain = [w for w in words if w not in known and not any(x in w for x in self.specials)] if self.between else []
+        if plain:
             mark, text = self.between
-            lines = [text.join(part[k : k + 200]) for k in range(0, len(part), 200)]
-            for k, e in enumerate(self.tokenizer.encode_batch_fast(lines, add_special_tokens=False)):
-                ids = np.array(e.ids, self.kind)
-                at, cuts = 0, np.flatnonzero(ids == mark).tolist()
-                own, data, size = part[k * 200 : k * 200 + 200], ids.tobytes(), ids.itemsize
-                for w, cut in zip(own, [*cuts, len(ids)], strict=True):
-                    self.memo[w] = data[at * size : cut * size]
-                    at = cut + 1
-        known = set(plain)
+            rest = self._lines(plain, text, lambda ids: np.append(np.flatnonzero(ids == mark), len(ids)), 1)
+            known.update(set(plain).difference(rest))
         for w in words:
             if w not in known:
                 self.memo[w] = np.array(self.tokenizer.encode(w, add_special_tokens=False).ids, self.kind).tobytes()
 
+    def _lines(self, words: list[str], between: str, cut, skip: int) -> list[str]:
+        """Remembers ids of ``words`` encoded 200 to a line; returns those of lines that
+        didn't come apart into as many."""
+        rest = []
+        for i in range(0, len(words), 50_000):
+            parts = [words[k : k + 200] for k in range(i, min(i + 50_000, len(words)), 200)]
+            for own, e in zip(parts, self.tokenizer.encode_batch_fast([between.join(x) for x in parts], add_special_tokens=False), strict=True):
+                ids = np.array(e.ids, self.kind)
+                cuts, data, size, at = cut(ids).tolist(), ids.tobytes(), ids.itemsize, 0
+                if len(cuts) != len(own):
+                    rest += own
+                    continue
+                for w, to in zip(own, cuts, strict=True):
+                    self.memo[w] = data[at * size : to * size]
+                    at = to + skip
+        return rest
+
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts in one array, and the number of each text's."""
         text = pc.fill_null(texts, "")
@@ -160,7 +180,7 @@ def _staged(path: str, end_id: int, width: int):
             _encoders[path, width] = WordEncoder(path, width)
         encoder, end = _encoders[path, width], np.array([end_id], kind).tobytes()
         for whole in batches:
-            for batch in common.byte_slices(whole, "text", 8 << 20):
+            for batch in common.byte_slices(whole, "text", 12 << 20):
                 plain, counts = encoder.encode(common.column(batch, "text"))
                 data, upto = plain.tobytes(), (np.cumsum(counts) * width).tolist()
                 docs = [data[a:b] + end for a, b in zip([0, *upto[:-1]], upto, strict=True)]
