@@ -11,11 +11,17 @@ from pyspark.sql import functions as F
 PRIME, FACTOR, ADDEND, RANGE = 2147483647, 1103515245, 12345, 2147483648
 
 
-def vertex_hash(v: Column, p: int) -> Column:
+def _col(v: Column | str) -> Column:
+    return F.col(v) if isinstance(v, str) else v
+
+
+def vertex_hash(v: Column | str, p: int) -> Column:
+    v = _col(v)
     return (F.shiftright((F.pmod(v, F.lit(PRIME)) * F.lit(FACTOR).cast("long") + F.lit(ADDEND)) % F.lit(RANGE), 16) % F.lit(p)).cast("int")
 
 
-def pair_hash(a: Column, b: Column, p: int) -> Column:
+def pair_hash(a: Column | str, b: Column | str, p: int) -> Column:
+    a, b = _col(a), _col(b)
     return vertex_hash(F.pmod(a, F.lit(PRIME)) * F.lit(31) + F.pmod(b, F.lit(PRIME)), p)
 
 

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from ..functions.hashing import pair_hash, sql_pair_hash, sql_vertex_hash, vertex_hash
 from . import degrees as deg
 
-S, D = F.col("src"), F.col("dst")
+S, D = "src", "dst"
 
 
 def near_square(p: int) -> tuple[int, int]:
@@ -69,7 +69,7 @@ def hybrid_cut(edges: DataFrame, p: int, theta: int | None = None, direction: st
     if theta is None:
         return edges.select("src", "dst", vertex_hash(own, p).alias("shard"))
     high = deg.high_ids(edges, theta, direction)
-    marked = edges.join(high, own == high["id"], "left")
+    marked = edges.join(high, F.col(own) == high["id"], "left")
     return marked.select("src", "dst", F.when(F.col("high"), vertex_hash(other, p)).otherwise(vertex_hash(own, p)).alias("shard"))
 
 
