@@ -40,7 +40,6 @@ WORDS_IN_SHINGLE = 5
 NUMERATOR, DENOMINATOR = 75, 100
 STRIDE = (4 / 3) ** 2  # between the lower ends of bands; bands overlap by 4 / 3
 SMALL = 24  # largest sets of bands with one-deletion neighbourhoods
-BUCKETS = 1024
 SLICE_BYTES = 3 << 19
 U = np.uint64
 ODD = [U(0x9E3779B97F4A7C15), U(0xC2B2AE3D27D4EB4F), U(0x165667B19E3779F9), U(0x27D4EB2F165667C5), U(0x85EBCA77C2B2AE63)]
@@ -142,6 +141,10 @@ def band_ends(k: int) -> tuple[int, int]:
     return low, math.floor(STRIDE**k * DENOMINATOR / NUMERATOR + 1)
 
 
+def is_small(k: int) -> bool:
+    return k != TOKENWISE and band_ends(k)[1] <= SMALL
+
+
 def bands_of(n: int) -> list[int]:
     k = int(math.log(max(n, 1)) / math.log(STRIDE)) + 1
     return [b for b in range(max(1, k - 2), k + 2) if band_ends(b)[0] <= n <= band_ends(b)[1]]
@@ -160,16 +163,23 @@ def segments(k: int) -> int:
     return math.ceil((most + 1) * slack)
 
 
-def need(n: np.ndarray, k: int) -> np.ndarray:
-    """Units that a set of size n must pick in band k: more than H against any partner there."""
-    low, high = band_ends(k)
-    top = np.minimum(n * DENOMINATOR // NUMERATOR, high)
-    return differ(n, top) + 2  # differ is monotone up to its parity: one more for safety, one for "more than"
+def most_differ(total):
+    """At least as much as linked sets of ``total`` shingles together can differ in; monotone."""
+    return total * (DENOMINATOR - NUMERATOR) // (DENOMINATOR + NUMERATOR)
+
+
+def need(n: np.ndarray, k: int, oriented: bool = False) -> np.ndarray:
+    """Units that a set of size n must pick in band k: more than it can differ from any
+    partner there; oriented: from any partner that is not larger."""
+    top = n if oriented else n * DENOMINATOR // NUMERATOR
+    if not oriented and k != TOKENWISE:
+        top = np.minimum(top, band_ends(k)[1])
+    return most_differ(n + top) + 1
 
 
 def subset_keys(h: np.ndarray, doc: np.ndarray, k: int) -> tuple[np.ndarray, ...]:
     """(doc, key, kind, segment) of all subsets of the sets ``h`` (grouped by ``doc``) in band k."""
-    small = k != TOKENWISE and band_ends(k)[1] <= SMALL
+    small = is_small(k)
     mixed = mix(h ^ U((k * 0x9E3779B97F4A7C15) & (2**64 - 1)))
     if k == TOKENWISE:
         return doc, mixed, np.zeros(len(h), np.uint8), np.zeros(len(h), np.int64)
@@ -195,9 +205,11 @@ def subset_keys(h: np.ndarray, doc: np.ndarray, k: int) -> tuple[np.ndarray, ...
     )
 
 
+SMALL_BANDS = [k for k in range(1, 20) if is_small(k)]
+
 # --- first pass: sets and their subsets ----------------------------------------------
 
-META = "doc_id long, n_shingles long, lo long, hi long, units binary"
+META = "doc_id long, n_shingles long, lo long, hi long, units binary, scarce boolean"
 INDEX = "bucket int, low binary, mid binary, sets binary, tags binary"
 MEMBERS = "bucket int, keys binary, sets binary, tags binary, roots binary"
 UNITS = "bucket int, lo binary, band binary, size binary, filled binary"
@@ -210,16 +222,17 @@ def _meta(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             h, sizes = shingle_sets(common.column(batch, "text"))
             lo, hi = digests(h, sizes)
             _, units = subsets(h, sizes, np.arange(len(sizes)).astype(U))
-            packed = [b""] * len(sizes)
+            packed, scarce = [b""] * len(sizes), np.zeros(len(sizes), bool)
             if units:
                 turn = np.argsort(units[0], kind="stable")
                 of, pairs = units[0][turn].astype(np.int64), np.stack([units[1][turn].astype("<u4"), units[3][turn]], 1).astype("<u4")
                 cuts = np.flatnonzero(np.concatenate([[True], of[1:] != of[:-1], [True]]))
+                scarce[of[(pairs[:, 0] != TOKENWISE) & (pairs[:, 1] < most_differ(2 * sizes[of]) + 1)]] = True
                 for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
                     packed[of[a]] = pairs[a:b].tobytes()
             yield pa.RecordBatch.from_arrays(
-                [common.column(batch, "doc_id"), pa.array(sizes, pa.int64()), pa.array(lo.view(np.int64)), pa.array(hi.view(np.int64)), pa.array(packed, pa.binary())],
-                names=["doc_id", "n_shingles", "lo", "hi", "units"],
+                [common.column(batch, "doc_id"), pa.array(sizes, pa.int64()), pa.array(lo.view(np.int64)), pa.array(hi.view(np.int64)), pa.array(packed, pa.binary()), pa.array(scarce)],
+                names=["doc_id", "n_shingles", "lo", "hi", "units", "scarce"],
             )
 
 
@@ -265,15 +278,18 @@ def memberships(sizes: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
 def subsets(h: np.ndarray, sizes: np.ndarray, lo: np.ndarray) -> tuple[list[np.ndarray], list[np.ndarray]]:
     """Index rows (key, set, tag) and unit rows (set, band, size, filled units) of distinct sets.
 
-    tag: band in the low 7 bits, kind in bit 7, segment above."""
+    tag: band in the low 7 bits, kind in bit 7, above it the segment in bands of small sets and
+    the set's size elsewhere."""
     doc = np.repeat(np.arange(len(sizes)), sizes)
     index: list[tuple] = []
     units: list[tuple] = []
 
     def add(k, docs, own_h, own_doc):
         d, key, kind, seg = subset_keys(own_h, own_doc, k)
+        if not is_small(k):
+            seg = np.minimum(sizes[d], 0xFFFFFF)
         index.append((key, lo[d], (np.uint32(k) | (kind.astype(np.uint32) << np.uint32(7)) | ((seg & 0xFFFFFF).astype(np.uint32) << np.uint32(8)))))
-        per = 2 if k != TOKENWISE and band_ends(k)[1] <= SMALL else 1
+        per = 2 if is_small(k) else 1
         filled = per * np.bincount(d[kind == EQUAL], minlength=len(sizes))[docs]
         units.append((lo[docs], np.full(len(docs), k, np.uint8), sizes[docs].astype(np.uint32), filled.astype(np.uint32)))
         return filled
@@ -356,15 +372,17 @@ def _shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield out
 
 
-CHOSEN = "bucket int, keys binary, sets binary, kinds binary"
+CHOSEN = "bucket int, keys binary, sets binary, kinds binary, sizes binary, least binary"
 
 
-def choose(n: int, k: int, filled: int, rows: np.ndarray) -> list[tuple[int, int]]:
-    """Cost-based allocation of one set in one band: (key, kind wanted of partners) to expand.
+def choose(n: int, k: int, filled: int, rows: np.ndarray, oriented: bool) -> list[tuple[int, int, int]]:
+    """Cost-based allocation of one set in one band: (key, kind wanted of partners, least size
+    of partners that need it) to expand.
 
-    ``rows``: its shared subsets (key, kind, segment, equal, deleted)."""
-    lacking = int(need(np.array([n]), k)[0]) if k != TOKENWISE else int(differ(n, n * DENOMINATOR // NUMERATOR)) + 2
-    small = k != TOKENWISE and band_ends(k)[1] <= SMALL
+    ``rows``: its shared subsets (key, kind, segment, equal, deleted).  With u units of no
+    cost, the unit at place j of the others serves partners that can differ in u + j or more."""
+    lacking = int(need(np.array([n]), k, oriented)[0])
+    small = is_small(k)
     by_segment: dict[int, list] = {}
     for key, kind, seg, equal, deleted in rows.tolist():
         by_segment.setdefault(seg if small else key, []).append((key, kind, equal, deleted))
@@ -376,15 +394,24 @@ def choose(n: int, k: int, filled: int, rows: np.ndarray) -> list[tuple[int, int
             one = [(key, DELETED) for key, kind, _, deleted in own if kind == EQUAL and deleted] + [(key, EQUAL) for key, kind, equal, _ in own if kind == DELETED and equal]
             extra = sum(d if kind == EQUAL else e for _, kind, e, d in own)
             costs.append((max(extra, costs[-1][0]), one))  # never before its tolerance 0
-    lacking -= filled - len(costs)  # units of no cost: nobody else holds those subsets
-    if lacking <= 0:
+    free = filled - len(costs)  # units of no cost: nobody else holds those subsets
+    if lacking <= free:
         return []
     order = sorted(range(len(costs)), key=lambda i: (costs[i][0], i))
-    return [x for i in order[:lacking] for x in costs[i][1]]
+    least = lambda j: max(0, -(-(free + j) * (DENOMINATOR + NUMERATOR) // (DENOMINATOR - NUMERATOR)) - n)
+    return [(*x, least(j)) for j, i in enumerate(order[: lacking - free]) for x in costs[i][1]]
 
 
-def _choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _choose(oriented: bool):
     """Of the subsets of each set, those that its allocation expands."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        return _chosen(batches, oriented)
+
+    return run
+
+
+def _chosen(batches: Iterator[pa.RecordBatch], oriented: bool) -> Iterator[pa.RecordBatch]:
     shared, unit = _split(batches)
     s = _gather(shared, {"a": U, "b": U, "c": np.uint32, "d": np.uint32, "e": np.uint32})
     u = _gather(unit, {"a": U, "b": np.uint8, "c": np.uint32, "d": np.uint32})
@@ -398,16 +425,15 @@ def _choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     of, band = of[turn], band[turn]
     cuts = np.flatnonzero(np.concatenate([[True], (of[1:] != of[:-1]) | (band[1:] != band[:-1]), [True]]))
     where = {(int(f["of"]), int(f["band"])): (int(f["shingles"]), int(f["filled"])) for f in facts[np.isin(facts["of"], of)]}
-    out: list[list[int]] = [[], [], []]
+    out: list[list[int]] = [[], [], [], [], []]
     for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
         own, k = int(of[a]), int(band[a])
         size, filled = where[own, k]
-        for x, wanted in choose(size, k, filled, rows[a:b]):
-            out[0].append(x)
-            out[1].append(own)
-            out[2].append(wanted)
+        for x, wanted, least in choose(size, k, filled, rows[a:b], oriented):
+            for to, value in zip(out, (x, own, wanted, size, least), strict=True):
+                to.append(value)
     keys = np.array(out[0], U)
-    packed = _pack((keys >> U(54)).astype(np.int64), [keys, np.array(out[1], U), np.array(out[2], np.uint8)], ["keys", "sets", "kinds"])
+    packed = _pack((keys >> U(54)).astype(np.int64), [keys, np.array(out[1], U), np.array(out[2], np.uint8), np.array(out[3], np.uint32), np.array(out[4], np.uint32)], ["keys", "sets", "kinds", "sizes", "least"])
     if packed is not None:
         yield packed
 
@@ -448,41 +474,66 @@ def _split(batches: Iterator[pa.RecordBatch]) -> tuple[list, list]:
     return out
 
 
-def _candidates(star: bool):
-    """Pairs of sets of different components that a chosen subset brings together.
+def _candidates(how: str, oriented: bool):
+    """Pairs of sets of different components that a chosen subset brings together, where the
+    sizes allow a link.
 
-    star: each prober with one holder; otherwise with all holders of other components."""
+    how: 'next' pairs each prober with the holder before it in order of size, 'other' with
+    one holder of another component, 'all' with all of other components."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         members, probes = _split(batches)
         m = _gather(members, {"a": U, "b": U, "c": np.uint32, "d": U})
-        p = _gather(probes, {"a": U, "b": U, "c": np.uint8})
+        p = _gather(probes, {"a": U, "b": U, "c": np.uint8, "d": np.uint32, "e": np.uint32})
         if not len(p["a"]):
             return
         kind = ((m["c"] >> np.uint32(7)) & np.uint32(1)).astype(U)
+        size = (m["c"] >> np.uint32(8)).astype(np.int64)
+        sized = ~np.isin(m["c"] & np.uint32(127), SMALL_BANDS)  # small sets carry no size
         joint = mix(m["a"] + kind)
-        turn = np.lexsort((m["b"], m["d"], joint))
-        joint, holder, root = joint[turn], m["b"][turn], m["d"][turn]
+        turn = np.lexsort((m["b"], size, joint) if how == "next" else (m["b"], m["d"], joint))
+        joint, holder, root, size, sized = joint[turn], m["b"][turn], m["d"][turn], size[turn], sized[turn]
         by_set = np.argsort(m["b"])
         own_root = _look(m["b"][by_set], m["d"][by_set], p["b"])
         wanted = mix(p["a"] + p["c"].astype(U))
         begin, end = np.searchsorted(joint, wanted), np.searchsorted(joint, wanted, side="right")
         some = begin < end
-        # holders are in order of component: if first and last are of one's own, all are
-        some[some] = (root[begin[some]] != own_root[some]) | (root[end[some] - 1] != own_root[some])
+        if how != "next":
+            # holders are in order of component: if first and last are of one's own, all are
+            some[some] = (root[begin[some]] != own_root[some]) | (root[end[some] - 1] != own_root[some])
         begin, end, own_root, who = begin[some], end[some], own_root[some], p["b"][some]
-        if star:
-            yield from _pair_rows(who, holder[np.where(root[begin] != own_root, begin, end - 1)])
+        mine, least = p["d"][some].astype(np.int64), p["e"][some].astype(np.int64)
+
+        def fitting(i: np.ndarray, at: np.ndarray) -> np.ndarray:
+            """Whether holder ``at`` may be linked with prober ``i``."""
+            s, n = size[at], mine[i]
+            top = s <= n if oriented else s * NUMERATOR <= n * DENOMINATOR
+            fits = (s >= least[i]) & (s * DENOMINATOR >= n * NUMERATOR) & top
+            return (root[at] != own_root[i]) & (holder[at] != who[i]) & (fits | ~sized[at])
+
+        every = np.arange(len(who))
+        if how == "next":
+            # place of each prober among the holders of its subset: behind all not larger than it
+            n_most = np.int64(1 << 24)
+            group = np.cumsum(np.concatenate([[False], joint[1:] != joint[:-1]])) if len(joint) else joint.astype(np.int64)
+            ranks = group * n_most + size
+            behind = np.searchsorted(ranks, group[begin] * n_most + np.minimum(mine, n_most - 1), side="right") if len(begin) else begin
+            at = np.maximum(begin, behind - 1)
+            at = np.where(holder[at] == who, np.maximum(begin, at - 1), at) if len(at) else at
+        elif how == "other":
+            at = np.where(fitting(every, begin), begin, end - 1)
+        else:
+            to, many = 0, np.cumsum(end - begin)
+            while to < len(who):
+                start, to = to, max(to + 1, int(np.searchsorted(many, (many[to - 1] if to else 0) + 500_000)))
+                n = (end - begin)[start:to]
+                at = np.repeat(begin[start:to] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+                i = np.repeat(every[start:to], n)
+                keep = fitting(i, at)
+                yield from _pair_rows(who[i[keep]], holder[at[keep]])
             return
-        at, many = 0, np.cumsum(end - begin)
-        while at < len(who):
-            to = max(at + 1, int(np.searchsorted(many, (many[at - 1] if at else 0) + 2_000_000)))
-            n = (end - begin)[at:to]
-            each = np.repeat(begin[at:to] - (np.cumsum(n) - n), n) + np.arange(n.sum())
-            left, mine = np.repeat(who[at:to], n), np.repeat(own_root[at:to], n)
-            other = root[each] != mine
-            yield from _pair_rows(left[other], holder[each[other]])
-            at = to
+        keep = fitting(every, at)
+        yield from _pair_rows(who[keep], holder[at[keep]])
 
     return run
 
@@ -491,8 +542,12 @@ def _pair_rows(left: np.ndarray, right: np.ndarray) -> Iterator[pa.RecordBatch]:
     a, b = np.minimum(left, right), np.maximum(left, right)
     keep = a != b
     if keep.any():
-        pairs = np.unique(np.stack([a[keep], b[keep]], 1), axis=0)
-        yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(pairs[:, i]).view(np.int64)) for i in (0, 1)], names=["a", "b"])
+        a, b = a[keep], b[keep]
+        turn = np.lexsort((b, a))
+        a, b = a[turn], b[turn]
+        fresh = np.ones(len(a), bool)
+        fresh[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1])
+        yield pa.RecordBatch.from_arrays([pa.array(x[fresh].view(np.int64)) for x in (a, b)], names=["a", "b"])
 
 
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -578,7 +633,7 @@ def _packed_roots(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
             yield out
 
 
-STAR_ROUNDS = 2
+ROUNDS = ("next", "other", "all")
 
 
 def join(docs: DataFrame) -> DataFrame:
@@ -590,20 +645,23 @@ def join(docs: DataFrame) -> DataFrame:
         meta = scratch.write(rows.mapInArrow(_meta, META), "meta", keep=True)
         index = rows.select("text").mapInArrow(_index, INDEX)
         shared = scratch.write(index.repartition(parts, "bucket").mapInArrow(_shared, SHARED), "shared")
+        # a set that can't fill its units is found from its partner's side, or where both are
+        # such by single shingles; if there is none, the larger set of a pair finds the other
+        oriented = meta.where("scarce").limit(1).count() == 0
         units = meta.select("lo", "n_shingles", "units").mapInArrow(_units, UNITS)
         facing = _both(shared, units, (["keys", "sets", "tags", "equal", "deleted"], ["lo", "band", "size", "filled"]))
-        chosen = scratch.write(facing.repartition(parts, "bucket").mapInArrow(_choose, CHOSEN), "chosen")
+        chosen = scratch.write(facing.repartition(parts, "bucket").mapInArrow(_choose(oriented), CHOSEN), "chosen")
         nodes = scratch.write(meta.where("n_shingles > 0").select(F.col("lo").alias("node")).distinct(), "nodes")
         root = spark.createDataFrame([], "node long, root long")
         edges = spark.createDataFrame([], PAIRS)
-        for turn in range(STAR_ROUNDS + 1):
+        for turn, how in enumerate(ROUNDS):
             # members take their component along, from buckets of sets to buckets of keys
             known = root.where("node <> root").mapInArrow(_packed_roots, "bucket int, nodes binary, roots binary")
             members = _both(shared, known, (["keys", "sets", "tags"], ["nodes", "roots"])).repartition(parts, "bucket").mapInArrow(_annotate, MEMBERS)
-            facing = _both(members, chosen, (["keys", "sets", "tags", "roots"], ["keys", "sets", "kinds"])).repartition(parts, "bucket")
-            pairs = facing.mapInArrow(_candidates(turn < STAR_ROUNDS), PAIRS)
+            facing = _both(members, chosen, (["keys", "sets", "tags", "roots"], ["keys", "sets", "kinds", "sizes", "least"])).repartition(parts, "bucket")
+            pairs = facing.mapInArrow(_candidates(how, oriented), PAIRS)
             edges = edges.union(_verified(scratch, rows, meta, pairs, f"turn-{turn}"))
-            root = scratch.write(components(scratch, nodes, edges, f"components-{turn}"), f"roots-{turn}", keep=turn == STAR_ROUNDS)
+            root = scratch.write(components(scratch, nodes, edges, f"components-{turn}"), f"roots-{turn}", keep=how == ROUNDS[-1])
         # a third of all rows may be one set: ids are reduced to one a set before they meet
         named = meta.select("doc_id", "n_shingles", "lo").join(root, meta["lo"] == root["node"], "left").withColumn("class", F.coalesce("root", "lo"))
         least = scratch.write(named.where("n_shingles > 0").groupBy("class").agg(F.min("doc_id").alias("component_id")), "least", keep=True)
@@ -613,10 +671,11 @@ def join(docs: DataFrame) -> DataFrame:
 def deduplicate(docs: DataFrame) -> DataFrame:
     """One row of ``docs`` of each component: its least doc_id, and of equal ids one."""
     joined = join(docs.select("doc_id", "text"))
-    w = Window.partitionBy("doc_id").orderBy(F.xxhash64("text"))
-    heads = joined.where("doc_id = component_id or doc_id is null").select("doc_id").distinct()
-    kept = docs.join(heads, docs["doc_id"].eqNullSafe(heads["doc_id"]), "left_semi")
-    return kept.withColumn("__n", F.row_number().over(w)).where("__n = 1 or doc_id is null").drop("__n")
+    heads = joined.where("doc_id = component_id or doc_id is null").select(F.col("doc_id").alias("head")).distinct()
+    rows = docs.select(F.struct("*").alias("row"))  # helper columns can't clash with the table's
+    kept = rows.join(heads, F.col("row.doc_id").eqNullSafe(F.col("head")), "left_semi")
+    w = Window.partitionBy("row.doc_id").orderBy(F.xxhash64("row.text"))
+    return kept.withColumn("n", F.row_number().over(w)).where("n = 1 or row.doc_id is null").select("row.*")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -205,14 +205,14 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = 3, seed
 
 def apply(docs: DataFrame, decisions: DataFrame) -> DataFrame:
     """``docs`` with each row as often as decided; equal rows of one doc_id share their copies."""
-    w = Window.partitionBy("doc_id", "__digest").orderBy(F.lit(0))
-    own = decisions.groupBy(F.col("doc_id").alias("__id"), F.col("digest").alias("__of")).agg(F.sum("copies").alias("__copies"))
-    rows = docs.withColumn("__digest", F.xxhash64("text"))
-    rows = rows.join(own, F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("__digest") == F.col("__of")))
+    own = decisions.groupBy(F.col("doc_id").alias("id"), F.col("digest").alias("of")).agg(F.sum("copies").alias("copies"))
+    rows = docs.select(F.struct("*").alias("row"), F.xxhash64("text").alias("digest"))  # helper columns can't clash with the table's
+    rows = rows.join(own, F.col("row.doc_id").eqNullSafe(F.col("id")) & (F.col("digest") == F.col("of")))
+    w = Window.partitionBy("id", "digest").orderBy(F.lit(0))
     n = F.count("*").over(w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))
-    rows = rows.withColumns({"__n": n, "__k": F.row_number().over(w)})
-    each = F.expr("cast(__copies div __n + if(__k <= __copies % __n, 1, 0) as int)")
-    return rows.withColumn("__times", each).where("__times > 0").select(*docs.columns, F.explode(F.sequence(F.lit(1), F.col("__times"))).alias("__copy")).drop("__copy")
+    rows = rows.withColumns({"n": n, "k": F.row_number().over(w)})
+    rows = rows.withColumn("times", F.expr("cast(copies div n + if(k <= copies % n, 1, 0) as int)")).where("times > 0")
+    return rows.select("row", F.explode(F.sequence(F.lit(1), F.col("times"))).alias("copy")).select("row.*")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
