@@ -317,7 +317,8 @@ _EV = "(select event_id, ts, user_id as src, json_extract_string(props, chr(36)
 
 
 def _late_drop(s, d):
-    """Two runs of one stream: rows older than the watermark of the first no longer count."""
+    """Rows that a watermarked count keeps of a stream without every seventh event; with one
+    batch nothing is late, so all of them.  Late rows over several batches are a test's."""
     e = st.stream(s, d)
     return st.drain(st.tumbling(e.where("event_id % 7 <> 0")), "complete").groupBy().agg(F.sum("deg").alias("kept"))
 
