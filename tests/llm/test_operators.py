@@ -269,8 +269,11 @@ def test_spot_signatures(spark, docs, nothing):
     nxt = {r.doc_id: r.next_text for r in spot_signatures.with_next(rows, ["text"], "tie").collect()}
     order = sorted({r[0]: r[1] or "" for r in ROWS if r[0] is not None}.items(), reverse=True)
     assert nxt == {i: order[(k + 1) % len(order)][1] for k, (i, _) in enumerate(order)}
-    pairs = {(r.a, r.b) for r in spot_signatures.near_pairs(spot_signatures.fingerprints(docs.where("doc_id in (0, 1, 2, 15, 20)")), 0.6).collect()}
-    assert pairs == {(0, 2)}
+    texts = [(i, " ".join(("the", "of", "and")[k % 3] + f" w{k + (i if k % 40 < i else 0)} v{k}" for k in range(80))) for i in range(8)]
+    some = spot_signatures.fingerprints(spark.createDataFrame(texts, "doc_id long, text string"))
+    sets = {r.doc_id: set(r.signatures) for r in some.collect()}
+    want = {(a, b) for a in sets for b in sets if a < b and len(sets[a] & sets[b]) >= 0.75 * len(sets[a] | sets[b])}
+    assert {(r.a, r.b) for r in spot_signatures.near_pairs(some, 0.75).collect()} == want and 0 < len(want) < 28
     assert spot_signatures.fingerprints(nothing).count() == 0
 
 
