@@ -441,6 +441,8 @@ def _chosen(batches: Iterator[pa.RecordBatch], oriented: bool) -> Iterator[pa.Re
 # --- candidates and verification -------------------------------------------------------
 
 PAIRS = "a long, b long"
+CELLS = "bucket int, a binary, b binary"
+FACING = "bucket int, lo long, a binary, b binary"
 
 
 def _annotate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -474,12 +476,13 @@ def _split(batches: Iterator[pa.RecordBatch]) -> tuple[list, list]:
     return out
 
 
-def _candidates(how: str, oriented: bool):
+def _candidates(how: str, oriented: bool, side: int):
     """Pairs of sets of different components that a chosen subset brings together, where the
     sizes allow a link.
 
     how: 'next' pairs each prober with the holder before it in order of size, 'other' with
-    one holder of another component, 'all' with all of other components."""
+    one holder of another component, 'all' with all of other components.  Pairs are packed by
+    cells of a square of ``side`` by ``side``, so that a set travels to its cells and not to its pairs."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         members, probes = _split(batches)
@@ -530,24 +533,50 @@ def _candidates(how: str, oriented: bool):
                 at = np.repeat(begin[start:to] - (np.cumsum(n) - n), n) + np.arange(n.sum())
                 i = np.repeat(every[start:to], n)
                 keep = fitting(i, at)
-                yield from _pair_rows(who[i[keep]], holder[at[keep]])
+                yield from _pair_rows(who[i[keep]], holder[at[keep]], side)
             return
         keep = fitting(every, at)
-        yield from _pair_rows(who[keep], holder[at[keep]])
+        yield from _pair_rows(who[keep], holder[at[keep]], side)
 
     return run
 
 
-def _pair_rows(left: np.ndarray, right: np.ndarray) -> Iterator[pa.RecordBatch]:
+def _distinct(*columns: np.ndarray) -> list[np.ndarray]:
+    """Distinct rows, the first column slowest."""
+    turn = np.lexsort(columns[::-1])
+    columns = [c[turn] for c in columns]
+    fresh = np.ones(len(turn), bool)
+    fresh[1:] = np.any([c[1:] != c[:-1] for c in columns], axis=0)
+    return [c[fresh] for c in columns]
+
+
+def _pair_rows(left: np.ndarray, right: np.ndarray, side: int) -> Iterator[pa.RecordBatch]:
     a, b = np.minimum(left, right), np.maximum(left, right)
-    keep = a != b
-    if keep.any():
-        a, b = a[keep], b[keep]
-        turn = np.lexsort((b, a))
-        a, b = a[turn], b[turn]
-        fresh = np.ones(len(a), bool)
-        fresh[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1])
-        yield pa.RecordBatch.from_arrays([pa.array(x[fresh].view(np.int64)) for x in (a, b)], names=["a", "b"])
+    a, b = _distinct(a[a != b], b[a != b])
+    out = _pack((a % U(side) * U(side) + b % U(side)).astype(np.int64), [a, b], ["a", "b"])
+    if out is not None:
+        yield out
+
+
+def _cell_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Distinct pairs of each cell, one row a cell."""
+    batches = list(batches)
+    got = _gather(batches, {"a": U, "b": U})
+    if len(got["a"]):
+        cell = np.concatenate([np.repeat(common.column(x, "bucket").to_numpy().astype(np.int64), [len(v) // 8 for v in common.column(x, "a").to_pylist()]) for x in batches])
+        cell, a, b = _distinct(cell, got["a"], got["b"])
+        yield _pack(cell, [a, b], ["a", "b"])
+
+
+def _cell_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The sets that each cell needs."""
+    for batch in batches:
+        los, cells = [], []
+        for cell, a, b in zip(*(common.column(batch, c).to_pylist() for c in ("bucket", "a", "b")), strict=True):
+            los.append(np.unique(np.frombuffer(a + b, np.int64)))
+            cells.append(np.full(len(los[-1]), cell, np.int32))
+        if los:
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(los)), pa.array(np.concatenate(cells))], names=["lo", "bucket"])
 
 
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -569,10 +598,33 @@ def linked(a: np.ndarray, b: np.ndarray) -> bool:
 
 
 def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Links among the pairs of whole cells; pairs that found links join already need no check."""
+    sets: dict[int, np.ndarray] = {}
+    pairs: list[tuple[bytes, bytes]] = []
     for batch in batches:
-        cols = [common.column(batch, c).to_pylist() for c in ("a", "b", "x", "y")]
-        keep = [linked(np.frombuffer(x or b"", U), np.frombuffer(y or b"", U)) for _, _, x, y in zip(*cols, strict=True)]
-        yield pa.RecordBatch.from_arrays([common.column(batch, "a"), common.column(batch, "b")], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
+        for lo, a, b in zip(*(common.column(batch, c).to_pylist() for c in ("lo", "a", "b")), strict=True):
+            if lo is None:
+                pairs.append((a, b))
+            elif lo not in sets:
+                sets[lo] = np.frombuffer(a or b"", U)
+    root: dict[int, int] = {}
+
+    def find(x: int) -> int:
+        while (up := root.get(x, x)) != x:
+            root[x] = root.get(up, up)
+            x = up
+        return x
+
+    left, right = [], []
+    for a, b in pairs:
+        for x, y in zip(np.frombuffer(a, np.int64).tolist(), np.frombuffer(b, np.int64).tolist(), strict=True):
+            i, j = find(x), find(y)
+            if i != j and linked(sets[x], sets[y]):
+                root[i] = j
+                left.append(x)
+                right.append(y)
+    if left:
+        yield pa.RecordBatch.from_arrays([pa.array(left, pa.int64()), pa.array(right, pa.int64())], names=["a", "b"])
 
 
 def components(scratch: common.Scratch, nodes: DataFrame, edges: DataFrame, label: str) -> DataFrame:
@@ -605,23 +657,20 @@ def _both(left: DataFrame, right: DataFrame, names: tuple[list[str], list[str]])
     return cols(left, names[0], 0).unionByName(cols(right, names[1], 1))
 
 
-def _verified(scratch: common.Scratch, docs: DataFrame, meta: DataFrame, pairs: DataFrame, label: str) -> DataFrame:
-    """Those of ``pairs`` (a, b: sets) that are linked."""
-    pairs = scratch.write(pairs.distinct(), f"{label}-pairs")
-    sizes = meta.groupBy("lo").agg(F.min("doc_id").alias("doc_id"), F.min("n_shingles").alias("n"))
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("lo")).distinct()
-    chosen = scratch.write(wanted.join(sizes, "lo").select("doc_id", "lo", "n"), f"{label}-wanted")
-    number = chosen.count()
-    ids = chosen.select("doc_id")
-    # of checked size broadcast, else a shuffled join
-    ids = F.broadcast(ids) if number <= 1_000_000 else ids
-    sets = scratch.write(docs.join(ids, "doc_id", "left_semi").select("text").mapInArrow(_sets, "lo long, shingles binary").dropDuplicates(["lo"]), f"{label}-sets")
-    sized = chosen.select("lo", "n")
-    fit = pairs.join(sized.select(F.col("lo").alias("a"), F.col("n").alias("n_a")), "a").join(sized.select(F.col("lo").alias("b"), F.col("n").alias("n_b")), "b")
-    fit = fit.where((F.least("n_a", "n_b") * DENOMINATOR >= F.greatest("n_a", "n_b") * NUMERATOR)).select("a", "b")
-    rows = fit.join(sets.select(F.col("lo").alias("a"), F.col("shingles").alias("x")), "a").join(sets.select(F.col("lo").alias("b"), F.col("shingles").alias("y")), "b")
-    found = scratch.write(rows.mapInArrow(_verify, PAIRS), f"{label}-found")
-    scratch.drop(f"{label}-sets")
+def _verified(scratch: common.Scratch, docs: DataFrame, meta: DataFrame, pairs: DataFrame, parts: int, label: str) -> DataFrame:
+    """Links (a, b: sets) that join what all links among ``pairs`` (packed by cell) join."""
+    pairs = scratch.write(pairs.repartition(parts, "bucket").mapInArrow(_cell_pairs, CELLS), f"{label}-pairs")
+    cells = scratch.write(pairs.mapInArrow(_cell_sets, "lo long, bucket int"), f"{label}-cells")
+    first = meta.groupBy("lo").agg(F.min("doc_id").alias("doc_id"))
+    ids = scratch.write(cells.select("lo").distinct().join(first, "lo").select("doc_id"), f"{label}-wanted")
+    # of counted size broadcast, else a shuffled join
+    ids = F.broadcast(ids) if ids.count() <= 1_000_000 else ids
+    sets = scratch.write(docs.join(ids, docs["doc_id"].eqNullSafe(ids["doc_id"]), "left_semi").select("text").mapInArrow(_sets, "lo long, shingles binary").dropDuplicates(["lo"]), f"{label}-sets")
+    brought = cells.join(sets, "lo").select("bucket", "lo", F.col("shingles").alias("a"), F.lit(None).cast("binary").alias("b"))
+    facing = brought.unionByName(pairs.select("bucket", F.lit(None).cast("long").alias("lo"), "a", "b"))
+    found = scratch.write(facing.repartition(parts, "bucket").mapInArrow(_verify, PAIRS), f"{label}-found")
+    for name in ("pairs", "cells", "wanted", "sets"):
+        scratch.drop(f"{label}-{name}")
     return found
 
 
@@ -654,13 +703,14 @@ def join(docs: DataFrame) -> DataFrame:
         nodes = scratch.write(meta.where("n_shingles > 0").select(F.col("lo").alias("node")).distinct(), "nodes")
         root = spark.createDataFrame([], "node long, root long")
         edges = spark.createDataFrame([], PAIRS)
+        side = math.isqrt(parts - 1) + 1
         for turn, how in enumerate(ROUNDS):
             # members take their component along, from buckets of sets to buckets of keys
             known = root.where("node <> root").mapInArrow(_packed_roots, "bucket int, nodes binary, roots binary")
             members = _both(shared, known, (["keys", "sets", "tags"], ["nodes", "roots"])).repartition(parts, "bucket").mapInArrow(_annotate, MEMBERS)
             facing = _both(members, chosen, (["keys", "sets", "tags", "roots"], ["keys", "sets", "kinds", "sizes", "least"])).repartition(parts, "bucket")
-            pairs = facing.mapInArrow(_candidates(how, oriented), PAIRS)
-            edges = edges.union(_verified(scratch, rows, meta, pairs, f"turn-{turn}"))
+            pairs = facing.mapInArrow(_candidates(how, oriented, side), CELLS)
+            edges = edges.union(_verified(scratch, rows, meta, pairs, parts, f"turn-{turn}"))
             root = scratch.write(components(scratch, nodes, edges, f"components-{turn}"), f"roots-{turn}", keep=how == ROUNDS[-1])
         # a third of all rows may be one set: ids are reduced to one a set before they meet
         named = meta.select("doc_id", "n_shingles", "lo").join(root, meta["lo"] == root["node"], "left").withColumn("class", F.coalesce("root", "lo"))
