@@ -72,6 +72,8 @@ def gather(engine: str, program: Program, lines: DataFrame, state: DataFrame, p:
     partial = met.groupBy("shard", "at", "high").agg(program.combine(program.bring()).alias("part"))
     if engine == "uniform":
         return partial.groupBy("at").agg(program.merge(F.col("part")).alias("acc"))
+    # read twice below: written once, else each round would double the work of the one before
+    partial = cut(partial)
     low = partial.where("not high").select("at", F.col("part").alias("acc"))
     top = partial.where("high").groupBy("at").agg(program.merge(F.col("part")).alias("acc"))
     return low.union(top)
