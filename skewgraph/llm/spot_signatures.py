@@ -3,8 +3,10 @@
 A signature is a common word (the anchor) with the next two content words behind it;
 common words in between are skipped.  A fingerprint is the sorted set of signature hashes,
 eight hex digits each.  Two fingerprints are as like as the Jaccard similarity of their
-sets.  Texts with less than a chain in 120 characters (tables, codes, single sentences)
-are chains of neighbouring words instead; those of one word or none have one signature.
+sets.  Stretches of 120 characters or more without an anchor (tables, codes), and those
+that begin or end a text, add their pairs of neighbouring words.  A signature depends on its
+own stretch only, so an edit leaves those of all other passages as they are.  Texts without
+any chain or pair have one signature.
 
 Null texts read as empty; two empty texts are equal (likeness 1).  In the order of
 descending doc_id, null ids come last and repeated ids are ordered by a hash of the text.
@@ -26,14 +28,26 @@ SPARSE = 120
 
 
 def chains(text: Column) -> Column:
-    """Array of the anchored chains of ``text``, repeats included."""
+    """Array of the anchored chains of ``text`` and the pairs of its stretches without an
+    anchor, repeats included."""
     norm = F.concat(F.lit(" "), F.regexp_replace(F.lower(text), r"[^\p{L}\p{N}]+", " "), F.lit(" "))
+    # arrays of one hold steps that are used more than once, so each is computed once
+    once = lambda value, step: F.get(F.transform(F.array(value), step), 0)
+    return once(norm, lambda t: once(F.concat(_anchored(t), _pairs(t)), lambda c: F.when(F.size(c) > 0, c).otherwise(F.array(t))))
+
+
+def _anchored(norm: Column) -> Column:
     skip = "(?:(?:" + "|".join(STOPWORDS) + ") )*+"
     found = F.regexp_extract_all(norm, F.lit("(?= ((?:" + "|".join(ANCHORS) + ")" + f" {skip}[^ ]+" * CHAIN + ") )"), F.lit(1))
     inner = " (?:" + "|".join(STOPWORDS) + ")(?= )"
-    pairs = F.regexp_extract_all(norm, F.lit("(?= ([^ ]+ [^ ]+) )"), F.lit(1))
-    anchored = F.transform(found, lambda c: F.regexp_replace(c, inner, ""))
-    return F.when(F.size(found) * SPARSE >= F.length(norm), anchored).when(F.size(pairs) > 0, pairs).otherwise(F.array(norm))
+    return F.transform(found, lambda c: F.regexp_replace(c, inner, ""))
+
+
+def _pairs(norm: Column) -> Column:
+    # both ends are marked by a character that ``norm`` cannot hold; no pair reaches over an anchor
+    stretches = F.split(F.concat(F.lit("\x01"), norm, F.lit("\x01")), " (?:" + "|".join(ANCHORS) + ")(?= )")
+    bare = F.filter(stretches, lambda s: (F.length(s) >= SPARSE) | s.contains("\x01"))
+    return F.flatten(F.transform(bare, lambda s: F.regexp_extract_all(s, F.lit("(?= ([^ \x01]+ [^ \x01]+)(?: |$))"), F.lit(1))))
 
 
 def signature_set(text: Column) -> Column:

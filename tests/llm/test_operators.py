@@ -277,6 +277,16 @@ def test_spot_signatures(spark, docs, nothing):
     assert spot_signatures.fingerprints(nothing).count() == 0
 
 
+def test_spot_signatures_of_kept_passages_stay(spark):
+    """An edit that moves the density of anchors leaves the signatures of what it does not touch."""
+    bare = [f"k{i}x v{i}y" for i in range(60)]
+    rich = " ".join(f"the w{i} of u{i}" for i in range(60))
+    rows = [(0, " ".join(bare)), (1, " ".join(bare[:40]) + " " + rich), (2, rich), (3, rich + " " + " ".join(bare)), (4, "k0x v0y k1x v1y"), (5, "k0x v0y k1x the w1 of"), (6, " ".join(bare[:20]) + " the " + " ".join(bare[20:40]) + " and " + rich)]
+    s = {r.doc_id: set(r.signatures) for r in spot_signatures.fingerprints(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert len(s[0] & s[1]) >= 0.6 * len(s[0]) and len(s[2] & s[3]) >= 0.9 * len(s[2]) and len(s[0] & s[3]) >= 0.9 * len(s[0])
+    assert s[4] & s[5] and len(s[0] & s[6]) >= 0.6 * len(s[0])
+
+
 def test_with_next_over_many_buckets(spark):
     ids = rng.sample(range(-10**6, 10**6), 500)
     df = spark.createDataFrame([(i, f"t{i}") for i in ids], "doc_id long, text string").withColumn("tie", F.lit(0))
