@@ -176,6 +176,17 @@ def test_empty_and_single_edge_graphs(spark):
     assert al.components_jump(one).vertices.where("value = 1").count() == 2
 
 
+def test_common_neighbours_of_all_suppliers(spark, tmp_path):
+    rows = [(k % 13, (k * k + 3 * k) % 37) for k in range(400)]
+    spark.createDataFrame(rows, "l_partkey long, l_suppkey long").write.parquet(f"{tmp_path}/lineitem.parquet")
+    parts = defaultdict(set)
+    for part, supplier in rows:
+        parts[3 * g.KIND + supplier].add(part)
+    want = {(a, b, len(parts[a] & parts[b])) for a in parts for b in parts if a < b and parts[a] & parts[b]}
+    assert {tuple(r) for r in registry.queries()["join_common_neighbours"](spark, str(tmp_path)).collect()} == want
+    assert max(b for _, b, _ in want) >= 3 * g.KIND + 10
+
+
 @pytest.fixture(scope="module")
 def duck():
     c = duckdb.connect()
