@@ -9,9 +9,9 @@ conditional agreement of voters how strongly they depend on each other, and disc
 dependent ones.  A linear classifier over the terms and patterns
 is trained on the posterior labels and scores every whole text.
 
-Fitted on a bounded sample: at most ``SAMPLE_DOCS`` labelled documents that are not held
-out, all toxic ones before others up to half of it.  Null and empty texts get the score of
-a text without any term.
+Fitted on a bounded sample: about ``SAMPLE_DOCS`` labelled documents at most that are not
+held out, both classes at the same rate, so class balance and bias are those of all labelled
+rows at every size.  Null and empty texts get the score of a text without any term.
 """
 
 from __future__ import annotations
@@ -186,16 +186,12 @@ class ToxicityModel:
 
 
 def training_rows(docs: DataFrame, labels: DataFrame, limit: int = SAMPLE_DOCS) -> DataFrame:
-    """text, toxic of a bounded sample of labelled rows that are not held out."""
+    """text, toxic of a bounded sample of labelled rows that are not held out, toxic ones in their share."""
     rows = labels.where("toxic is not null and doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id"), (F.col("toxic") > 0).cast("int").alias("toxic"))
     rows = rows.where(~common.held_out(F.col("doc_id"))).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    by_class = {r["toxic"]: r["n"] for r in rows.groupBy("toxic").agg(F.count("*").alias("n")).collect()}
-    toxic = min(by_class.get(1, 0), limit // 2)
-    clean = min(by_class.get(0, 0), limit - toxic)
     part = F.pmod(F.xxhash64(F.col("doc_id"), F.lit("toxicity")), F.lit(1 << 20)) / float(1 << 20)
-    rate = F.when(F.col("toxic") == 1, toxic / max(1, by_class.get(1, 0))).otherwise(clean / max(1, by_class.get(0, 0)))
-    chosen = rows.where(part < rate)
-    # at most ``limit`` rows or so: of a size that is proven by the counts above
+    chosen = rows.where(part < limit / max(1, rows.count()))
+    # at most ``limit`` rows or so: of a size that is proven by the count above
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(chosen), "doc_id").select("text", "toxic")
 
 

@@ -130,6 +130,17 @@ def test_toxicity(spark, nothing):
     assert toxicity.score(nothing, toxicity.fit(nothing, labels.where("false"))).count() == 0
 
 
+def test_toxicity_sample_keeps_the_share_of_classes(spark):
+    many = 20_000
+    d = spark.range(many).select(F.col("id").alias("doc_id"), F.lit("x").alias("text"))
+    labels = spark.range(many).select(F.col("id").alias("doc_id"), (F.col("id") % 9 == 0).cast("int").alias("toxic"))
+    for limit in (1_000, 4_000, 10 * many):
+        n = {r.toxic: r["count"] for r in toxicity.training_rows(d, labels, limit).groupBy("toxic").count().collect()}
+        assert n[1] / (n[0] + n[1]) == pytest.approx(1 / 9, rel=0.25) and n[0] + n[1] < 1.1 * limit
+    usable = labels.where(~common.held_out(F.col("doc_id"))).count()
+    assert n[0] + n[1] == usable
+
+
 def test_language_id(spark, docs, nothing):
     en, de = ["the water under the bridge", "and then they went home"], ["das wasser unter der brücke", "und dann gingen sie nach hause"]
     rows = [(i, " ".join(rng.choices(en if i % 2 else de, k=6)), "en" if i % 2 else "de") for i in range(200)]
