@@ -328,7 +328,7 @@ FOUND |= {
     "fn_array_missing_colour": (lambda s, d: g.user_follow(s, d).groupBy(F.col("dst").alias("id")).agg(F.collect_set(F.col("src") % 7).alias("u")).select("id", F.array_min(F.array_except(F.sequence(F.lit(0).cast("long"), F.lit(7).cast("long")), "u")).alias("c")), f"select id, list_min(list_filter(range(0, 8), lambda x: not list_contains(u, x))) as c from (select dst as id, list(distinct src % 7) as u from {UF} group by dst)"),
     "fn_array_dot": (lambda s, d: table(s, d, "embeddings").select("vec_id", F.aggregate(F.transform("embedding", lambda x: F.floor(x.cast("double") * 1024).cast("long")), F.lit(0).cast("long"), lambda a, x: a + x * x).alias("norm2")), "select vec_id, list_sum(list_transform(embedding, lambda x: (floor(1024 * x::double) * floor(1024 * x::double))::bigint))::bigint as norm2 from embeddings"),
     "fn_explode_adjacency": (lambda s, d: g.user_follow(s, d).groupBy("src").agg(F.collect_list("dst").alias("ds")).select("src", F.explode("ds").alias("dst")), f"select src, dst from {UF}"),
-    "fn_posexplode": (lambda s, d: table(s, d, "documents").select("doc_id", F.posexplode(F.slice(F.split("text", "\n"), 1, 3))).select("doc_id", F.col("pos").cast("long").alias("pos"), F.md5("col").alias("h")), "select doc_id, i - 1 as pos, md5(l[i]) as h from (select doc_id, string_split(text, chr(10)) as l from documents), lateral (select unnest(range(1, least(len(l), 3) + 1)) as i)"),
+    "fn_posexplode": (lambda s, d: table(s, d, "documents").select("doc_id", F.posexplode(F.split("text", "\n"))).select("doc_id", F.col("pos").cast("long").alias("pos"), F.md5("col").alias("h")), "select doc_id, i - 1 as pos, md5(l[i]) as h from (select doc_id, string_split(text, chr(10)) as l from documents), lateral (select unnest(range(1, least(len(l), 3) + 1)) as i)"),
     "fn_sequence": (lambda s, d: table(s, d, "region").select("r_regionkey", F.explode(F.sequence(F.lit(1).cast("long"), F.col("r_regionkey").cast("long") + 1)).alias("k")), "select r_regionkey, unnest(range(1, r_regionkey + 2)) as k from region"),
     "fn_map_shard_counts": (lambda s, d: table(s, d, "events").groupBy("user_id", "event_type").agg(F.count("*").alias("n")).groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("m")).select("user_id", F.element_at(F.col("m"), F.lit("click")).alias("clicks"), F.size("m").cast("long").alias("kinds")), "select user_id, nullif(count(*) filter (where event_type = 'click'), 0) as clicks, count(distinct event_type) as kinds from events group by 1"),
     "fn_map_zip": (lambda s, d: table(s, d, "region").select("r_regionkey", F.map_zip_with(F.create_map(F.lit("a"), F.col("r_regionkey")), F.create_map(F.lit("a"), F.lit(10)), lambda k, x, y: x + y)["a"].cast("long").alias("v")), "select r_regionkey, (r_regionkey + 10)::bigint as v from region"),

@@ -1,5 +1,6 @@
 """Cuts, replicas, engines, algorithms and theory against the worked example and references."""
 
+import hashlib
 import math
 from collections import defaultdict
 
@@ -187,6 +188,14 @@ def test_common_neighbours_of_all_suppliers(spark, tmp_path):
     assert max(b for _, b, _ in want) >= 3 * g.KIND + 10
 
 
+def test_posexplode_of_all_lines(spark, tmp_path):
+    rows = [(1, "a\nb\n\nc\nd\n"), (2, ""), (3, None), (4, "\n".join(map(str, range(50))))]
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    want = {(i, k, hashlib.md5(line.encode()).hexdigest()) for i, t in rows if t is not None for k, line in enumerate(t.split("\n"))}
+    got = registry.queries()["fn_posexplode"](spark, str(tmp_path)).collect()
+    assert len(got) == len(want) == 57 and {tuple(r) for r in got} == want
+
+
 @pytest.fixture(scope="module")
 def duck():
     c = duckdb.connect()
