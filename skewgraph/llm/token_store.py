@@ -17,6 +17,7 @@ from __future__ import annotations
 import hashlib
 import os
 import zlib
+from bisect import bisect_left, bisect_right
 from collections.abc import Iterator
 
 import numpy as np
@@ -31,9 +32,10 @@ KEY_BYTES = 16
 ROLL = np.uint64(0x9E3779B97F4A7C15)
 MIX = np.uint64(0xBF58476D1CE4E5B9)
 MIN_IDS, MAX_IDS, CUT_BITS = 64, 1024, 8
-MEMO_WORDS = 500_000
+MEMO_WORDS = 1_000_000
 CLOSING = ".,;:!?"
 LATIN = "^(?P<stem>[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0131-\u024f]+)(?P<tail>[" + CLOSING + "]*)$"
+SPACED = bytes.maketrans(b"\t\n\r", b"   ")
 STAGED = "doc_id long, n_tokens long, keys binary, sizes binary, payload binary"
 CHUNKS = "key binary, n_ids int, payload binary"
 
@@ -62,12 +64,12 @@ def cut_points(ids: np.ndarray) -> np.ndarray:
     return np.flatnonzero((h >> np.uint64(64 - CUT_BITS)) == 0) + 1
 
 
-def chunk_sizes(n: int, cuts: np.ndarray) -> list[int]:
+def chunk_sizes(n: int, cuts: list[int]) -> list[int]:
     """Sizes of the chunks of one document; ``cuts`` are ascending and relative to it."""
     sizes, start, k = [], 0, 0
     while n - start > MIN_IDS:
-        k = int(np.searchsorted(cuts, start + MIN_IDS))
-        end = min(int(cuts[k]) if k < len(cuts) else n, start + MAX_IDS, n)
+        k = bisect_left(cuts, start + MIN_IDS, k)
+        end = min(cuts[k] if k < len(cuts) else n, start + MAX_IDS, n)
         sizes.append(end - start)
         start = end
     if start < n or not sizes:
@@ -89,14 +91,17 @@ class WordEncoder:
     dropped.  Distinct words of a slice are found by Arrow and encoded once each by the
     library, many to a call with a special token between them; ids of the texts are then
     gathered.  A Latin word before closing punctuation is looked up apart from it, and in
-    lower case where the tokenizer lower-cases: both are cuts that the split makes too."""
+    lower case where the tokenizer lower-cases: both are cuts that the split makes too.
+
+    What is remembered is an Arrow array of words with their ids one behind the other in
+    ``flat``; when there are more than MEMO_WORDS, those of the present slice stay."""
 
     def __init__(self, path: str, width: int):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.kind = Tokenizer.from_file(path), f"<u{width}"
-        self.memo = common.Memo(MEMO_WORDS)
+        self.tokenizer, self.kind = Tokenizer.from_file(path), np.dtype(f"<u{width}")
+        self.known, self.flat, self.sizes = pa.array([], pa.string()), np.zeros(0, self.kind), np.zeros(0, np.int64)
         normal = self.tokenizer.normalizer
         self.lower = bool(normal) and normal.normalize_str("A\u00c4") == "a\u00e4"
         special = {k: t.content for k, t in self.tokenizer.get_added_tokens_decoder().items() if t.special}
@@ -109,58 +114,83 @@ class WordEncoder:
             self.ends = np.zeros(self.tokenizer.get_vocab_size(), bool)
             self.ends[[i for t, i in self.tokenizer.get_vocab().items() if t.endswith(suffix)]] = True
 
-    def _encode_new(self, words: list[str]) -> None:
-        """Words of letters are encoded as lines of words, cut behind the ids that end a word;
+    def _encode_new(self, words: list[str]) -> tuple[list[str], np.ndarray, np.ndarray]:
+        """``words`` in some order, their ids one behind the other, and how many are each word's.
+
+        Words of letters are encoded as lines of words, cut behind the ids that end a word;
         others between special tokens; those that hold one of these strings by themselves."""
+        done: list[str] = []
+        flat: list[np.ndarray] = []
+        sizes: list[np.ndarray] = []
         letters = [w for w in words if w.isalpha()] if self.ends is not None else []
-        rest = self._lines(letters, " ", lambda ids: np.flatnonzero(self.ends[ids]) + 1, 0)
-        known = set(letters).difference(rest)
-        plain = [w for w in words if w not in known and not any(x in w for x in self.specials)] if self.between else []
-        if plain:
+        rest = [w for w in words if not w.isalpha()] if letters else words
+        rest += self._lines(letters, " ", lambda ids: self.ends[ids], False, (done, flat, sizes))
+        if self.between:
             mark, text = self.between
-            rest = self._lines(plain, text, lambda ids: np.append(np.flatnonzero(ids == mark), len(ids)), 1)
-            known.update(set(plain).difference(rest))
-        for w in words:
-            if w not in known:
-                self.memo[w] = np.array(self.tokenizer.encode(w, add_special_tokens=False).ids, self.kind).tobytes()
-
-    def _lines(self, words: list[str], between: str, cut, skip: int) -> list[str]:
-        """Remembers ids of ``words`` encoded 200 to a line; returns those of lines that
+            plain = [w for w in rest if not any(x in w for x in self.specials)]
+            rest = [w for w in rest if any(x in w for x in self.specials)]
+            rest += self._lines(plain, text, lambda ids: ids == mark, True, (done, flat, sizes))
+        for w in rest:
+            done.append(w)
+            flat.append(np.array(self.tokenizer.encode(w, add_special_tokens=False).ids, self.kind))
+            sizes.append(np.array([len(flat[-1])]))
+        empty = np.zeros(0, np.int64)
+        return done, np.concatenate([empty.astype(self.kind), *flat]), np.concatenate([empty, *sizes])
+
+    def _lines(self, words: list[str], between: str, cut, apart: bool, out: tuple) -> list[str]:
+        """Adds to ``out`` the ids of ``words`` encoded 200 to a line, where ``cut`` marks the
+        ends of words (``apart``: marks that are not theirs); returns words of lines that
         didn't come apart into as many."""
         rest = []
+        done, flat, sizes = out
         for i in range(0, len(words), 50_000):
             parts = [words[k : k + 200] for k in range(i, min(i + 50_000, len(words)), 200)]
-            for own, e in zip(parts, self.tokenizer.encode_batch_fast([between.join(x) for x in parts], add_special_tokens=False), strict=True):
+            for own, e in zip(parts, self.tokenizer.encode_batch_fast([between.join(x) + between * apart for x in parts], add_special_tokens=False), strict=True):
                 ids = np.array(e.ids, self.kind)
-                cuts, data, size, at = cut(ids).tolist(), ids.tobytes(), ids.itemsize, 0
-                if len(cuts) != len(own):
+                marks = cut(ids)
+                ends = np.flatnonzero(marks) + 1
+                if len(ends) != len(own) or (len(ends) and ends[-1] != len(ids)):
                     rest += own
                     continue
-                for w, to in zip(own, cuts, strict=True):
-                    self.memo[w] = data[at * size : to * size]
-                    at = to + skip
+                done += own
+                sizes.append(np.diff(ends, prepend=0) - apart)
+                flat.append(ids[~marks] if apart else ids)
         return rest
 
+    def _look_up(self, names: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Remembered ids and sizes, and the place of each name (distinct) among them."""
+        at = pc.index_in(names, value_set=self.known)
+        fresh = at.is_null().to_numpy(zero_copy_only=False)
+        place = pc.fill_null(at, 0).to_numpy()
+        if fresh.any():
+            new = names.filter(pa.array(fresh)).to_pylist()
+            words, flat, sizes = self._encode_new(new)
+            if len(self.known) + len(words) > MEMO_WORDS:
+                held = place[~fresh]
+                self.flat, self.sizes = _ragged(self.flat, self.sizes, held), self.sizes[held]
+                self.known = self.known.take(pa.array(held))
+                place = np.zeros(len(names), np.int64)
+                place[~fresh] = np.arange(len(held))
+            turn = dict(zip(words, range(len(self.known), len(self.known) + len(words)), strict=True))
+            place = place.astype(np.int64)
+            place[fresh] = np.fromiter(map(turn.__getitem__, new), np.int64, len(new))
+            self.known = pa.concat_arrays([self.known, pa.array(words, pa.string())])
+            self.flat, self.sizes = np.concatenate([self.flat, flat]), np.concatenate([self.sizes, sizes])
+        return self.flat, self.sizes, place
+
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts in one array, and the number of each text's."""
-        text = pc.fill_null(texts, "")
-        for space in "\t\n\r":
-            text = pc.replace_substring(text, space, " ")
-        lists = pc.split_pattern(text, " ")
+        lists = pc.split_pattern(_one_space(pc.fill_null(texts, "")), " ")
         coded = lists.flatten().dictionary_encode()
         parts = pc.extract_regex(coded.dictionary, LATIN)  # null where the word is no such one
         stems = pc.struct_field(parts, 0)
         stems = pc.coalesce(pc.utf8_lower(stems) if self.lower else stems, coded.dictionary).dictionary_encode()
         tails = pc.fill_null(pc.struct_field(parts, 1), "").dictionary_encode()
-        names = [*stems.dictionary.to_pylist(), *tails.dictionary.to_pylist()]
-        pieces = self.memo.recall(names)
-        self._encode_new(list(dict.fromkeys(w for w, found in zip(names, pieces, strict=True) if found is None)))
-        pieces = [self.memo[w] if found is None else found for w, found in zip(names, pieces, strict=True)]
-        self.memo.turn()
+        names = pa.concat_arrays([stems.dictionary, tails.dictionary]).dictionary_encode()  # a tail may be a stem too
+        flat, sizes, place = self._look_up(names.dictionary)
+        place = place[names.indices.to_numpy()]
         # ids of each distinct word from those of its two pieces, then of each text from its words
-        two = np.stack([stems.indices.to_numpy(), tails.indices.to_numpy() + len(stems.dictionary)], 1)
-        flat, sizes = np.frombuffer(b"".join(pieces), self.kind), np.fromiter(map(len, pieces), np.int64, len(pieces))
-        sizes //= flat.itemsize
+        two = np.stack([place[stems.indices.to_numpy()], place[tails.indices.to_numpy() + len(stems.dictionary)]], 1)
         flat, sizes = _ragged(flat, sizes, two.ravel()), sizes[two].sum(1)
         index = coded.indices.to_numpy()
         ids, ends = _ragged(flat, sizes, index), np.cumsum(sizes[index])
@@ -169,6 +199,14 @@ class WordEncoder:
         return ids, np.diff(upto)
 
 
+def _one_space(text: pa.Array) -> pa.Array:
+    """Tabs and line ends as spaces: single bytes that no other character's bytes hold."""
+    valid, offsets, data = text.buffers()
+    if not data:
+        return text
+    return pa.StringArray.from_buffers(len(text), offsets, pa.py_buffer(data.to_pybytes().translate(SPACED)), valid, 0, text.offset)
+
+
 _encoders: dict[tuple, WordEncoder] = {}
 
 
@@ -185,12 +223,12 @@ def _staged(path: str, end_id: int, width: int):
                 data, upto = plain.tobytes(), (np.cumsum(counts) * width).tolist()
                 docs = [data[a:b] + end for a, b in zip([0, *upto[:-1]], upto, strict=True)]
                 ids = np.frombuffer(b"".join(docs), kind)
-                cuts, at = cut_points(ids), 0
+                cuts, at = cut_points(ids).tolist(), 0
                 keys, sizes, counts = [], [], []
                 for data in docs:
                     n = len(data) // width
-                    lo, hi = np.searchsorted(cuts, (at, at + n), side="right")
-                    own, start, names = chunk_sizes(n, cuts[lo:hi] - at), 0, []
+                    lo, hi = bisect_right(cuts, at), bisect_right(cuts, at + n)
+                    own, start, names = chunk_sizes(n, [c - at for c in cuts[lo:hi]]), 0, []
                     for size in own:
                         names.append(_key(data[start * width : (start + size) * width]))
                         start += size
@@ -283,8 +321,15 @@ def _manifest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 MANIFEST = "part int, n_docs long, n_tokens long, root binary"
 
 
-def _manifest_of(recipes: DataFrame, parts: int) -> DataFrame:
-    rows = recipes.select("part", "seq", "n_tokens", "root")
+def _roots_from_keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Roots of documents from the keys of their chunks, token numbers from the chunks' sizes."""
+    for batch in batches:
+        roots = [merkle_root([k[i : i + KEY_BYTES] for i in range(0, len(k), KEY_BYTES)]) for k in common.column(batch, "keys").to_pylist()]
+        tokens = [int(np.frombuffer(x, "<u4").sum()) for x in common.column(batch, "sizes").to_pylist()]
+        yield pa.RecordBatch.from_arrays([common.column(batch, "part"), common.column(batch, "seq"), pa.array(tokens, pa.int64()), pa.array(roots, pa.binary())], names=["part", "seq", "n_tokens", "root"])
+
+
+def _manifest_of(rows: DataFrame, parts: int) -> DataFrame:
     return rows.repartition(parts, "part").sortWithinPartitions("part", "seq").mapInArrow(_manifest, MANIFEST)
 
 
@@ -302,21 +347,22 @@ def write_store(docs: DataFrame, path: str, tokenizer: str, end_id: int, width:
         recipes = staged.select("doc_id", "n_tokens", "keys", "sizes").repartitionByRange(parts, "doc_id", "n_tokens", "keys")
         recipes = recipes.sortWithinPartitions("doc_id", "n_tokens", "keys").mapInArrow(_recipes, "doc_id long, seq long, offset long, n_tokens long, keys binary, sizes binary, root binary")
         recipes.withColumn("part", F.spark_partition_id()).write.option("compression", "zstd").parquet(f"{path}/recipes")
-    _manifest_of(spark.read.parquet(f"{path}/recipes"), parts).write.parquet(f"{path}/manifest")
+    _manifest_of(spark.read.parquet(f"{path}/recipes").select("part", "seq", "n_tokens", "root"), parts).write.parquet(f"{path}/manifest")
 
 
 def _checked_digests(width: int):
-    """Of each stored chunk, the crc32 of its ids as unsigned 32-bit integers; raises if
-    its bytes do not give its key."""
+    """Of each stored chunk, the crc32 of its ids as unsigned 32-bit integers and their
+    number; raises if its bytes do not give its key."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            crcs = []
+            crcs, many = [], []
             for key, payload in zip(common.column(batch, "key").to_pylist(), common.column(batch, "payload").to_pylist(), strict=True):
                 if _key(payload) != key:
                     raise ValueError(f"chunk {key.hex()} is damaged")
                 crcs.append(zlib.crc32(np.frombuffer(payload, f"<u{width}").astype("<u4").tobytes()))
-            yield pa.RecordBatch.from_arrays([common.column(batch, "key"), pa.array(crcs, pa.int64())], names=["key", "crc"])
+                many.append(len(payload) // width)
+            yield pa.RecordBatch.from_arrays([common.column(batch, "key"), pa.array(crcs, pa.int64()), pa.array(many, pa.int32())], names=["key", "crc", "stored"])
 
     return run
 
@@ -336,27 +382,32 @@ def _recipe_steps(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
 
 
 def _joined_crcs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """crc32 of each document from those of its chunks in order: a checksum is linear, so
-    that of a concatenation follows from both parts' and the second's length."""
+    """crc32 and number of ids of each document from those of its chunks in order: a checksum
+    is linear, so that of a concatenation follows from both parts' and the second's length."""
     zeros, plain = bytes(4 * MAX_IDS), {}
-    now, crc = None, 0
+    now, crc, total = None, 0, 0
+    kinds = (pa.int32(), pa.int64(), pa.int64(), pa.int64())
+
+    def rows(done):
+        return pa.RecordBatch.from_arrays([pa.array([d[i] for d in done], t) for i, t in enumerate(kinds)], names=["part", "seq", "ids_crc32", "n_read"])
+
     for batch in batches:
         done: list[tuple] = []
-        for part, seq, n, piece in zip(*(common.column(batch, c).to_pylist() for c in ("part", "seq", "n", "crc")), strict=True):
-            if piece is None:
-                raise ValueError(f"a chunk of document {seq} in part {part} is missing")
+        for part, seq, n, stored, piece in zip(*(common.column(batch, c).to_pylist() for c in ("part", "seq", "n", "stored", "crc")), strict=True):
+            if n != stored:  # null where there is no such chunk
+                raise ValueError(f"a chunk of document {seq} in part {part} is missing or of another size")
             if (part, seq) != now:
                 if now is not None:
-                    done.append((*now, crc))
-                now, crc = (part, seq), piece
+                    done.append((*now, crc, total))
+                now, crc, total = (part, seq), piece, n
             else:
                 pad = memoryview(zeros)[: 4 * n]
                 if n not in plain:
                     plain[n] = zlib.crc32(pad)
-                crc = zlib.crc32(pad, crc) ^ plain[n] ^ piece
-        yield pa.RecordBatch.from_arrays([pa.array([d[i] for d in done], t) for i, t in enumerate((pa.int32(), pa.int64(), pa.int64()))], names=["part", "seq", "ids_crc32"])
+                crc, total = zlib.crc32(pad, crc) ^ plain[n] ^ piece, total + n
+        yield rows(done)
     if now is not None:
-        yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip((*now, crc), (pa.int32(), pa.int64(), pa.int64()), strict=True)], names=["part", "seq", "ids_crc32"])
+        yield rows([(*now, crc, total)])
 
 
 def part_offsets(manifest: DataFrame) -> DataFrame:
@@ -368,19 +419,24 @@ def part_offsets(manifest: DataFrame) -> DataFrame:
 def read_digests(spark: SparkSession, path: str, width: int = 2) -> DataFrame:
     """doc_id, start, n_tokens, ids_crc32, n_chunks, root of every document, from the files.
 
-    Chunk bytes stay where they are read: their checksums travel and are combined."""
+    Roots are rebuilt from keys up to the manifest first, and every chunk is held against its
+    key: a damaged file raises.  Chunk bytes stay where they are read: their checksums travel
+    and are combined."""
     parts = common.partitions(spark)
+    damaged = [r["part"] for r in verify_store(spark, path).where("not ok").limit(10).collect()]
+    if damaged:
+        raise ValueError(f"recipes of parts {damaged} do not give the manifest's roots")
     recipes = spark.read.parquet(f"{path}/recipes")
-    stored = spark.read.parquet(f"{path}/chunks").select("key", "payload").mapInArrow(_checked_digests(width), "key binary, crc long")
+    stored = spark.read.parquet(f"{path}/chunks").select("key", "payload").mapInArrow(_checked_digests(width), "key binary, crc long, stored int")
     steps = recipes.select("part", "seq", "keys", "sizes").mapInArrow(_recipe_steps, "part int, seq long, ord int, key binary, n int")
-    joined = steps.join(stored, "key", "left").select("part", "seq", "ord", "n", "crc")
-    crcs = joined.repartition(parts, "part", "seq").sortWithinPartitions("part", "seq", "ord").mapInArrow(_joined_crcs, "part int, seq long, ids_crc32 long")
+    joined = steps.join(stored, "key", "left").select("part", "seq", "ord", "n", "stored", "crc")
+    crcs = joined.repartition(parts, "part", "seq").sortWithinPartitions("part", "seq", "ord").mapInArrow(_joined_crcs, "part int, seq long, ids_crc32 long, n_read long")
     starts = F.broadcast(part_offsets(spark.read.parquet(f"{path}/manifest")))  # one row a part
     return (
-        recipes.select("part", "seq", "doc_id", "offset", "n_tokens", F.expr(f"octet_length(keys) div {KEY_BYTES}").alias("n_chunks"), F.hex("root").alias("root"))
+        recipes.select("part", "seq", "doc_id", "offset", F.expr(f"octet_length(keys) div {KEY_BYTES}").alias("n_chunks"), F.hex("root").alias("root"))
         .join(crcs, ["part", "seq"], "left")
         .join(starts, "part")
-        .select("doc_id", (F.col("before") + F.col("offset")).alias("start"), "n_tokens", "ids_crc32", "n_chunks", "root")
+        .select("doc_id", (F.col("before") + F.col("offset")).alias("start"), F.col("n_read").alias("n_tokens"), "ids_crc32", "n_chunks", "root")
     )
 
 
@@ -400,15 +456,23 @@ def read_documents(spark: SparkSession, path: str, width: int = 2) -> DataFrame:
 
 
 def verify_store(spark: SparkSession, path: str) -> DataFrame:
-    """part, ok: whether the Merkle root rebuilt from the recipes equals the manifest's."""
-    again = _manifest_of(spark.read.parquet(f"{path}/recipes"), common.partitions(spark)).withColumnRenamed("root", "found")
-    return spark.read.parquet(f"{path}/manifest").join(again.select("part", "found"), "part", "left").select("part", (F.col("root") == F.col("found")).alias("ok"))
+    """part, ok: whether tokens and Merkle root rebuilt from the recipes' keys and sizes equal
+    the manifest's; a part that only one of the two has is not ok."""
+    rows = spark.read.parquet(f"{path}/recipes").select("part", "seq", "keys", "sizes").mapInArrow(_roots_from_keys, "part int, seq long, n_tokens long, root binary")
+    again = _manifest_of(rows, common.partitions(spark)).select(F.col("part").alias("p"), *[F.col(c).alias(f"{c}_2") for c in ("n_docs", "n_tokens", "root")])
+    given = spark.read.parquet(f"{path}/manifest")
+    same = [F.col(c).eqNullSafe(F.col(f"{c}_2")) for c in ("n_docs", "n_tokens", "root")]
+    return given.join(again, F.col("part") == F.col("p"), "full").select(F.coalesce("part", "p").alias("part"), (same[0] & same[1] & same[2]).alias("ok"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Writes and reads back a store of all documents, ids ending with 2."""
+    """Writes and reads back a store of all documents, ids ending with 2.  The digests are
+    written, and the store is removed from the shared folder."""
     from skewgraph import _tokenizer_assets
 
-    path = f"{common.shared_dir(spark)}/token-store-{os.urandom(8).hex()}"
+    scratch = common.Scratch(spark, "token-digests")
+    path = f"{scratch.root}/store"
     write_store(common.table(spark, sf_dir, "documents"), path, _tokenizer_assets.path("word_bpe_49k.json"), end_id=2)
-    return read_digests(spark, path)
+    digests = scratch.write(read_digests(spark, path), "digests", keep=True)
+    common.delete(spark, path)
+    return digests

@@ -62,14 +62,29 @@ def test_token_store(spark, docs, nothing, tmp_path):
     rebuilt = token_store.read_documents(spark, store).collect()
     assert len(rebuilt) == len(ROWS) and all(list(r.ids) in want[r.doc_id] for r in rebuilt)
     assert all(r.ok for r in token_store.verify_store(spark, store).collect())
+    damage(spark, store, "recipes", F.concat(F.substring("keys", 17, 1 << 20), F.substring("keys", 1, 16)), "keys")
+    with pytest.raises(ValueError, match="manifest"):
+        token_store.read_digests(spark, store)
+    token_store.write_store(docs, store + "2", path, 2)
+    damage(spark, store + "2", "chunks", F.concat(F.col("payload"), F.substring("payload", 1, 2)), "payload")
+    with pytest.raises(Exception, match="is damaged"):
+        token_store.read_digests(spark, store + "2").collect()
     token_store.write_store(nothing, f"file://{tmp_path}/none", path, 2)
     assert token_store.read_digests(spark, f"file://{tmp_path}/none").count() == 0
 
 
+def damage(spark, store, name, value, column):
+    """Rewrites one table of a store with another value in the rows where that changes it."""
+    df = spark.read.parquet(f"{store}/{name}")
+    df.withColumn(column, F.when(F.length(column) > 16, value).otherwise(F.col(column))).write.parquet(f"{store}/new")
+    new = spark.read.parquet(f"{store}/new")
+    new.write.mode("overwrite").parquet(f"{store}/{name}")
+
+
 def test_chunks_follow_content():
     ids = np.random.default_rng(1).integers(0, 49000, 5000)
     other = np.concatenate([np.random.default_rng(2).integers(0, 49000, 333), ids])
-    names = lambda x: {x[a:b].tobytes() for a, b in zip(*(lambda e: ([0, *e[:-1]], e))(np.cumsum(token_store.chunk_sizes(len(x), token_store.cut_points(x))).tolist()), strict=True)}
+    names = lambda x: {x[a:b].tobytes() for a, b in zip(*(lambda e: ([0, *e[:-1]], e))(np.cumsum(token_store.chunk_sizes(len(x), token_store.cut_points(x).tolist())).tolist()), strict=True)}
     assert len(names(ids) & names(other)) > 0.7 * len(names(ids))
     assert token_store.merkle_root([b"a", b"b"]) != token_store.merkle_root([b"b", b"a"])
 
