@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from pathlib import Path
 
 import pyarrow as pa
@@ -127,6 +127,26 @@ class Memo(dict):
         return found
 
 
+_resident: dict = {}
+
+
+def resident(key, make: Callable):
+    """What ``make`` builds for ``key``, kept in this worker process until another key comes:
+    a process that serves one operator after another holds one model or encoder at a time."""
+    if key not in _resident:
+        _resident.clear()
+        _resident[key] = make()
+    return _resident[key]
+
+
+def free_name(df: DataFrame, wanted: str) -> str:
+    """``wanted``, with underscores in front as long as ``df`` has a column of that name in any case."""
+    taken = {c.lower() for c in df.columns}
+    while wanted.lower() in taken:
+        wanted = f"_{wanted}"
+    return wanted
+
+
 def held_out(doc_id: Column) -> Column:
     """crc32(doc_id as text) mod 4 = 2; a null id is not held out."""
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 4 == 2, F.lit(False))

@@ -33,7 +33,7 @@ ROLL = np.uint64(0x9E3779B97F4A7C15)
 MIX = np.uint64(0xBF58476D1CE4E5B9)
 MIN_IDS, MAX_IDS, CUT_BITS = 64, 1024, 8
 MEMO_WORDS = 1_000_000
-CLOSING = ".,;:!?"
+CLOSING = "!\"#$%&()*+,./:;<=>?@\\^_`{|}~\\[\\]-"  # ASCII marks but the apostrophe, as a character class
 LATIN = "^(?P<stem>[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0131-\u024f]+)(?P<tail>[" + CLOSING + "]*)$"
 SPACED = bytes.maketrans(b"\t\n\r", b"   ")
 STAGED = "doc_id long, n_tokens long, keys binary, sizes binary, payload binary"
@@ -90,7 +90,7 @@ class WordEncoder:
     """Ids of whole texts by a tokenizers file whose white space separates words and is
     dropped.  Distinct words of a slice are found by Arrow and encoded once each by the
     library, many to a call with a special token between them; ids of the texts are then
-    gathered.  A Latin word before closing punctuation is looked up apart from it, and in
+    gathered.  A Latin word before a run of ASCII punctuation without apostrophes is looked up apart from it, and in
     lower case where the tokenizer lower-cases: both are cuts that the split makes too.
 
     What is remembered is an Arrow array of words with their ids one behind the other in
@@ -218,7 +218,7 @@ def _staged(path: str, end_id: int, width: int):
             _encoders[path, width] = WordEncoder(path, width)
         encoder, end = _encoders[path, width], np.array([end_id], kind).tobytes()
         for whole in batches:
-            for batch in common.byte_slices(whole, "text", 12 << 20):
+            for batch in common.byte_slices(whole, "text", 16 << 20):
                 plain, counts = encoder.encode(common.column(batch, "text"))
                 data, upto = plain.tobytes(), (np.cumsum(counts) * width).tolist()
                 docs = [data[a:b] + end for a, b in zip([0, *upto[:-1]], upto, strict=True)]

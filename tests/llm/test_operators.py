@@ -168,12 +168,112 @@ def test_language_id(spark, docs, nothing):
     assert language_id.identify(nothing, language_id.fit(nothing)).count() == 0
 
 
-def test_kneser_ney_sums_to_one():
-    m = language_id.KneserNey.fit(["abab", "abba", "baab"], np.array([3, 1, 2]), 3)
-    codes = [ord("a"), ord("b"), language_id.END]
-    for history in ((1, 1), (1, 97), (97, 98)):
-        p = 2 ** m.log2(np.array([[*history, c] for c in codes], np.uint32))
-        assert p.sum() == pytest.approx(1 - (m.alphabet - len(codes)) / m.alphabet * 0, abs=0.15) and (p > 0).all()
+def kneser_ney_by_dictionaries(words, order):
+    """log2 probability of a word with its end, from the definition."""
+    grams = {}
+    for w, n in words.items():
+        padded = chr(language_id.START) * (order - 1) + w + chr(language_id.END)
+        for k in range(order - 1, len(padded)):
+            g = padded[k - order + 1 : k + 1]
+            grams[g] = grams.get(g, 0) + n
+    alphabet = len({g[-1] for g in grams}) + 1
+    levels = []
+    for k in range(1, order + 1):
+        if k == order:
+            count = grams
+        else:
+            count = {}
+            for wider in {g[order - k - 1 :] for g in grams}:
+                count[wider[1:]] = count.get(wider[1:], 0) + 1
+        ones, twos = (sum(c == x for c in count.values()) for x in (1, 2))
+        levels.append((count, ones / (ones + 2 * twos) if ones and twos else 0.5))
+
+    def p(g):
+        value = 1 / alphabet
+        for k, (count, discount) in enumerate(levels, 1):
+            own, same = g[len(g) - k :], [c for x, c in count.items() if x[:-1] == g[len(g) - k : -1]]
+            if same:
+                value = max(count.get(own, 0) - discount, 0) / sum(same) + discount * len(same) / sum(same) * value
+        return value
+
+    def log2(word):
+        padded = chr(language_id.START) * (order - 1) + word + chr(language_id.END)
+        return sum(np.log2(p(padded[k - order + 1 : k + 1])) for k in range(order - 1, len(padded)))
+
+    return log2, p, alphabet
+
+
+def test_kneser_ney_against_dictionaries():
+    counts = {"abab": 3, "abba": 1, "baab": 2, "cab": 1, "a": 5}
+    m = language_id.KneserNey.fit(list(counts), np.array(list(counts.values())), language_id.ORDER)
+    m = language_id.KneserNey.unpacked(**m.packed())
+    log2, p, alphabet = kneser_ney_by_dictionaries(counts, language_id.ORDER)
+    found = language_id.Identifier(["x"], [m])
+    for text in ("abab", "cab abba", "zz a", "bbbb abcabc"):
+        bits, chars = found.cross_entropies([text, None, text])
+        assert chars.tolist() == [sum(len(w) + 1 for w in text.split()), 0, chars[0]]
+        assert bits[0, 0] == pytest.approx(-sum(map(log2, text.split())) / chars[0]) and bits[2, 0] == pytest.approx(bits[0, 0])
+    # over the alphabet and one unknown character the probabilities sum to one
+    for history in ((1, 1, 1, 1), (1, 97, 98, 97), (98, 97, 97, 98)):
+        codes = [ord("a"), ord("b"), ord("c"), language_id.END, ord("z")]
+        assert len(codes) == alphabet
+        assert (2 ** m.log2(np.array([[*history, c] for c in codes], np.uint32))).sum() == pytest.approx(1, abs=1e-9)
+
+
+def test_language_id_of_long_words_and_blocks(monkeypatch):
+    m = language_id.KneserNey.fit(["abab", "abba"], np.array([3, 1]))
+    texts = ["ab" * 3000, "abab abba " * 50, "a b c d " * 20]
+    want = language_id.Identifier(["x", "y"], [m, m]).cross_entropies(texts)
+    monkeypatch.setattr(language_id, "BLOCK_CHARS", 7)
+    monkeypatch.setattr(language_id, "SLICE_BYTES", 10)
+    got = language_id.Identifier(["x", "y"], [m, m]).cross_entropies(texts)
+    assert np.allclose(got[0], want[0]) and (got[1] == want[1]).all()
+
+
+def test_columns_of_the_callers_stay(spark):
+    """Tables that already have columns of the names that models add."""
+    rows = [(i, ("you vermolt thing " if i % 5 == 0 else "") + "the water under the bridge", "en", 7.5, "mine", -1, True) for i in range(300)]
+    d = spark.createDataFrame(rows, "doc_id long, text string, lang string, score double, lang_pred string, predicted int, accepted boolean")
+    labels = spark.createDataFrame([(i, int(i % 5 == 0)) for i in range(300)], "doc_id long, toxic int")
+    kept = toxicity.clean(d, labels)
+    assert kept.columns == d.columns and sorted(map(tuple, kept.collect())) == [r for r in rows if r[0] % 5]
+    kept = language_id.accepted(d)
+    assert kept.columns == d.columns and sorted(map(tuple, kept.collect())) == rows
+
+
+def test_samples_stay_bounded_when_rows_repeat(spark):
+    labels = spark.createDataFrame([(i, int(i % 2)) for i in (0, 1, 3, 4)], "doc_id long, toxic int")
+    many = spark.range(30_000).select(F.lit(0).cast("long").alias("doc_id"), F.concat(F.lit("t"), F.col("id")).alias("text"), F.lit("en").alias("lang"))
+    assert common.held_out is not None and toxicity.training_rows(many, labels, 500).count() < 700
+    assert toxicity.training_rows(many, labels, 10**6, 10_000).count() < 2600
+    same = many.withColumn("text", F.lit("one text"))
+    assert toxicity.training_rows(same, labels).count() == 1
+    assert language_id.sample(many.withColumn("doc_id", F.lit(None).cast("long")), 300).count() < 450
+    assert language_id.sample(many, 10**6, 6_000).count() < 1500
+
+
+def test_label_model_estimates_the_label_voter():
+    """Labels that agree with the other voters less often get a lower accuracy."""
+    r = np.random.default_rng(3)
+    truth = r.random(4000) < 0.3
+    fired = [frozenset(k for k in range(6) if r.random() < (0.7 if t else 0.05)) for t in truth]
+    polarity = np.ones(6)
+    found = []
+    for wrong in (0.02, 0.25):
+        labels = np.where(r.random(4000) < wrong, ~truth, truth).astype(int)
+        m = toxicity.LabelModel.fit(toxicity.Votes(fired, [1] * 4000, 6), polarity, labels)
+        assert m.label_fire[0] == pytest.approx(wrong, abs=0.05) and m.label_fire[1] == pytest.approx(1 - wrong, abs=0.05)
+        assert ((m.posterior(toxicity.Votes(fired, [1] * 4000, 6)) > 0.5) == truth).mean() > 0.97
+        found.append(m.prior)
+    assert found == pytest.approx([0.3, 0.3], abs=0.05)
+
+
+def test_votes_against_a_dense_matrix():
+    r = np.random.default_rng(1)
+    dense, amount, w = (r.random((50, 7)) < 0.3) * 1.0, r.integers(1, 5, 50), r.random(50)
+    v = toxicity.Votes([frozenset(np.flatnonzero(x).tolist()) for x in dense], amount.tolist(), 7)
+    assert np.allclose(v.per_voter(w), (w * amount) @ dense) and np.allclose(v.per_kind(np.arange(7.0)), dense @ np.arange(7.0))
+    assert np.allclose(v.together(w, 16), dense.T @ (dense * (w * amount)[:, None]), atol=1e-4)
 
 
 def test_source_mix(spark, docs, nothing):
