@@ -2,10 +2,15 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
+import re
+import sys
 import uuid
 from collections.abc import Callable, Iterator
 from pathlib import Path
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -13,14 +18,10 @@ from pyspark.sql import functions as F
 
 DEFAULT_SHARED = "file:///tmp/checkpoints/skewgraph"
 
-#: Unicode White_Space, the class that ``\s`` names in the tokenizers' split patterns.
-SPACES = "\t\n\x0b\x0c\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
-#: A run of white space with the run of other characters behind it.  No token of the
-#: byte-level split pattern holds white space after another character, and its only
-#: lookahead is for a character behind white space, so cuts between a non-space and a
-#: space never change tokens.
-SAFE_CHUNK = f"[{SPACES}]*[^{SPACES}]+|[{SPACES}]+"
-
+#: UTF-8 bytes of white space beyond ASCII.
+WIDE_SPACE = re.compile(rb"\xc2[\x85\xa0]|\xe1\x9a\x80|\xe2\x80[\x80-\x8a\xa8\xa9\xaf]|\xe2\x81\x9f|\xe3\x80\x80")
+ASCII_SPACE = np.zeros(256, bool)
+ASCII_SPACE[[0x20, *range(0x09, 0x0E)]] = True
 
 ROOT = str(Path(__file__).resolve().parents[2])
 
@@ -94,6 +95,7 @@ def byte_slices(batch: pa.RecordBatch, column: str, limit: int) -> Iterator[pa.R
     for i, n in enumerate(sizes.to_pylist()):
         if i > start and total + n > limit:
             yield batch.slice(start, i - start)
+            pa.default_memory_pool().release_unused()
             start, total = i, 0
         total += n
     if start < batch.num_rows:
@@ -127,6 +129,87 @@ class Memo(dict):
         return found
 
 
+def ragged(flat: np.ndarray, sizes: np.ndarray, index: np.ndarray) -> np.ndarray:
+    """Rows ``index`` of a table of rows of ``sizes``, one behind the other in ``flat``."""
+    starts, many = (np.cumsum(sizes) - sizes).astype(np.int32), sizes[index]
+    shift = starts[index] - (np.cumsum(many) - many).astype(np.int32)
+    at = np.repeat(shift, many)
+    at += np.arange(len(at), dtype=np.int32)
+    return flat[at]
+
+
+#: New strings in some order, their numbers one behind the other, and how many are each one's.
+Found = tuple[list[str], np.ndarray, np.ndarray]
+
+
+class Remembered:
+    """Rows of numbers by string: an Arrow array of strings and their numbers, one behind the
+    other.  With more than ``limit`` strings those of the present call stay; strings of over
+    ``longest`` bytes serve their own call only, so memory is bounded in bytes too."""
+
+    def __init__(self, kind: str, limit: int, longest: int = 64):
+        self.kind, self.limit, self.longest = np.dtype(kind), limit, longest
+        self._set(pa.array([], pa.string()), np.zeros(0, self.kind), np.zeros(0, np.int64))
+
+    def _set(self, known: pa.Array, flat: np.ndarray, sizes: np.ndarray) -> None:
+        self.known, self.flat, self.sizes = known, flat, sizes
+
+    def look_up(self, names: pa.Array, find: Callable[[list[str]], Found]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Numbers and sizes of strings, and the place of each of ``names`` (distinct) among
+        them; ``find`` is asked for the new ones."""
+        at = pc.index_in(names, value_set=self.known)
+        if not at.null_count:
+            return self.flat, self.sizes, at.to_numpy()
+        fresh = at.is_null().to_numpy(zero_copy_only=False)
+        place = pc.fill_null(at, 0).to_numpy().astype(np.int64)
+        words, flat, sizes = find(names.filter(pa.array(fresh)).to_pylist())
+        words = pa.array(words, pa.string())
+        if len(self.known) + len(words) > self.limit:
+            held = place[~fresh]
+            self._set(self.known.take(pa.array(held)), ragged(self.flat, self.sizes, held), self.sizes[held])
+            place[~fresh] = np.arange(len(held))
+        place[fresh] = pc.index_in(names.filter(pa.array(fresh)), value_set=words).to_numpy() + len(self.known)
+        all_flat, all_sizes = np.concatenate([self.flat, flat.astype(self.kind)]), np.concatenate([self.sizes, sizes])
+        short = pc.less_equal(pc.binary_length(words), self.longest)
+        keep = np.concatenate([np.ones(len(self.known), bool), short.to_numpy(zero_copy_only=False)])
+        known = pa.concat_arrays([self.known, words.filter(short)])
+        if keep.all():
+            self._set(known, all_flat, all_sizes)
+        else:
+            self._set(known, all_flat[np.repeat(keep, all_sizes)], all_sizes[keep])
+        return all_flat, all_sizes, place
+
+
+def safe_chunks(texts: pa.Array) -> tuple[pa.Array, np.ndarray]:
+    """Texts cut before ASCII white space behind a visible character, and how many pieces are
+    each text's (null: none).  No token of the byte-level split patterns holds white space
+    after another character, and their only lookahead is for a character behind white space,
+    so these cuts never change tokens.  Behind characters beyond ASCII there are cuts only
+    where no white space beyond ASCII occurs."""
+    text = pc.fill_null(texts.cast(pa.string()), "")
+    if not len(text) or not text.buffers()[2]:
+        return pa.array([], pa.string()), np.zeros(len(text), np.int64)
+    bounds = np.frombuffer(text.buffers()[1], np.int32)[text.offset : text.offset + len(text) + 1]
+    data = np.frombuffer(text.buffers()[2], np.uint8)[bounds[0] : bounds[-1]]
+    bounds = bounds - bounds[0]
+    if not len(data):
+        return pa.array([], pa.string()), np.zeros(len(text), np.int64)
+    mark = ASCII_SPACE[data]
+    most = 0x7E if WIDE_SPACE.search(memoryview(data)) else 0xFF
+    mark[1:] &= (data[:-1] > 0x20) & (data[:-1] != 0x7F) & (data[:-1] <= most)
+    mark[0] = True
+    mark[bounds[:-1][bounds[:-1] < len(data)]] = True
+    starts = np.flatnonzero(mark)
+    pieces = pa.StringArray.from_buffers(len(starts), pa.py_buffer(np.append(starts, len(data)).astype(np.int32)), pa.py_buffer(data))
+    return pieces, np.diff(np.searchsorted(starts, bounds))
+
+
+def per_text(values: np.ndarray, many: np.ndarray) -> np.ndarray:
+    """Sums of the pieces' values over each text's pieces."""
+    upto = np.concatenate([[0], np.cumsum(values)])
+    return np.diff(upto[np.concatenate([[0], np.cumsum(many)])])
+
+
 _resident: dict = {}
 
 
@@ -134,11 +217,22 @@ def resident(key, make: Callable):
     """What ``make`` builds for ``key``, kept in this worker process until another key comes:
     a process that serves one operator after another holds one model or encoder at a time."""
     if key not in _resident:
-        _resident.clear()
+        vacate()
         _resident[key] = make()
     return _resident[key]
 
 
+def vacate() -> None:
+    """Drops what is resident and gives its memory back to the system."""
+    if not _resident:
+        return
+    _resident.clear()
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    if sys.platform == "linux":
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def free_name(df: DataFrame, wanted: str) -> str:
     """``wanted``, with underscores in front as long as ``df`` has a column of that name in any case."""
     taken = {c.lower() for c in df.columns}

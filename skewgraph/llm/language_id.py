@@ -229,6 +229,7 @@ class Identifier:
 
 
 def _word_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    common.vacate()
     import regex
 
     words = regex.compile(LETTERS).finditer

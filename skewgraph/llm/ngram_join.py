@@ -27,11 +27,12 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import common
@@ -205,11 +206,16 @@ def subset_keys(h: np.ndarray, doc: np.ndarray, k: int) -> tuple[np.ndarray, ...
     )
 
 
+def bucket_bits(parts: int) -> int:
+    """Bits of a hash that name a bucket: a task's share of keys shrinks with more partitions."""
+    return min(16, max(10, (parts - 1).bit_length()))
+
+
 SMALL_BANDS = [k for k in range(1, 20) if is_small(k)]
 
 # --- first pass: sets and their subsets ----------------------------------------------
 
-META = "doc_id long, n_shingles long, lo long, hi long, units binary, scarce boolean"
+META = "doc_id long, digest long, n_shingles long, lo long, hi long, units binary, scarce boolean"
 INDEX = "bucket int, low binary, mid binary, sets binary, tags binary"
 MEMBERS = "bucket int, keys binary, sets binary, tags binary, roots binary"
 UNITS = "bucket int, lo binary, band binary, size binary, filled binary"
@@ -217,6 +223,7 @@ UNITS = "bucket int, lo binary, band binary, size binary, filled binary"
 
 def _meta(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Of each document its set's size and digest, and (band, filled units) pairs."""
+    common.vacate()
     for whole in batches:
         for batch in common.byte_slices(whole, "text", SLICE_BYTES):
             h, sizes = shingle_sets(common.column(batch, "text"))
@@ -231,12 +238,12 @@ def _meta(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
                     packed[of[a]] = pairs[a:b].tobytes()
             yield pa.RecordBatch.from_arrays(
-                [common.column(batch, "doc_id"), pa.array(sizes, pa.int64()), pa.array(lo.view(np.int64)), pa.array(hi.view(np.int64)), pa.array(packed, pa.binary()), pa.array(scarce)],
-                names=["doc_id", "n_shingles", "lo", "hi", "units", "scarce"],
+                [common.column(batch, "doc_id"), common.column(batch, "digest"), pa.array(sizes, pa.int64()), pa.array(lo.view(np.int64)), pa.array(hi.view(np.int64)), pa.array(packed, pa.binary()), pa.array(scarce)],
+                names=["doc_id", "digest", "n_shingles", "lo", "hi", "units", "scarce"],
             )
 
 
-def _units(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _units(batches: Iterator[pa.RecordBatch], bits: int) -> Iterator[pa.RecordBatch]:
     """Unit rows of the sets in meta rows, packed by bucket of the set."""
     for batch in batches:
         units = common.column(batch, "units").to_pylist()
@@ -244,7 +251,7 @@ def _units(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pairs = np.frombuffer(b"".join(u for u in units if u), "<u4").reshape(-1, 2)
         lo = np.repeat(common.column(batch, "lo").to_numpy().view(U), many)
         sizes = np.repeat(common.column(batch, "n_shingles").to_numpy().astype(np.uint32), many)
-        out = _pack((lo >> U(54)).astype(np.int64), [lo, pairs[:, 0].astype(np.uint8), sizes, pairs[:, 1].astype(np.uint32)], ["lo", "band", "size", "filled"])
+        out = _pack((lo >> U(64 - bits)).astype(np.int64), [lo, pairs[:, 0].astype(np.uint8), sizes, pairs[:, 1].astype(np.uint32)], ["lo", "band", "size", "filled"])
         if out is not None:
             yield out
 
@@ -307,8 +314,9 @@ def subsets(h: np.ndarray, sizes: np.ndarray, lo: np.ndarray) -> tuple[list[np.n
     return [np.concatenate(c) for c in zip(*index, strict=True)] if index else [], [np.concatenate(c) for c in zip(*units, strict=True)] if units else []
 
 
-def _index(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _index(batches: Iterator[pa.RecordBatch], bits: int) -> Iterator[pa.RecordBatch]:
     """Index rows packed by bucket; a key is its bucket and 48 more bits."""
+    common.vacate()
     for whole in batches:
         for batch in common.byte_slices(whole, "text", SLICE_BYTES):
             h, sizes = shingle_sets(common.column(batch, "text"))
@@ -321,7 +329,7 @@ def _index(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             index, _ = subsets(h, sizes[keep], lo[keep])
             if index:
                 key, of, tag = index
-                out = _pack((key >> U(54)).astype(np.int64), [key.astype(np.uint32), (key >> U(32)).astype(np.uint16), of, tag], ["low", "mid", "sets", "tags"])
+                out = _pack((key >> U(64 - bits)).astype(np.int64), [key.astype(np.uint32), (key >> U(32)).astype(np.uint16), of, tag], ["low", "mid", "sets", "tags"])
                 if out is not None:
                     yield out
 
@@ -337,14 +345,14 @@ def _gather(batches: Iterator[pa.RecordBatch], kinds: dict[str, type]) -> dict[s
 SHARED = "bucket int, keys binary, sets binary, tags binary, equal binary, deleted binary"
 
 
-def _shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _shared(batches: Iterator[pa.RecordBatch], bits: int) -> Iterator[pa.RecordBatch]:
     """Subsets that different sets hold, with how many hold them whole and with one deleted."""
     batches = list(batches)
     got = _gather(batches, {"low": np.uint32, "mid": np.uint16, "sets": U, "tags": np.uint32})
     if not len(got["low"]):
         return
     buckets = [np.repeat(common.column(b, "bucket").to_numpy().astype(U), [len(x) // 4 for x in common.column(b, "low").to_pylist()]) for b in batches]
-    key = (np.concatenate(buckets) << U(54)) | (got["mid"].astype(U) << U(32)) | got["low"].astype(U)
+    key = (np.concatenate(buckets) << U(64 - bits)) | (got["mid"].astype(U) << U(32)) | got["low"].astype(U)
     turn = np.argsort(key)
     key = key[turn]
     again = np.zeros(len(key), bool)  # most keys stand alone and go no further
@@ -367,7 +375,7 @@ def _shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     # whole subsets meet whole or deleted ones; deleted ones meet only whole ones
     hot = ((equal > 1) | ((equal > 0) & (deleted > 0)))[group]
     key, of, tag, group = key[hot], of[hot], tag[hot], group[hot]
-    out = _pack((of >> U(54)).astype(np.int64), [key, of, tag, equal[group], deleted[group]], ["keys", "sets", "tags", "equal", "deleted"])
+    out = _pack((of >> U(64 - bits)).astype(np.int64), [key, of, tag, equal[group], deleted[group]], ["keys", "sets", "tags", "equal", "deleted"])
     if out is not None:
         yield out
 
@@ -402,16 +410,8 @@ def choose(n: int, k: int, filled: int, rows: np.ndarray, oriented: bool) -> lis
     return [(*x, least(j)) for j, i in enumerate(order[: lacking - free]) for x in costs[i][1]]
 
 
-def _choose(oriented: bool):
+def _chosen(batches: Iterator[pa.RecordBatch], oriented: bool, bits: int) -> Iterator[pa.RecordBatch]:
     """Of the subsets of each set, those that its allocation expands."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        return _chosen(batches, oriented)
-
-    return run
-
-
-def _chosen(batches: Iterator[pa.RecordBatch], oriented: bool) -> Iterator[pa.RecordBatch]:
     shared, unit = _split(batches)
     s = _gather(shared, {"a": U, "b": U, "c": np.uint32, "d": np.uint32, "e": np.uint32})
     u = _gather(unit, {"a": U, "b": np.uint8, "c": np.uint32, "d": np.uint32})
@@ -433,7 +433,7 @@ def _chosen(batches: Iterator[pa.RecordBatch], oriented: bool) -> Iterator[pa.Re
             for to, value in zip(out, (x, own, wanted, size, least), strict=True):
                 to.append(value)
     keys = np.array(out[0], U)
-    packed = _pack((keys >> U(54)).astype(np.int64), [keys, np.array(out[1], U), np.array(out[2], np.uint8), np.array(out[3], np.uint32), np.array(out[4], np.uint32)], ["keys", "sets", "kinds", "sizes", "least"])
+    packed = _pack((keys >> U(64 - bits)).astype(np.int64), [keys, np.array(out[1], U), np.array(out[2], np.uint8), np.array(out[3], np.uint32), np.array(out[4], np.uint32)], ["keys", "sets", "kinds", "sizes", "least"])
     if packed is not None:
         yield packed
 
@@ -445,14 +445,14 @@ CELLS = "bucket int, a binary, b binary"
 FACING = "bucket int, lo long, a binary, b binary"
 
 
-def _annotate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _annotate(batches: Iterator[pa.RecordBatch], bits: int) -> Iterator[pa.RecordBatch]:
     """Members of subsets with the component of each set, packed by bucket of the key."""
     split = _split(batches)
     s = _gather(split[0], {"a": U, "b": U, "c": np.uint32})
     r = _gather(split[1], {"a": U, "b": U})
     turn = np.argsort(r["a"])
     roots = _look(r["a"][turn], r["b"][turn], s["b"])
-    out = _pack((s["a"] >> U(54)).astype(np.int64), [s["a"], s["b"], s["c"], roots], ["keys", "sets", "tags", "roots"])
+    out = _pack((s["a"] >> U(64 - bits)).astype(np.int64), [s["a"], s["b"], s["c"], roots], ["keys", "sets", "tags", "roots"])
     if out is not None:
         yield out
 
@@ -629,8 +629,10 @@ def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def components(scratch: common.Scratch, nodes: DataFrame, edges: DataFrame, label: str) -> DataFrame:
     """node, root: least node reachable by ``edges`` (a < b); large and small stars in turn."""
+    hashed = F.xxhash64("u", "v")
+    mark = lambda df: df.agg(F.count("*"), F.bit_xor(hashed), F.sum(hashed.cast("decimal(20,0)"))).first()
     now = scratch.write(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), f"{label}-0")
-    turn = 0
+    turn, before = 0, mark(now)
     while True:
         both = now.union(now.select("v", "u"))
         least = both.groupBy("u").agg(F.min("v").alias("m"))
@@ -641,10 +643,9 @@ def components(scratch: common.Scratch, nodes: DataFrame, edges: DataFrame, labe
         small = small.select("u", F.col("m").alias("v")).union(small.where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))).distinct()
         turn += 1
         after = scratch.write(small, f"{label}-{turn}")
-        changed = after.exceptAll(now).limit(1).count() + now.exceptAll(after).limit(1).count()
         scratch.drop(f"{label}-{turn - 1}")
-        now = after
-        if not changed:
+        now, last, before = after, before, mark(after)
+        if before == last:  # distinct rows: their number, sum and exclusive or of hashes
             break
     roots = now.groupBy("u").agg(F.min("v").alias("root"))
     return nodes.join(roots, nodes["node"] == roots["u"], "left").select("node", F.coalesce("root", "node").alias("root"))
@@ -674,10 +675,10 @@ def _verified(scratch: common.Scratch, docs: DataFrame, meta: DataFrame, pairs:
     return found
 
 
-def _packed_roots(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _packed_roots(batches: Iterator[pa.RecordBatch], bits: int) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         node, root = (common.column(batch, c).to_numpy().view(U) for c in ("node", "root"))
-        out = _pack((node >> U(54)).astype(np.int64), [node, root], ["nodes", "roots"])
+        out = _pack((node >> U(64 - bits)).astype(np.int64), [node, root], ["nodes", "roots"])
         if out is not None:
             yield out
 
@@ -686,46 +687,67 @@ ROUNDS = ("next", "other", "all")
 
 
 def join(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, component_id for each row of ``docs`` (doc_id, text)."""
+    """doc_id, n_shingles, component_id for each row of ``docs`` (doc_id, text).
+
+    Rows of equal doc_id are documents of their own.  A component's id is its least doc_id;
+    of a component of null ids alone it is null, like that of a null id without words."""
+    named, least = _classes(docs)
+    named = named.join(least.select("class", F.col("head.doc_id").alias("component_id")), "class", "left")
+    return named.select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+
+
+def _classes(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """doc_id, digest, n_shingles, class of each row, and class, head (nameless, doc_id, digest):
+    of each class of linked sets the row of least doc_id, null ids last, and of equal ids that of
+    least digest; digest is xxhash64 of the text."""
     spark = docs.sparkSession
     parts = common.partitions(spark)
+    bits = bucket_bits(parts)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     with common.Scratch(spark, "ngram-join") as scratch:
-        meta = scratch.write(rows.mapInArrow(_meta, META), "meta", keep=True)
-        index = rows.select("text").mapInArrow(_index, INDEX)
-        shared = scratch.write(index.repartition(parts, "bucket").mapInArrow(_shared, SHARED), "shared")
+        meta = scratch.write(rows.select("doc_id", "text", F.xxhash64("text").alias("digest")).mapInArrow(_meta, META), "meta", keep=True)
+        index = rows.select("text").mapInArrow(partial(_index, bits=bits), INDEX)
+        shared = scratch.write(index.repartition(parts, "bucket").mapInArrow(partial(_shared, bits=bits), SHARED), "shared")
         # a set that can't fill its units is found from its partner's side, or where both are
         # such by single shingles; if there is none, the larger set of a pair finds the other
         oriented = meta.where("scarce").limit(1).count() == 0
-        units = meta.select("lo", "n_shingles", "units").mapInArrow(_units, UNITS)
+        units = meta.select("lo", "n_shingles", "units").mapInArrow(partial(_units, bits=bits), UNITS)
         facing = _both(shared, units, (["keys", "sets", "tags", "equal", "deleted"], ["lo", "band", "size", "filled"]))
-        chosen = scratch.write(facing.repartition(parts, "bucket").mapInArrow(_choose(oriented), CHOSEN), "chosen")
+        chosen = scratch.write(facing.repartition(parts, "bucket").mapInArrow(partial(_chosen, oriented=oriented, bits=bits), CHOSEN), "chosen")
         nodes = scratch.write(meta.where("n_shingles > 0").select(F.col("lo").alias("node")).distinct(), "nodes")
         root = spark.createDataFrame([], "node long, root long")
         edges = spark.createDataFrame([], PAIRS)
         side = math.isqrt(parts - 1) + 1
         for turn, how in enumerate(ROUNDS):
             # members take their component along, from buckets of sets to buckets of keys
-            known = root.where("node <> root").mapInArrow(_packed_roots, "bucket int, nodes binary, roots binary")
-            members = _both(shared, known, (["keys", "sets", "tags"], ["nodes", "roots"])).repartition(parts, "bucket").mapInArrow(_annotate, MEMBERS)
+            known = root.where("node <> root").mapInArrow(partial(_packed_roots, bits=bits), "bucket int, nodes binary, roots binary")
+            members = _both(shared, known, (["keys", "sets", "tags"], ["nodes", "roots"])).repartition(parts, "bucket").mapInArrow(partial(_annotate, bits=bits), MEMBERS)
             facing = _both(members, chosen, (["keys", "sets", "tags", "roots"], ["keys", "sets", "kinds", "sizes", "least"])).repartition(parts, "bucket")
             pairs = facing.mapInArrow(_candidates(how, oriented, side), CELLS)
             edges = edges.union(_verified(scratch, rows, meta, pairs, parts, f"turn-{turn}"))
             root = scratch.write(components(scratch, nodes, edges, f"components-{turn}"), f"roots-{turn}", keep=how == ROUNDS[-1])
-        # a third of all rows may be one set: ids are reduced to one a set before they meet
-        named = meta.select("doc_id", "n_shingles", "lo").join(root, meta["lo"] == root["node"], "left").withColumn("class", F.coalesce("root", "lo"))
-        least = scratch.write(named.where("n_shingles > 0").groupBy("class").agg(F.min("doc_id").alias("component_id")), "least", keep=True)
-        return named.join(least, "class", "left").select("doc_id", "n_shingles", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
+        # a third of all rows may be one set: rows are reduced to one a set before they meet
+        named = meta.select("doc_id", "digest", "n_shingles", "lo").join(root, meta["lo"] == root["node"], "left").withColumn("class", F.coalesce("root", "lo"))
+        head = F.min(F.struct(F.col("doc_id").isNull().alias("nameless"), "doc_id", "digest")).alias("head")
+        least = scratch.write(named.where("n_shingles > 0").groupBy("class").agg(head), "least", keep=True)
+        return named.select("doc_id", "digest", "n_shingles", "class"), least
 
 
 def deduplicate(docs: DataFrame) -> DataFrame:
-    """One row of ``docs`` of each component: its least doc_id, and of equal ids one."""
-    joined = join(docs.select("doc_id", "text"))
-    heads = joined.where("doc_id = component_id or doc_id is null").select(F.col("doc_id").alias("head")).distinct()
+    """One row of ``docs`` of each component and all rows without words.
+
+    It is the row of least doc_id (null ids last), of equal ids that of the least hash of the
+    text, of equal texts that of the least hash of its other columns."""
+    _, least = _classes(docs.select("doc_id", "text"))
     rows = docs.select(F.struct("*").alias("row"))  # helper columns can't clash with the table's
-    kept = rows.join(heads, F.col("row.doc_id").eqNullSafe(F.col("head")), "left_semi")
-    w = Window.partitionBy("row.doc_id").orderBy(F.xxhash64("row.text"))
-    return kept.withColumn("n", F.row_number().over(w)).where("n = 1 or row.doc_id is null").select("row.*")
+    text = F.col("row.text").cast("string")
+    wordless = text.isNull() | ~text.rlike(r"[^\x20\x09-\x0D]")
+    keyed = rows.where(~wordless).select("row", F.col("row.doc_id").cast("long").alias("id"), F.xxhash64(text).alias("digest"))
+    heads = least.select(F.col("head.doc_id").alias("head_id"), F.col("head.digest").alias("head_digest"))
+    kept = keyed.join(heads, F.col("id").eqNullSafe(F.col("head_id")) & (F.col("digest") == F.col("head_digest")), "left_semi")
+    # copies of a head are reduced within tasks first, so many of them meet in no one task
+    one = kept.groupBy("id", "digest").agg(F.min_by("row", F.xxhash64("row")).alias("row"))
+    return one.select("row").unionByName(rows.where(wordless)).select("row.*")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -136,6 +136,7 @@ def _fly(seed: int, stage: int, last: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kinds = (pa.int32(), pa.int32(), pa.int64(), pa.float64(), pa.int64(), pa.int64(), pa.int64())
         names = [x.split()[0] for x in FLOWN.split(", ")]
+        common.vacate()
         now, flight, n, done = None, None, 0, []
 
         def finish():
@@ -204,11 +205,12 @@ def mix(docs: DataFrame, weights: tuple[int, ...] = WEIGHTS, most: int = 3, seed
 
 
 def apply(docs: DataFrame, decisions: DataFrame) -> DataFrame:
-    """``docs`` with each row as often as decided; equal rows of one doc_id share their copies."""
+    """``docs`` with each row as often as decided; rows of equal doc_id and text share their
+    copies in order of a hash of their other columns, so reruns agree."""
     own = decisions.groupBy(F.col("doc_id").alias("id"), F.col("digest").alias("of")).agg(F.sum("copies").alias("copies"))
     rows = docs.select(F.struct("*").alias("row"), F.xxhash64("text").alias("digest"))  # helper columns can't clash with the table's
     rows = rows.join(own, F.col("row.doc_id").eqNullSafe(F.col("id")) & (F.col("digest") == F.col("of")))
-    w = Window.partitionBy("id", "digest").orderBy(F.lit(0))
+    w = Window.partitionBy("id", "digest").orderBy(F.xxhash64("row"))
     n = F.count("*").over(w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing))
     rows = rows.withColumns({"n": n, "k": F.row_number().over(w)})
     rows = rows.withColumn("times", F.expr("cast(copies div n + if(k <= copies % n, 1, 0) as int)")).where("times > 0")

@@ -2,15 +2,18 @@
 
 Texts are cut at safe boundaries (between a character and the white space behind it);
 pieces of all texts of a slice are encoded once each, in batches of about equal bytes.
-Null and empty texts count 0 tokens.  One row out for each row in, repeated rows too.
+Null and empty texts count 0 tokens and 0 bytes.  One row out for each row in, repeated rows
+and rows of equal or null doc_id too; other columns are ignored, an empty table gives none.
+Pieces of over 64 bytes are not remembered, so memory is bounded in bytes by the slice, or by
+one text where that is longer.
 """
 
 from __future__ import annotations
 
 import os
-import re
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
@@ -18,7 +21,7 @@ from pyspark.sql import functions as F
 
 from . import common
 
-MEMO_PIECES = 250_000
+MEMO_PIECES = 1_000_000
 SLICE_BYTES = 8 << 20
 BATCH_BYTES = 1 << 18
 COUNTED = "doc_id long, n_bytes long, n_tokens long"
@@ -32,29 +35,31 @@ class JsonCounter:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.cut = re.compile(common.SAFE_CHUNK).findall
-        self.memo = common.Memo(MEMO_PIECES)
-
-    def batches(self, pieces: list[str]) -> Iterator[list[str]]:
-        batch, size = [], 0
-        for p in pieces:
-            batch.append(p)
-            size += len(p)
-            if size >= BATCH_BYTES:
-                yield batch
-                batch, size = [], 0
-        if batch:
-            yield batch
-
-    def count(self, texts: list[str | None]) -> list[int]:
-        pieces = [self.cut(t) if t else [] for t in texts]
-        distinct = list(set().union(*pieces))
-        local = dict(zip(distinct, self.memo.recall(distinct), strict=True))
-        for batch in self.batches([p for p, found in local.items() if found is None]):
-            for p, e in zip(batch, self.tokenizer.encode_batch_fast(batch, add_special_tokens=False), strict=True):
-                local[p] = self.memo[p] = len(e)
-        self.memo.turn()
-        return [sum(map(local.__getitem__, ps)) for ps in pieces]
+        self.memo = common.Remembered("<i4", MEMO_PIECES)
+
+    def _count_new(self, pieces: list[str]) -> common.Found:
+        counts: list[int] = []
+        for batch in batches(pieces):
+            counts += map(len, self.tokenizer.encode_batch_fast(batch, add_special_tokens=False))
+        return pieces, np.array(counts, np.int32), np.ones(len(pieces), np.int64)
+
+    def count(self, texts: pa.Array) -> np.ndarray:
+        pieces, many = common.safe_chunks(texts)
+        coded = pieces.dictionary_encode()
+        counts, _, place = self.memo.look_up(coded.dictionary, self._count_new)
+        return common.per_text(counts[place].astype(np.int64)[coded.indices.to_numpy()], many)
+
+
+def batches(pieces: list[str], limit: int = BATCH_BYTES) -> Iterator[list[str]]:
+    """``pieces`` in order, in batches of ``limit`` bytes of UTF-8 and at most one piece more."""
+    start = size = 0
+    for k, p in enumerate(pieces, 1):
+        size += len(p) if p.isascii() else len(p.encode())
+        if size >= limit:
+            yield pieces[start:k]
+            start, size = k, 0
+    if start < len(pieces):
+        yield pieces[start:]
 
 
 class ModelCounter:
@@ -65,23 +70,18 @@ class ModelCounter:
 
         self.model = sentencepiece.SentencePieceProcessor(model_file=path)
 
-    def count(self, texts: list[str | None]) -> list[int]:
-        return [len(x) for x in self.model.encode([t or "" for t in texts], num_threads=1)]
-
-
-_counters: dict[str, JsonCounter | ModelCounter] = {}
+    def count(self, texts: pa.Array) -> np.ndarray:
+        return np.array([len(self.model.encode(t)) if t else 0 for t in texts.to_pylist()], np.int64)
 
 
 def _lengths(path: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        if path not in _counters:
-            _counters[path] = (ModelCounter if path.endswith(".model") else JsonCounter)(path)
-        counter = _counters[path]
+        counter = common.resident(("count", path), lambda: (ModelCounter if path.endswith(".model") else JsonCounter)(path))
         for whole in batches:
             for batch in common.byte_slices(whole, "text", SLICE_BYTES):
                 text = common.column(batch, "text")
                 sizes = pc.fill_null(pc.binary_length(text), 0).cast(pa.int64())
-                yield pa.RecordBatch.from_arrays([common.column(batch, "doc_id"), sizes, pa.array(counter.count(text.to_pylist()), pa.int64())], names=["doc_id", "n_bytes", "n_tokens"])
+                yield pa.RecordBatch.from_arrays([common.column(batch, "doc_id"), sizes, pa.array(counter.count(text), pa.int64())], names=["doc_id", "n_bytes", "n_tokens"])
 
     return run
 

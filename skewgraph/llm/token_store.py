@@ -77,31 +77,19 @@ def chunk_sizes(n: int, cuts: list[int]) -> list[int]:
     return sizes
 
 
-def _ragged(flat: np.ndarray, sizes: np.ndarray, index: np.ndarray) -> np.ndarray:
-    """Rows ``index`` of a table of rows of ``sizes``, one behind the other in ``flat``."""
-    starts, many = (np.cumsum(sizes) - sizes).astype(np.int32), sizes[index]
-    shift = starts[index] - (np.cumsum(many) - many).astype(np.int32)
-    at = np.repeat(shift, many)
-    at += np.arange(len(at), dtype=np.int32)
-    return flat[at]
-
-
 class WordEncoder:
     """Ids of whole texts by a tokenizers file whose white space separates words and is
     dropped.  Distinct words of a slice are found by Arrow and encoded once each by the
     library, many to a call with a special token between them; ids of the texts are then
     gathered.  A Latin word before a run of ASCII punctuation without apostrophes is looked up apart from it, and in
-    lower case where the tokenizer lower-cases: both are cuts that the split makes too.
-
-    What is remembered is an Arrow array of words with their ids one behind the other in
-    ``flat``; when there are more than MEMO_WORDS, those of the present slice stay."""
+    lower case where the tokenizer lower-cases: both are cuts that the split makes too."""
 
     def __init__(self, path: str, width: int):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer, self.kind = Tokenizer.from_file(path), np.dtype(f"<u{width}")
-        self.known, self.flat, self.sizes = pa.array([], pa.string()), np.zeros(0, self.kind), np.zeros(0, np.int64)
+        self.memo = common.Remembered(self.kind, MEMO_WORDS)
         normal = self.tokenizer.normalizer
         self.lower = bool(normal) and normal.normalize_str("A\u00c4") == "a\u00e4"
         special = {k: t.content for k, t in self.tokenizer.get_added_tokens_decoder().items() if t.special}
@@ -114,7 +102,7 @@ class WordEncoder:
             self.ends = np.zeros(self.tokenizer.get_vocab_size(), bool)
             self.ends[[i for t, i in self.tokenizer.get_vocab().items() if t.endswith(suffix)]] = True
 
-    def _encode_new(self, words: list[str]) -> tuple[list[str], np.ndarray, np.ndarray]:
+    def _encode_new(self, words: list[str]) -> common.Found:
         """``words`` in some order, their ids one behind the other, and how many are each word's.
 
         Words of letters are encoded as lines of words, cut behind the ids that end a word;
@@ -157,27 +145,6 @@ class WordEncoder:
                 flat.append(ids[~marks] if apart else ids)
         return rest
 
-    def _look_up(self, names: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Remembered ids and sizes, and the place of each name (distinct) among them."""
-        at = pc.index_in(names, value_set=self.known)
-        fresh = at.is_null().to_numpy(zero_copy_only=False)
-        place = pc.fill_null(at, 0).to_numpy()
-        if fresh.any():
-            new = names.filter(pa.array(fresh)).to_pylist()
-            words, flat, sizes = self._encode_new(new)
-            if len(self.known) + len(words) > MEMO_WORDS:
-                held = place[~fresh]
-                self.flat, self.sizes = _ragged(self.flat, self.sizes, held), self.sizes[held]
-                self.known = self.known.take(pa.array(held))
-                place = np.zeros(len(names), np.int64)
-                place[~fresh] = np.arange(len(held))
-            turn = dict(zip(words, range(len(self.known), len(self.known) + len(words)), strict=True))
-            place = place.astype(np.int64)
-            place[fresh] = np.fromiter(map(turn.__getitem__, new), np.int64, len(new))
-            self.known = pa.concat_arrays([self.known, pa.array(words, pa.string())])
-            self.flat, self.sizes = np.concatenate([self.flat, flat]), np.concatenate([self.sizes, sizes])
-        return self.flat, self.sizes, place
-
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts in one array, and the number of each text's."""
         lists = pc.split_pattern(_one_space(pc.fill_null(texts, "")), " ")
@@ -187,13 +154,13 @@ class WordEncoder:
         stems = pc.coalesce(pc.utf8_lower(stems) if self.lower else stems, coded.dictionary).dictionary_encode()
         tails = pc.fill_null(pc.struct_field(parts, 1), "").dictionary_encode()
         names = pa.concat_arrays([stems.dictionary, tails.dictionary]).dictionary_encode()  # a tail may be a stem too
-        flat, sizes, place = self._look_up(names.dictionary)
+        flat, sizes, place = self.memo.look_up(names.dictionary, self._encode_new)
         place = place[names.indices.to_numpy()]
         # ids of each distinct word from those of its two pieces, then of each text from its words
         two = np.stack([place[stems.indices.to_numpy()], place[tails.indices.to_numpy() + len(stems.dictionary)]], 1)
-        flat, sizes = _ragged(flat, sizes, two.ravel()), sizes[two].sum(1)
+        flat, sizes = common.ragged(flat, sizes, two.ravel()), sizes[two].sum(1)
         index = coded.indices.to_numpy()
-        ids, ends = _ragged(flat, sizes, index), np.cumsum(sizes[index])
+        ids, ends = common.ragged(flat, sizes, index), np.cumsum(sizes[index])
         marks = lists.offsets.to_numpy()
         upto = np.concatenate([[0], ends])[marks - marks[0]]
         return ids, np.diff(upto)
@@ -207,16 +174,11 @@ def _one_space(text: pa.Array) -> pa.Array:
     return pa.StringArray.from_buffers(len(text), offsets, pa.py_buffer(data.to_pybytes().translate(SPACED)), valid, 0, text.offset)
 
 
-_encoders: dict[tuple, WordEncoder] = {}
-
-
 def _staged(path: str, end_id: int, width: int):
     kind = f"<u{width}"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        if (path, width) not in _encoders:
-            _encoders[path, width] = WordEncoder(path, width)
-        encoder, end = _encoders[path, width], np.array([end_id], kind).tobytes()
+        encoder, end = common.resident(("words", path, width), lambda: WordEncoder(path, width)), np.array([end_id], kind).tobytes()
         for whole in batches:
             for batch in common.byte_slices(whole, "text", 16 << 20):
                 plain, counts = encoder.encode(common.column(batch, "text"))

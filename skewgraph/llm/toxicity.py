@@ -71,6 +71,7 @@ def terms_of(word: str) -> list[str]:
 
 
 def _term_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    common.vacate()
     for whole in batches:
         for batch in common.byte_slices(whole, "text", 8 * SLICE_BYTES):
             counts: dict[str, list[int]] = {}
