@@ -3,7 +3,8 @@
 A signature is a common word (the anchor) with the next two content words behind it;
 common words in between are skipped.  A fingerprint is the sorted set of signature hashes,
 eight hex digits each.  Two fingerprints are as like as the Jaccard similarity of their
-sets.  Stretches of 120 characters or more without an anchor (tables, codes), and those
+sets, and 0 under ``LEAST``; sets are partitioned by length, and pairs that their lengths
+rule out are not compared.  Stretches of 120 characters or more without an anchor (tables, codes), and those
 that begin or end a text, add their pairs of neighbouring words.  A signature depends on its
 own stretch only, so an edit leaves those of all other passages as they are.  Texts without
 any chain or pair have one signature.
@@ -24,7 +25,8 @@ ANCHORS = "the a an is was are of and to in that der die das und ist ein eine de
 STOPWORDS = [*ANCHORS, *"for on with as by this it be at from or have has had not do there zu von mit auf für im sich nicht auch dem du dans pour qui par sur au ce il elle del por con para se su al como no lo".split()]
 CHAIN = 2
 COARSE = 256
-SPARSE = 120
+SPARSE = 120  # characters without an anchor from which a stretch adds its pairs of words
+LEAST = 0.05  # likeness below which two fingerprints count as unlike
 
 
 def chains(text: Column) -> Column:
@@ -59,12 +61,23 @@ def as_string(signatures: Column) -> Column:
     return F.array_join(F.transform(signatures, lambda s: F.lpad(F.lower(F.hex(s.cast("long").bitwiseAND(F.lit(0xFFFFFFFF)))), 8, "0")), "")
 
 
-def likeness(a: Column, b: Column) -> Column:
-    """Jaccard similarity of two signature sets.
+def length_class(n: Column, least: float) -> Column:
+    """Partition of sets by their size: sets as like as ``least`` stand in one class or in
+    neighbouring ones, since the ratio of their sizes is ``least`` or more."""
+    return F.floor(F.log(F.greatest(n, F.lit(1))) / F.log(F.lit(1.0 / least))).cast("int")
 
-    Sets of which neither length nor overlap allows any shared signature are not merged."""
+
+def likeness(a: Column, b: Column, least: float = LEAST) -> Column:
+    """Jaccard similarity of two signature sets, 0 where it is under ``least``.
+
+    Pruned: sets of length classes more than one apart, or whose sizes' ratio is under
+    ``least``, cannot be that alike and are not compared; the rest is merged."""
+    n, m = F.size(a), F.size(b)
+    apart = F.abs(length_class(n, least) - length_class(m, least)) > 1
+    far = F.least(n, m) < F.greatest(n, m) * least
     both = F.size(F.array_intersect(a, b))
-    return F.when(~F.arrays_overlap(a, b), 0.0).otherwise(both / (F.size(a) + F.size(b) - both))
+    jaccard = both / (n + m - both)
+    return F.when(apart | far, 0.0).otherwise(F.when(jaccard >= least, jaccard).otherwise(0.0))
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
@@ -87,14 +100,13 @@ def near_pairs(prints: DataFrame, threshold: float = 0.75) -> DataFrame:
     ranked = each.join(order, "s").join(sets.select("class_id", n.alias("n")), "class_id")
     place = F.row_number().over(Window.partitionBy("class_id").orderBy("df", "s"))
     prefix = ranked.withColumn("at", place).where(F.col("at") <= F.col("n") - F.ceil(F.col("n") * threshold) + 1)
-    step = F.log(F.lit(1.0 / threshold))
-    prefix = prefix.withColumn("len_class", F.floor(F.log(F.col("n")) / step).cast("int"))
+    prefix = prefix.withColumn("len_class", length_class(F.col("n"), threshold))
     left = prefix.select(F.col("class_id").alias("a"), F.col("n").alias("n_a"), "s", F.explode(F.array("len_class", F.col("len_class") + 1)).alias("len_class"))
     right = prefix.select(F.col("class_id").alias("b"), F.col("n").alias("n_b"), "s", "len_class")
     pairs = left.join(right, ["len_class", "s"]).where((F.col("a") != F.col("b")) & (F.col("n_b") * threshold <= F.col("n_a")) & (F.col("n_a") * threshold <= F.col("n_b")))
     pairs = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
     named = lambda side: sets.select(F.col("class_id").alias(side), F.col("signatures").alias(f"s_{side}"))
-    found = pairs.join(named("a"), "a").join(named("b"), "b").withColumn("likeness", likeness(F.col("s_a"), F.col("s_b")))
+    found = pairs.join(named("a"), "a").join(named("b"), "b").withColumn("likeness", likeness(F.col("s_a"), F.col("s_b"), threshold))
     return found.where(F.col("likeness") >= threshold).select("a", "b", "likeness")
 
 
@@ -153,8 +165,9 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = rows.select("doc_id", n.cast("long").alias("n_chars"), "signatures", "next_signatures", edited.alias("edited"))
     # a lateral step keeps the edited signatures from being computed once for each use
     rows = rows.withColumn("edited_signatures", F.explode(F.array(signature_set(F.col("edited")))))
+    size = F.size("signatures")
     return rows.select(
-        "doc_id", "n_chars", F.sha2("edited", 256).alias("edited_sha256"),
+        "doc_id", "n_chars", size.alias("n_signatures"), length_class(size, LEAST).alias("length_class"), F.sha2("edited", 256).alias("edited_sha256"),
         as_string(F.col("signatures")).alias("fingerprint"), as_string(F.col("edited_signatures")).alias("edited_fingerprint"),
         likeness(F.col("signatures"), F.col("edited_signatures")).alias("near_edited"), likeness(F.col("signatures"), F.col("next_signatures")).alias("near_next"),
     )

@@ -5,15 +5,22 @@ each dimension, the order of its rows by that component (the sorted lists).  A q
 reads all lists from the end that raises its score, deeper each round, scores rows at
 first sight and stops when its k-th best score exceeds the bound, the score that a row
 standing at the present depth in every list would have.  The k best of all blocks are
-merged.  Query blocks meet data blocks by an equi-join on (query block, salt); query
-blocks are small and are copied once for each salt, so neither side is broadcast.
-
-Vectors that are null, empty or hold null or non-finite components take no part, and
-vectors of different lengths are not compared.  Equal scores: the smaller vec_id first.
+merged; a task hands each query's k-th best score so far on to its next block, whose search
+stops as soon as the bound falls below it.  Query blocks meet data blocks by an equi-join on
+(dimension, salt); query blocks are small and are copied once for each salt, so neither side
+is broadcast.
+
+Vectors that are null, empty or hold null or non-finite components (before or after scaling)
+take no part, nor do rows without a vec_id, and vectors of different lengths are not compared.
+Equal scores: the smaller vec_id first; repeated rows of one vec_id are candidates of their
+own.  Sums are exact for components of any size; a score outside 64 bits is given, ranked and
+tied as the end of that range.  Empty tables give no rows; other columns are ignored.
 """
 
 from __future__ import annotations
 
+import hashlib
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -27,21 +34,23 @@ BLOCK_ROWS = 4096
 QUERY_ROWS = 1024
 FIRST_DEPTH = 4
 PACKED = "dim int, n int, ids binary, vectors binary, lists binary"
+ENDS = (-(2**63), 2**63 - 1)
 FOUND = "query_id long, vec_id long, score long"
 
 
 def usable(vectors: DataFrame, scale: int) -> DataFrame:
-    """vec_id, v (array<long> of floor(scale * x)) of the vectors that take part."""
-    x = F.col("embedding").cast("array<double>")
-    bad = F.exists(x, lambda c: c.isNull() | F.isnan(c) | (F.abs(c) == float("inf")))
-    rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), x.alias("embedding"))
-    rows = rows.where(F.col("vec_id").isNotNull() & F.col("embedding").isNotNull() & (F.size("embedding") > 0) & ~bad)
-    return rows.select("vec_id", F.transform("embedding", lambda c: F.floor(c * scale).cast("long")).alias("v"))
+    """vec_id, v (array<double> of whole numbers, floor(scale * x)) of the vectors that take part."""
+    x = F.transform(F.col("embedding").cast("array<double>"), lambda c: c * scale)
+    bad = F.exists("v", lambda c: c.isNull() | F.isnan(c) | (F.abs(c) == float("inf")))
+    rows = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), x.alias("v"))
+    rows = rows.where(F.col("vec_id").isNotNull() & F.col("v").isNotNull() & (F.size("v") > 0) & ~bad)
+    # from 2 ** 52 on doubles are whole
+    return rows.select("vec_id", F.transform("v", lambda c: F.when(F.abs(c) < 2.0**52, F.floor(c).cast("double")).otherwise(c)).alias("v"))
 
 
 def _pack(limit: int, lists: bool):
     def block(ids, rows):
-        x = np.array(rows, np.int64)
+        x = np.array(rows, np.float64)
         order = np.argsort(x, axis=0, kind="stable").T.astype("<i4") if lists else np.zeros(0, "<i4")
         return x.shape[1], len(ids), np.array(ids, "<i8").tobytes(), x.tobytes(), order.tobytes()
 
@@ -74,16 +83,15 @@ class Lists:
     def __init__(self, ids: np.ndarray, x: np.ndarray, order: np.ndarray):
         self.ids, self.order = ids, order
         # float64 sums of products below 2**53 are exact and fast; else Python integers
-        self.exact = float(np.abs(x.astype(np.float64)).max(initial=0)) < 2**20
-        self.x = x.astype(np.float64) if self.exact else x.astype(object)
+        self.exact = float(np.abs(x).max(initial=0)) < 2**20 and x.shape[1] <= 2**13
+        self.x = x if self.exact else _whole(x)
         self.low = np.take_along_axis(self.x, order.T, 0)  # row t: the t-th smallest of each list
 
-    def top(self, query_id: int, q: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    def top(self, query_id: int, q: np.ndarray, k: int, least: float = -math.inf) -> tuple[np.ndarray, np.ndarray]:
+        """The k best rows, but for those of scores under ``least``."""
         n = len(self.ids)
-        if self.exact and float(np.abs(q).max(initial=0)) < 2**20:
-            q = q.astype(np.float64)
-        else:
-            q = q.astype(object)
+        if not self.exact or float(np.abs(q).max(initial=0)) >= 2**20:
+            q = _whole(q)
         seen = np.zeros(n, bool)
         best_ids, best = np.zeros(0, np.int64), np.zeros(0, q.dtype)
         at, depth = 0, min(n, FIRST_DEPTH)
@@ -98,31 +106,44 @@ class Lists:
                 fresh = fresh[~seen[fresh]]
             seen[fresh] = True
             fresh = fresh[self.ids[fresh] != query_id]
-            best_ids = np.concatenate([best_ids, self.ids[fresh]])
-            best = np.concatenate([best, self.x[fresh] @ q])
+            score = np.clip(self.x[fresh] @ q, *ENDS) if len(fresh) else best[:0]
+            best_ids, best = np.concatenate([best_ids, self.ids[fresh][score >= least]]), np.concatenate([best, score[score >= least]])
             keep = np.lexsort((best_ids, -best))[:k]
             best_ids, best = best_ids[keep], best[keep]
             if depth == n:
                 break
             bound = (self.low[depth - 1, used[~up]] @ q[used[~up]]) + (self.low[n - depth, used[up]] @ q[used[up]])
-            if len(best) == k and best[-1] > bound:
+            if bound < least or (len(best) == k and best[-1] > bound):
                 break
             at, depth = depth, min(n, depth * 2)
         return best_ids, best
 
 
+def _whole(x: np.ndarray) -> np.ndarray:
+    """The whole numbers of ``x`` as Python integers."""
+    return np.array([int(v) for v in x.ravel().tolist()], object).reshape(x.shape)
+
+
 def _search(k: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        common.vacate()
+        least: dict[bytes, list] = {}  # k-th best scores of a block's queries so far: a number a query
+        last, lists = None, None
         for batch in batches:
-            for row in batch.to_pylist():
+            for i in range(batch.num_rows):
+                row = batch.slice(i, 1).to_pylist()[0]
                 dim = row["dim"]
-                x = np.frombuffer(row["vectors"], np.int64).reshape(-1, dim)
-                lists = Lists(np.frombuffer(row["ids"], "<i8"), x, np.frombuffer(row["lists"], "<i4").reshape(dim, -1))
-                queries = np.frombuffer(row["q_vectors"], np.int64).reshape(-1, dim)
+                if row["ids"] != last:
+                    x = np.frombuffer(row["vectors"], np.float64).reshape(-1, dim)
+                    last, lists = row["ids"], Lists(np.frombuffer(row["ids"], "<i8"), x, np.frombuffer(row["lists"], "<i4").reshape(dim, -1))
+                queries = np.frombuffer(row["q_vectors"], np.float64).reshape(-1, dim)
+                floors = least.setdefault(hashlib.blake2b(row["q_ids"] + row["q_vectors"], digest_size=16).digest(), [-math.inf] * len(queries))
                 out: list[list] = [[], [], []]
-                for i, q in zip(np.frombuffer(row["q_ids"], "<i8").tolist(), queries, strict=True):
-                    ids, scores = lists.top(i, q, k)
-                    out[0] += [i] * len(ids)
+                for j, (name, q) in enumerate(zip(np.frombuffer(row["q_ids"], "<i8").tolist(), queries, strict=True)):
+                    ids, scores = lists.top(name, q, k, floors[j])
+                    if len(ids) == k:
+                        floors[j] = max(floors[j], scores[-1])
+                    out[0] += [name] * len(ids)
                     out[1] += ids.tolist()
                     out[2] += [int(s) for s in scores]
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], names=["query_id", "vec_id", "score"])

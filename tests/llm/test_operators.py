@@ -1,8 +1,10 @@
 """Training-data operators on a small table of awkward rows, against brute force."""
 
 import hashlib
+import math
 import random
 import zlib
+from fractions import Fraction
 
 import numpy as np
 import pyarrow as pa
@@ -116,6 +118,42 @@ def test_byte_bpe(docs, nothing):
     assert all(back[i] == (t or "").encode() for i, t, *_ in ROWS if i)
 
 
+def test_byte_bpe_of_long_words(monkeypatch):
+    """Steps that contract many pairs at once give the library's ids."""
+    import tiktoken
+
+    path = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken")
+    lib = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=byte_bpe.read_ranks(path), special_tokens={})
+    coder, r = byte_bpe.Coder(path, _tokenizer_assets.PATTERN), random.Random(4)
+    cases = ["".join(r.choices("abcdefghijklmnopqrstuvwxyz", k=60_000)), "x" * 100_001, "=-" * 50_000]
+    ids, sizes = coder.encode(pa.array(cases))
+    assert coder.decode(ids, sizes) == [c.encode() for c in cases]
+    assert [ids[e - n : e].tolist() for n, e in zip(sizes, np.cumsum(sizes), strict=True)] == [lib.encode_ordinary(c) for c in cases]
+    monkeypatch.setattr(byte_bpe, "LONG_WORD", 3)
+    cases = ["".join(r.choices(letters, k=r.randint(4, 300))) for letters in ("ab", "thein", "=-", "aéß", "x", "aeiouxyz", "erstionth") for _ in range(12)]
+    ids, sizes = coder.encode(pa.array(cases))
+    assert [ids[e - n : e].tolist() for n, e in zip(sizes, np.cumsum(sizes), strict=True)] == [lib.encode_ordinary(c) for c in cases]
+
+
+def test_safe_chunks_and_remembered():
+    texts = ["a\x1cb c d", "a  b \u3000c é x  y\n\n z\t\t.", None, "", "  ", "x\x7f y", "plain words  here"]
+    pieces, many = common.safe_chunks(pa.array(["skipped", *texts])[1:])
+    at = np.cumsum([0, *many])
+    assert ["".join(pieces.to_pylist()[a:b]) for a, b in zip(at[:-1], at[1:], strict=True)] == [t or "" for t in texts]
+    assert pieces.to_pylist()[-4:] == ["x\x7f y", "plain", " words", "  here"]
+    memo, asked = common.Remembered("<i4", 4, longest=3), []
+
+    def find(new):
+        asked.append(sorted(new))
+        new = sorted(new, reverse=True)
+        return new, np.concatenate([np.arange(len(w), dtype=np.int32) for w in new]), np.array([len(w) for w in new])
+
+    for names in (["a", "bb", "long one"], ["bb", "ccc", "long one"], ["dd", "ee", "ccc"], ["a", "ccc"]):
+        flat, sizes, place = memo.look_up(pa.array(names), find)
+        assert common.ragged(flat, sizes, place).tolist() == [k for n in names for k in range(len(n))] and sizes[place].tolist() == list(map(len, names))
+    assert asked == [["a", "bb", "long one"], ["ccc", "long one"], ["dd", "ee"], ["a"]] and len(memo.known) <= 4
+
+
 def test_threshold_search(spark):
     gen = np.random.default_rng(3)
     rows = [(i, [float(x) for x in gen.normal(size=8)]) for i in range(700)]
@@ -132,6 +170,24 @@ def test_threshold_search(spark):
     assert threshold_search.top_k(df.where("false"), df.where("false")).count() == 0
 
 
+def test_threshold_search_of_large_components_and_many_blocks(spark, monkeypatch):
+    """Exact integers, scores at the ends of 64 bits, and blocks that hand on their k-th best."""
+    gen = np.random.default_rng(5)
+    scales = [1.0, 1e3, 1e9, 1e12, 1e30, 1e300]
+    rows = [(i, [float(x) * scales[i % 6] for x in gen.normal(size=4)]) for i in range(240)] + [(1000, [1.7e308] * 4), (240, [0.0] * 4), (241, [-1e300] * 4)]
+    monkeypatch.setattr(threshold_search, "BLOCK_ROWS", 16)
+    monkeypatch.setattr(threshold_search, "QUERY_ROWS", 2)
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(2)
+    whole = {i: [math.floor(Fraction(x * 1024)) for x in v] for i, v in rows if i != 1000}
+    for k in (3, 10):
+        got = {(r.query_id, r["rank"]): (r.vec_id, r.score) for r in threshold_search.top_k(df, df.where("vec_id % 40 = 0"), k).collect()}
+        want = {}
+        for q in (i for i in whole if i % 40 == 0):
+            best = sorted((-min(max(sum(a * b for a, b in zip(whole[q], v, strict=True)), -(2**63)), 2**63 - 1), i) for i, v in whole.items() if i != q)[:k]
+            want |= {(q, n + 1): (i, -s) for n, (s, i) in enumerate(best)}
+        assert got == want
+
+
 def test_toxicity(spark, nothing):
     rows = [(i, prose(60) + (" you vermolt vermoltish thing" if i % 5 == 0 else ""), int(i % 5 == 0)) for i in range(400)]
     d = spark.createDataFrame([(i, t) for i, t, _ in rows] + [(1000, None), (1001, ""), (1002, "a vermolten crowd, vermolt")], "doc_id long, text string")
@@ -403,6 +459,33 @@ def test_spot_signatures(spark, docs, nothing):
     assert spot_signatures.fingerprints(nothing).count() == 0
 
 
+def test_spot_query_against_brute_force(spark, tmp_path):
+    """Edited texts, digests and likenesses of the registered query, in plain Python."""
+    rows = [(i, t) for i, t, *_ in ROWS[:-2]]
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = {r.doc_id: r for r in spot_signatures.query(spark, f"file://{tmp_path}").collect()}
+    order = sorted(rows, key=lambda r: -r[0])
+    texts = {i: t or "" for i, t in rows}
+    after = {i: order[(k + 1) % len(order)][0] for k, (i, _) in enumerate(order)}
+    edited = {}
+    for i, t in texts.items():
+        cut = len(t) // 3
+        edited[i] = t[: len(t) - cut] + texts[after[i]][:cut]
+    prints = spark.createDataFrame([(2 * i, t) for i, t in texts.items()] + [(2 * i + 1, t) for i, t in edited.items()], "doc_id long, text string")
+    sets = {r.doc_id: (set(r.signatures), r.fingerprint) for r in spot_signatures.fingerprints(prints).collect()}
+
+    def alike(a, b):
+        j = len(a & b) / len(a | b)
+        return j if j >= spot_signatures.LEAST else 0.0
+
+    assert set(got) == set(texts)
+    for i, r in got.items():
+        own, new, nxt = sets[2 * i], sets[2 * i + 1], sets[2 * after[i]]
+        assert (r.n_chars, r.edited_sha256) == (len(texts[i]), hashlib.sha256(edited[i].encode()).hexdigest())
+        assert (r.fingerprint, r.edited_fingerprint, r.n_signatures) == (own[1], new[1], len(own[0]))
+        assert (r.near_edited, r.near_next) == pytest.approx((alike(own[0], new[0]), alike(own[0], nxt[0])))
+
+
 def test_spot_signatures_of_kept_passages_stay(spark):
     """An edit that moves the density of anchors leaves the signatures of what it does not touch."""
     bare = [f"k{i}x v{i}y" for i in range(60)]
