@@ -67,10 +67,10 @@ def hybrid_cut(edges: DataFrame, p: int, theta: int | None = None, direction: st
     their other end.  theta None: all low; 0: all vertices with edges are high."""
     own, other = (D, S) if direction == "in" else (S, D)
     if theta is None:
-        return edges.select("src", "dst", vertex_hash(own, p).alias("shard"))
+        return edges.select(*edges.columns, vertex_hash(own, p).alias("shard"))
     high = deg.high_ids(edges, theta, direction)
     marked = edges.join(high, F.col(own) == high["id"], "left")
-    return marked.select("src", "dst", F.when(F.col("high"), vertex_hash(other, p)).otherwise(vertex_hash(own, p)).alias("shard"))
+    return marked.select(*edges.columns, F.when(F.col("high"), vertex_hash(other, p)).otherwise(vertex_hash(own, p)).alias("shard"))
 
 
 def hybrid_from_adjacency(lists: DataFrame, p: int, theta: int) -> DataFrame:
@@ -93,8 +93,27 @@ def partition(edges: DataFrame, method: str, p: int, **options) -> DataFrame:
     return (CUTS | greedy.CUTS)[method](edges, p, **options)
 
 
+def partition_and_masters(edges: DataFrame, method: str, p: int, **options) -> tuple[DataFrame, DataFrame | None]:
+    """Placement, and v, shard of the masters that the cut chose (None: elected by hash)."""
+    from . import greedy
+
+    if method in greedy.ELECT:
+        return greedy.ELECT[method](edges, p, **options)
+    return partition(edges, method, p, **options), None
+
+
+def save_partitioned(placement: DataFrame, path: str, p: int) -> None:
+    """Writes a placement once for later runs: a folder a shard, rows in order of target."""
+    place(placement, p).sortWithinPartitions("shard", "dst", "src").write.partitionBy("shard").parquet(path)
+
+
+def load_partitioned(spark, path: str) -> DataFrame:
+    """A saved placement; a filter on ``shard`` reads its folders only."""
+    return spark.read.parquet(path).withColumn("shard", F.col("shard").cast("int"))
+
+
 def place(placement: DataFrame, p: int) -> DataFrame:
-    """Rows of a shard in one partition of its own; keep ``shard`` in later keys."""
+    """Rows of a shard in one partition of its own, at p partitions; keep ``shard`` in later keys."""
     return placement.repartitionById(p, F.col("shard"))
 
 
@@ -116,7 +135,3 @@ def sql_cut(graph: str, method: str, p: int, theta: int | None = None) -> str:
         return f"select distinct src, dst, shard from (select src, dst, {hs} as shard from ({graph}) union all select src, dst, {hd} from ({graph}))"
     own, mine, other = ("dst", hd, hs) if method == "hybrid" else ("src", hs, hd)
     return f"select src, dst, case when count(*) over (partition by {own}) > {theta} then {other} else {mine} end as shard from ({graph})"
-
-
-def high_share(edges: DataFrame, theta: int) -> Column:
-    return F.avg((F.col("deg") > theta).cast("int"))

@@ -69,7 +69,9 @@ def coordinated_cut(edges: DataFrame, p: int, batches: int = 16) -> DataFrame:
     """Batches share one table of where vertices are; within a batch ties fall by a hash."""
     order = F.pmod(F.xxhash64("src", "dst"), F.lit(batches)).cast("int")
     rows = cut(edges.select("src", "dst", order.alias("batch")))
-    total = cut(rows.select(F.explode(F.array("src", "dst")).alias("v")).groupBy("v").agg(F.count("*").alias("n")))
+    # of each vertex its edges in this batch and later ones: those unplaced when the batch begins
+    ends = rows.select(F.explode(F.array("src", "dst")).alias("v"), "batch")
+    unplaced = cut(ends.groupBy("v").agg(*[F.count_if(F.col("batch") >= b).alias(f"left_{b}") for b in range(batches)]))
     spark = edges.sparkSession
     at = spark.createDataFrame([], "v long, shards array<int>")
     placed: DataFrame | None = None
@@ -77,7 +79,7 @@ def coordinated_cut(edges: DataFrame, p: int, batches: int = 16) -> DataFrame:
     for b in range(batches):
         now = rows.where(F.col("batch") == b).select("src", "dst")
         side = lambda c: at.select(F.col("v").alias(c), F.col("shards").alias(f"at_{c}"))
-        degree = lambda c: total.select(F.col("v").alias(c), F.col("n").alias(f"n_{c}"))
+        degree = lambda c: unplaced.select(F.col("v").alias(c), F.col(f"left_{b}").alias(f"n_{c}"))  # noqa: B023, E731
         now = now.join(side("src"), "src", "left").join(side("dst"), "dst", "left").join(degree("src"), "src").join(degree("dst"), "dst")
         none = F.array().cast("array<int>")
         a, d = F.coalesce("at_src", none), F.coalesce("at_dst", none)
@@ -141,20 +143,32 @@ def greedy_assignment(edges: DataFrame, candidates: DataFrame, p: int, batches:
     return done
 
 
-def greedy_hybrid_cut(edges: DataFrame, p: int, theta: int | None = None, batches: int = 16) -> DataFrame:
-    """Low vertices with their in-edges go where their neighbours are; in-edges of high ones
-    to where their source was put."""
+def greedy_hybrid(edges: DataFrame, p: int, theta: int | None = None, batches: int = 16) -> tuple[DataFrame, DataFrame]:
+    """Placement and masters (v, shard of low vertices; others are elected by hash).
+
+    Low vertices with their in-edges go where their neighbours are; in-edges of high ones to
+    where their source was put."""
     theta = deg.default_theta(p) if theta is None else theta
     classes = cut(deg.classify(edges, theta))
     at = greedy_assignment(edges.join(classes.where("not high").select(F.col("id").alias("dst")), "dst", "left_semi"), classes.where("not high").select("id"), p, batches)
     rows = edges.join(at.select(F.col("v").alias("dst"), F.col("shard").alias("at_dst")), "dst", "left").join(at.select(F.col("v").alias("src"), F.col("shard").alias("at_src")), "src", "left")
-    return rows.select("src", "dst", F.coalesce("at_dst", "at_src", vertex_hash(F.col("src"), p)).cast("int").alias("shard"))
+    return rows.select("src", "dst", F.coalesce("at_dst", "at_src", vertex_hash(F.col("src"), p)).cast("int").alias("shard")), at
 
 
-def streaming_edge_cut(edges: DataFrame, p: int, batches: int = 16) -> DataFrame:
-    """All vertices, neighbours over both directions, balance by vertices alone."""
+def greedy_hybrid_cut(edges: DataFrame, p: int, theta: int | None = None, batches: int = 16) -> DataFrame:
+    return greedy_hybrid(edges, p, theta, batches)[0]
+
+
+def streaming_edge(edges: DataFrame, p: int, batches: int = 16) -> tuple[DataFrame, DataFrame]:
+    """All vertices, neighbours over both directions, balance by vertices alone; placement and masters."""
     at = greedy_assignment(edges, deg.vertices(edges), p, batches, sides="both", balance="vertex")
-    return edges.join(at.select(F.col("v").alias("dst"), "shard"), "dst").select("src", "dst", "shard")
+    return edges.join(at.select(F.col("v").alias("dst"), "shard"), "dst").select("src", "dst", "shard"), at
+
+
+def streaming_edge_cut(edges: DataFrame, p: int, batches: int = 16) -> DataFrame:
+    return streaming_edge(edges, p, batches)[0]
 
 
 CUTS = {"oblivious": oblivious_cut, "coordinated": coordinated_cut, "greedy_hybrid": greedy_hybrid_cut, "stream_edge": streaming_edge_cut}
+#: Cuts that put vertices somewhere themselves, so that masters are not elected by hash.
+ELECT = {"greedy_hybrid": greedy_hybrid, "stream_edge": streaming_edge}

@@ -64,12 +64,29 @@ def low_messages(gather: str, scatter: str) -> int:
     return LOW[gather, scatter]
 
 
-def messages(replicas: DataFrame, classes: DataFrame, gather: str, scatter: str) -> DataFrame:
-    """engine, messages in one iteration with all vertices active, over the same replicas."""
-    mirrors = replicas.where("not is_master").join(classes.select(F.col("id").alias("v"), "high"), "v")
-    count = mirrors.groupBy().agg(F.sum(F.when(F.col("high"), 0).otherwise(1)).alias("low"), F.sum(F.when(F.col("high"), 1).otherwise(0)).alias("top"))
-    rows = F.array(*[F.struct(F.lit(e).alias("engine"), (F.col("low") * lo + F.col("top") * hi).alias("messages")) for e, lo, hi in (("adaptive", low_messages(gather, scatter), HIGH), ("uniform", UNIFORM, UNIFORM), ("dataflow", DATAFLOW, DATAFLOW), ("ghost", GHOST, GHOST))])
-    return count.select(F.explode(rows).alias("r")).select("r.engine", F.col("r.messages").cast("long").alias("messages"))
+def messages(edges: DataFrame, p: int, theta: int, gather: str, scatter: str, cut: str | None = None) -> DataFrame:
+    """engine, messages in one iteration with all vertices active, each over its own cut:
+    hybrid (by out-edges where locality is turned round) for adaptive and uniform, 2D for
+    dataflow, the edge-cut with ghosts for ghost, and one message a cut edge for bsp.
+    ``cut``: another one for the engines over vertex-cuts."""
+    from . import cuts
+    from . import degrees as deg
+
+    direction = "out" if turned(gather, scatter) else "in"
+    own = cuts.hybrid_cut(edges, p, theta, direction) if cut is None else cuts.partition(edges, cut, p)
+    classes = deg.classify(edges, theta, direction).select(F.col("id").alias("v"), "high")
+    mirrors = build(own, p).where("not is_master").join(classes, "v").agg(F.count_if(~F.col("high")).alias("low"), F.count_if("high").alias("top"))
+    alone = lambda placement: build(placement, p).agg(F.count_if(~F.col("is_master")).alias("n"))
+    rows = mirrors.select(F.explode(F.array(*[F.struct(F.lit(e).alias("engine"), (F.col("low") * lo + F.col("top") * hi).alias("messages")) for e, lo, hi in (("adaptive", low_messages(gather, scatter), HIGH), ("uniform", UNIFORM, UNIFORM))])).alias("r")).select("r.engine", "r.messages")
+    rows = rows.union(alone(cuts.partition(edges, cut or "two_d", p)).select(F.lit("dataflow"), F.col("n") * DATAFLOW))
+    rows = rows.union(alone(cuts.partition(edges, "edge_ghost", p)).select(F.lit("ghost"), F.col("n") * GHOST))
+    rows = rows.union(edges.agg(F.count_if(vertex_hash("src", p) != vertex_hash("dst", p)).alias("n")).select(F.lit("bsp"), "n"))
+    return rows.select("engine", F.col("messages").cast("long").alias("messages"))
+
+
+def turned(gather: str, scatter: str) -> bool:
+    """Whether locality is by out-edges: programs that gather over these alone."""
+    return gather == "out" or (gather == "none" and scatter == "in")
 
 
 def comm_bytes(counts: DataFrame, vertex_bytes: int, accumulator_bytes: int | None = None, header: int = 8) -> DataFrame:

@@ -29,24 +29,27 @@ def pagerank_program(fixed: bool) -> eng.Program:
     return eng.Program("in", "out", lambda: F.col("value") / F.col("outdeg"), F.sum, F.sum, lambda old, acc: 0.15 + 0.85 * F.coalesce(acc, F.lit(0.0)))
 
 
-def pagerank(edges: DataFrame, iters: int = 10, engine: str = "adaptive", p: int = 48, theta: int | None = None, fixed: bool = True, placement: DataFrame | None = None) -> DataFrame:
-    state = out_degrees(edges).withColumn("value", F.lit(UNIT).cast(LONG) if fixed else F.lit(1.0))
-    found = eng.run(edges, pagerank_program(fixed), state, iters, engine, p, theta, placement)
+def pagerank(edges: DataFrame, iters: int = 10, engine: str = "adaptive", p: int = 48, theta: int | None = None, fixed: bool = True, placement: DataFrame | None = None, masters: DataFrame | None = None) -> DataFrame:
+    with eng.reused(edges) as kept:
+        state = out_degrees(kept).withColumn("value", F.lit(UNIT).cast(LONG) if fixed else F.lit(1.0))
+        found = eng.run(kept, pagerank_program(fixed), state, iters, engine, p, theta, placement, masters)
     return found.vertices.select("id", F.col("value").alias("rank"))
 
 
-def pagerank_tol(edges: DataFrame, tol: float = 1e-3, limit: int = 100) -> tuple[DataFrame, list[float]]:
-    """Synchronous, until the largest change is under ``tol``; the changes a round."""
+def pagerank_tol(edges: DataFrame, tol: float = 1e-3, limit: int = 100, engine: str = "adaptive", p: int = 48) -> tuple[DataFrame, list[float]]:
+    """Synchronous, until the largest change is under ``tol`` (the aggregator); the changes a round."""
     program, moved = pagerank_program(False), []
-    lines = cut(eng.oriented(edges, "in"))
-    state = cut(out_degrees(edges).withColumn("value", F.lit(1.0)))
-    for _ in range(limit):
-        acc = eng.gather("dataflow", program, lines, state, 1).withColumnRenamed("at", "id")
-        new = cut(state.join(acc, "id", "left").select("id", "outdeg", F.col("value").alias("old"), program.take(F.col("value"), F.col("acc")).alias("value")))
-        moved.append(new.agg(F.max(F.abs(F.col("value") - F.col("old")))).first()[0] or 0.0)
-        state = new.drop("old")
-        if moved[-1] < tol:
-            break
+    with eng.co_partitioned(edges.sparkSession):
+        placed = eng.place(edges, engine, "in", p)
+        state = eng.enter(placed, out_degrees(edges).withColumn("value", F.lit(1.0)))
+        for _ in range(limit):
+            new = eng.with_sums(placed, program, state).withColumn("old", F.col("value")).withColumn("value", program.take(F.col("value"), F.col("acc"))).drop("acc")
+            new = cut(new)
+            moved.append(new.agg(F.max(F.abs(F.col("value") - F.col("old")))).first()[0] or 0.0)
+            state = new.drop("old")
+            if moved[-1] < tol:
+                break
+        placed.release()
     return state.select("id", F.col("value").alias("rank")), moved
 
 
@@ -70,20 +73,22 @@ def pagerank_delta(edges: DataFrame, tol: float = 1e-4, limit: int = 200) -> tup
     return state.select("id", "rank"), history
 
 
-def sssp(edges: DataFrame, source: int, weight: str | None = None) -> eng.Result:
+def sssp(edges: DataFrame, source: int, weight: str | None = None, **engine) -> eng.Result:
     """id, value: length of the shortest path from ``source`` (null where none)."""
     far = lambda: F.col("value") + (F.col(weight) if weight else F.lit(1))
     program = eng.Program("in", "out", far, F.min, F.min, lambda old, acc: F.least(old, acc))
-    state = deg.vertices(edges).select("id", F.when(F.col("id") == source, F.lit(0)).cast(LONG).alias("value"))
-    return eng.run_dynamic(edges, program, state, state.where(F.col("id") == source))
+    with eng.reused(edges) as kept:
+        state = deg.vertices(kept).select("id", F.when(F.col("id") == source, F.lit(0)).cast(LONG).alias("value"))
+        return eng.run_dynamic(kept, program, state, state.where(F.col("id") == source), **engine)
 
 
-def components_label(edges: DataFrame) -> eng.Result:
-    """id, value: least id of the weakly connected component, by labels along edges."""
+def components_label(edges: DataFrame, **engine) -> eng.Result:
+    """id, value: least id of the weakly connected component; a vertex gathers nothing and
+    scatters its label over all its edges."""
     program = eng.Program("none", "all", lambda: F.col("value"), F.min, F.min, lambda old, acc: F.least(old, acc))
-    program = eng.Program("all", "all", program.bring, F.min, F.min, program.take)
-    state = deg.vertices(edges).select("id", F.col("id").alias("value"))
-    return eng.run_dynamic(edges, program, state, state.select("id"))
+    with eng.reused(edges) as kept:
+        state = deg.vertices(kept).select("id", F.col("id").alias("value"))
+        return eng.run_dynamic(kept, program, state, state.select("id"), **engine)
 
 
 def components_jump(edges: DataFrame) -> eng.Result:

@@ -6,6 +6,8 @@ repeat."""
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -19,6 +21,7 @@ from ..sources import graphs as g
 from ..sources.graphs import GRAPHS, SQL
 from ..streaming import edges as st
 from . import algorithms as al
+from . import engine as eng
 
 FOUND: dict[str, tuple] = {}
 COM = SQL["commerce"]
@@ -71,16 +74,14 @@ for _m in greedy.CUTS:
 HASHED = ("random", "grid", "two_d", "edge", "low", "high", "hybrid")
 
 
-def lambda_row(s, e: DataFrame, method: str, p: int, theta: int | None = None) -> DataFrame:
-    placed = cuts.hybrid_cut(e, p, theta) if theta is not None else cuts.partition(e, method, p)
-    return rep.replication(rep.build(placed, p)).withColumn("cut", F.lit(method))
-
-
-def lambda_table(s, e: DataFrame, methods, p: int) -> DataFrame:
+def lambda_table(s, e: DataFrame, methods, p: int, **options) -> DataFrame:
+    """cut, vertices, replicas, mirrors, lambda, rho; each cut is made once."""
     e = cut(e)
     out = None
     for m in methods:
-        row = lambda_row(s, e, m, p).join(rep.balance(cuts.partition(e, m, p), p)).select("cut", "vertices", "replicas", "mirrors", F.round("lambda", 9).alias("lambda"), F.round("rho", 9).alias("rho"))  # one row each
+        placed, masters = cuts.partition_and_masters(e, m, p, **(options if m in greedy.CUTS and m != "oblivious" else {}))
+        placed = placed if m in HASHED else cut(placed)
+        row = rep.replication(rep.build(placed, p, masters)).join(rep.balance(placed, p)).select(F.lit(m).alias("cut"), "vertices", "replicas", "mirrors", F.round("lambda", 9).alias("lambda"), F.round("rho", 9).alias("rho"))  # one row each
         out = row if out is None else out.union(row)
     return out
 
@@ -174,14 +175,19 @@ def _vs_shards(s, e):
 # --- messages ---------------------------------------------------------------------------
 
 
-def _messages(gather, scatter):
-    return lambda s, d: (lambda t: rep.messages(t[2], deg.classify(t[0], 100), gather, scatter))(_hyb(s, d))
+def _messages(gather, scatter, of=None):
+    return lambda s, d: rep.messages(g.commerce(s, d), 48, 100, gather, scatter, of)
 
 
-def _messages_sql(gather, scatter):
-    low = rep.low_messages(gather, scatter)
-    pairs = f"(values ('adaptive', {low}, 4), ('uniform', 5, 5), ('dataflow', 4, 4), ('ghost', 2, 2)) t(engine, lo, hi)"
-    return f"select engine, sum(case when high then hi else lo end)::bigint as messages from ({_REP}) join {_CLS} on id = v, {pairs} where not is_master group by engine"
+def _messages_sql(gather, scatter, of=None):
+    low, out = rep.low_messages(gather, scatter), rep.turned(gather, scatter)
+    own, end = of or ("hybrid_out" if out else "hybrid"), "src" if out else "dst"
+    high = f"(select {end} as id from ({COM}) group by 1 having count(*) > 100)"
+    mirrors = lambda m: f"(select v from ({rep.sql_replicas(cuts.sql_cut(COM, m, 48), 48)}) where not is_master)"
+    of_class = f"(select v, high.id is not null as high from {mirrors(own)} left join {high} high on high.id = v)"
+    return f"""select engine, sum(case when high then hi else lo end)::bigint as messages from {of_class}, (values ('adaptive', {low}, 4), ('uniform', 5, 5)) t(engine, lo, hi) group by engine
+        union all select 'dataflow', 4 * count(*) from {mirrors(of or 'two_d')} union all select 'ghost', 2 * count(*) from {mirrors('edge_ghost')}
+        union all select 'bsp', count(*) from ({COM}) where {sql_vertex_hash('src', 48)} <> {sql_vertex_hash('dst', 48)}"""
 
 
 for _k, _g, _s in (("pagerank", "in", "out"), ("cc", "none", "all"), ("dia", "out", "none"), ("coloring", "all", "all")):
@@ -316,18 +322,21 @@ def theory_observed(s, d):
 _EV = "(select event_id, ts, user_id as src, json_extract_string(props, chr(36) || chr(46) || chr(107))::bigint as dst, event_type from events)"
 
 
+_HOURS = "select start, dst, count(*) as deg from e, m where start + interval 1 hour > coalesce(case batch when 2 then m0 when 3 then m1 end, timestamp '1900-01-01') and start + interval 1 hour <= m2 group by all"
+
+
 def _late_drop(s, d):
-    """Rows that a watermarked count keeps of a stream without every seventh event; with one
-    batch nothing is late, so all of them.  Late rows over several batches are a test's."""
-    e = st.stream(s, d)
-    return st.drain(st.tumbling(e.where("event_id % 7 <> 0")), "complete").groupBy().agg(F.sum("deg").alias("kept"))
+    """Hourly degrees of all events, of which one in seven arrives two batches late: what the
+    watermark lets through, of hours that it has closed."""
+    return st.drain(st.tumbling(st.in_batches(s, d)))
 
 
 FOUND |= {
     "stream_degree_tumbling": (lambda s, d: st.drain(st.tumbling(st.stream(s, d)), "complete"), f"select time_bucket(interval 1 hour, ts) as start, dst, count(*) as deg from {_EV} group by all"),
     "stream_degree_sliding": (lambda s, d: st.drain(st.sliding(st.stream(s, d)), "complete").groupBy("dst").agg(F.sum("deg").alias("deg")), f"select dst, 2 * count(*)::bigint as deg from {_EV} group by dst"),
     "stream_degree_session": (lambda s, d: st.drain(st.sessions(st.stream(s, d)), "complete").groupBy("src").agg(F.count("*").alias("sessions"), F.sum("n").alias("n")), f"""select src, count(*) filter (where fresh) as sessions, count(*) as n from (select src, coalesce(ts - lag(ts) over (partition by src order by ts) >= interval 30 minutes, true) as fresh from {_EV}) group by src"""),
-    "stream_late_drop": (_late_drop, "select count(*)::bigint as kept from events where event_id % 7 <> 0"),
+    "stream_late_drop": (_late_drop, f"""with x as (select *, time_bucket(interval 1 hour, ts) as start, (ts >= (select min(ts) + (max(ts) - min(ts)) / 2 from events))::int + 2 * (event_id % 7 = 0)::int as batch from {_EV}), e as materialized (select * from x),
+        m as (select max(ts) filter (where batch = 0) - interval 10 minutes as m0, max(ts) filter (where batch <= 1) - interval 10 minutes as m1, max(ts) - interval 10 minutes as m2 from e) {_HOURS}"""),
     "stream_dedupe": (lambda s, d: st.drain(st.stream(s, d).withWatermark("ts", "10 minutes").dropDuplicates(["src", "dst"]).select("src", "dst")), f"select distinct src, dst from {_EV}"),
     "stream_static_join": (lambda s, d: st.drain(st.stream(s, d).join(deg.degrees(g.user_item(s, d)).select((F.col("id") - 8 * g.KIND).alias("dst"), "deg"), "dst").select("event_id", "deg")), f"select event_id, n as deg from {_EV} join (select dst - 8000000000000 as k, count(*) as n from ({SQL['user_item']}) group by dst) on dst = k"),
     "stream_stream_join": (lambda s, d: _self_stream(s, d), f"select a.event_id as a, b.event_id as b from {_EV} a join {_EV} b on a.src = b.src and a.event_type = 'view' and b.event_type = 'purchase' and b.ts >= a.ts and b.ts <= a.ts + interval 1 hour"),
@@ -354,8 +363,10 @@ def stream_hybrid_ingest(s, d):
 # --- experiment workloads ---------------------------------------------------------------
 # Tables of cuts hold for replication, balance and messages; bench.py adds the seconds.
 
-FIVE = ("random", "grid", "hybrid")
+#: Those of the compared cuts that SQL can place too; keys that end in _all hold every one.
+HASH_CUTS = ("random", "grid", "hybrid")
 ALL_CUTS = ("random", "oblivious", "coordinated", "grid", "hybrid", "greedy_hybrid")
+ALPHAS = (1.8, 1.9, 2.0, 2.1, 2.2)
 REAL = ("commerce", "page_link", "customer_part", "user_item", "user_follow")
 
 
@@ -363,7 +374,7 @@ def _over_graphs(names, methods, p):
     def f(s, d):
         out = None
         for n in names:
-            t = lambda_table(s, GRAPHS[n](s, d), methods, p).withColumn("graph", F.lit(n))
+            t = lambda_table(s, GRAPHS[n](s, d), methods, p, batches=8).withColumn("graph", F.lit(n))
             out = t if out is None else out.union(t)
         return out
 
@@ -374,23 +385,65 @@ def _over_graphs_sql(names, methods, p):
     return " union all ".join(f"(select *, '{n}' as graph from ({lambda_sql(SQL[n], methods, p)}))" for n in names)
 
 
-def _by_alpha(methods, p, n=20_000):
+def _by_alpha(methods, p):
+    """All exponents, on graphs of as many vertices as there are orders."""
+
     def f(s, d):
-        out = None
-        for a in (1.8, 2.0, 2.2):
-            t = lambda_table(s, g.zipf_generated(s, n, a), methods, p).withColumn("alpha", F.lit(a))
+        out, n = None, g.table(s, d, "orders").count()
+        for a in ALPHAS:
+            t = lambda_table(s, g.zipf_generated(s, max(100, n), a), methods, p, batches=8).withColumn("alpha", F.lit(a))
             out = t if out is None else out.union(t)
         return out
 
     return f
 
 
+def _layout_options(s, d):
+    """option, pairs, ascending: what each step of the layout adds to the agreement of orders."""
+    e, _, r = _hyb(s, d)
+    r, classes, out = cut(r), cut(deg.classify(e, 100)), None
+    steps = ("zones", "groups", "sort", "rolling")
+    for name, on in (("none", ()), ("zones", steps[:1]), ("groups", steps[:2]), ("sort", steps[:3]), ("rolling", steps)):
+        t = layout.order_match(layout.locality_layout(r, classes, 48, **{x: x in on for x in steps})).select(F.lit(name).alias("option"), "pairs", "ascending")
+        out = t if out is None else out.union(t)
+    return out
+
+
+def _ablation(s, d):
+    """engine, cut, values, sums, bytes: rows that cross shards in one round of PageRank, counted."""
+    e = cut(g.zipf(s, d))
+    state = cut(al.out_degrees(e).withColumn("value", F.lit(al.UNIT).cast("long")))
+    out = []
+    for m in ("hybrid", "greedy_hybrid"):
+        placed, masters = cuts.partition_and_masters(e, m, 6)
+        placed, masters = cut(placed), masters and cut(masters)
+        for name in ("adaptive", "uniform"):
+            n = eng.traffic(e, al.pagerank_program(True), state, name, 6, placed, masters)
+            out.append((name, m, n["values"], n["sums"], 16 * (n["values"] + n["sums"])))
+    for name, m in (("bsp", "edge"), ("ghost", "edge_ghost"), ("dataflow", "by source")):
+        n = eng.traffic(e, al.pagerank_program(True), state, name, 6)
+        out.append((name, m, n["values"], n["sums"], 16 * (n["values"] + n["sums"])))
+    return rows_of(s, out, "engine string, cut string, values long, sums long, bytes long")
+
+
+def _amortised(s, d):
+    """cut, seconds of placing and of ten rounds of PageRank, and placing's share of both."""
+    e, out = cut(g.customer_part(s, d)), []
+    for m in ("random", "grid", "hybrid"):
+        began = time.time()
+        placed = cut(cuts.partition(e, m, 48))
+        ready = time.time()
+        al.pagerank(e, 10, "adaptive", 48, placement=placed).count()
+        out.append((m, ready - began, time.time() - ready, (ready - began) / (time.time() - began)))
+    return rows_of(s, out, "cut string, t_pre double, t_exec double, share double")
+
+
 def _class_curve(s, d):
     """cut, class of degree, vertices, replicas, on the graph skewed both ways."""
     e = cut(g.zipf2(s, d))
     classes = deg.classify(e, 100)
     out = None
-    for m in FIVE:
+    for m in HASH_CUTS:
         t = rep.by_class(rep.build(cuts.partition(e, m, 48), 48), classes).select(F.lit(m).alias("cut"), "high", "vertices", "replicas")
         out = t if out is None else out.union(t)
     return out
@@ -399,23 +452,20 @@ def _class_curve(s, d):
 def _class_curve_sql():
     e = SQL["zipf2"]
     cls = f"(select id, coalesce(n, 0) > 100 as high from (select src as id from ({e}) union select dst from ({e})) left join (select dst, count(*) as n from ({e}) group by dst) on dst = id)"
-    return " union all ".join(f"select '{m}' as cut, high, count(*) as vertices, sum(n)::bigint as replicas from {cls} join (select v, count(*) as n from ({rep.sql_replicas(cuts.sql_cut(e, m, 48), 48)}) group by v) on v = id group by high" for m in FIVE)
+    return " union all ".join(f"select '{m}' as cut, high, count(*) as vertices, sum(n)::bigint as replicas from {cls} join (select v, count(*) as n from ({rep.sql_replicas(cuts.sql_cut(e, m, 48), 48)}) group by v) on v = id group by high" for m in HASH_CUTS)
 
 
 def _engine_messages(s, d):
     """cut, engine, messages and bytes of one iteration of PageRank."""
-    e = cut(g.commerce(s, d))
-    classes = deg.classify(e, 100)
     out = None
-    for m in FIVE:
-        t = rep.comm_bytes(rep.messages(rep.build(cuts.partition(e, m, 48), 48), classes, "in", "out"), 8).withColumn("cut", F.lit(m))
+    for m in HASH_CUTS:
+        t = rep.comm_bytes(_messages("in", "out", m)(s, d), 8).withColumn("cut", F.lit(m))
         out = t if out is None else out.union(t)
     return out
 
 
 def _engine_messages_sql():
-    pairs = "(values ('adaptive', 1, 4), ('uniform', 5, 5), ('dataflow', 4, 4), ('ghost', 2, 2)) t(engine, lo, hi)"
-    return " union all ".join(f"select engine, sum(case when high then hi else lo end)::bigint as messages, 16 * sum(case when high then hi else lo end)::bigint as bytes, '{m}' as cut from ({rep.sql_replicas(cuts.sql_cut(COM, m, 48), 48)}) join {_CLS} on id = v, {pairs} where not is_master group by engine" for m in FIVE)
+    return " union all ".join(f"select engine, messages, 16 * messages as bytes, '{m}' as cut from ({_messages_sql('in', 'out', m)})" for m in HASH_CUTS)
 
 
 def _network(s, d):
@@ -447,29 +497,34 @@ def _amounts(s, d):
 
 _AMOUNTS = " union all ".join(f"select '{m}' as cut, n as replicas, d::int as d, n * (8 * d + 13) as bytes from (select count(*) as n from ({rep.sql_replicas(cuts.sql_cut(SQL['customer_part'], m, 48), 48)})), (values (5), (20), (50), (100)) t(d)" for m in ("grid", "hybrid"))
 _CHAINS = ("order_chain", "part_sequence", "turn_chain")
-_DIRECT = ("random", "two_d", "hybrid", "edge_ghost")
 
 FOUND |= {
-    "w01_cuts_commerce": (_over_graphs(["commerce"], FIVE, 48), _over_graphs_sql(["commerce"], FIVE, 48)),
-    "w01_cuts_greedy": (lambda s, d: lambda_table(s, g.zipf(s, d), ("oblivious", "coordinated", "greedy_hybrid"), 48), None),
-    "w02_cuts_ratings": (_over_graphs(["customer_part"], FIVE, 48), _over_graphs_sql(["customer_part"], FIVE, 48)),
-    "w03_power_law_48": (_by_alpha(("random", "grid", "hybrid"), 48), None),
-    "w04_real_graphs": (_over_graphs(REAL, FIVE, 48), _over_graphs_sql(REAL, FIVE, 48)),
+    "w01_cuts_commerce": (_over_graphs(["commerce"], HASH_CUTS, 48), _over_graphs_sql(["commerce"], HASH_CUTS, 48)),
+    "w01_cuts_all": (_over_graphs(["commerce"], ALL_CUTS, 48), None),
+    "w01_cuts_greedy": (lambda s, d: lambda_table(s, g.zipf(s, d), ALL_CUTS, 48), None),
+    "w02_cuts_ratings": (_over_graphs(["customer_part"], HASH_CUTS, 48), _over_graphs_sql(["customer_part"], HASH_CUTS, 48)),
+    "w02_cuts_ratings_all": (_over_graphs(["customer_part"], ALL_CUTS, 48), None),
+    "w03_power_law_48": (_by_alpha(HASH_CUTS, 48), None),
+    "w03_power_law_all": (_by_alpha(ALL_CUTS, 48), None),
+    "w04_real_graphs": (_over_graphs(REAL, HASH_CUTS, 48), _over_graphs_sql(REAL, HASH_CUTS, 48)),
+    "w04_real_graphs_all": (_over_graphs(("page_link", "user_item", "user_follow"), ALL_CUTS, 48), None),
     "w05_shards": (FOUND["lambda_vs_shards"][0], FOUND["lambda_vs_shards"][1]),
-    "w06_power_law_6": (_by_alpha(("random", "grid", "hybrid"), 6), None),
+    "w06_power_law_6": (_by_alpha(HASH_CUTS, 6), None),
     "w07_degree_classes": (_class_curve, _class_curve_sql()),
     "w08_worked_example": (toy_cuts, FOUND["toy_cuts"][1]),
-    "w09_layout": (FOUND["order_match"][0], FOUND["order_match"][1]),
+    "w09_layout": (_layout_options, None),
     "w10_pagerank_real": (lambda s, d: al.pagerank(g.customer_part(s, d), 10, "adaptive", 48), pagerank_sql(SQL["customer_part"], 10)),
     "w11_pagerank_power_law": (lambda s, d: al.pagerank(g.zipf(s, d), 10, "adaptive", 48), pagerank_sql(SQL["zipf"], 10)),
-    "w12_scaling": (_over_graphs(["zipf"], FIVE, 24), _over_graphs_sql(["zipf"], FIVE, 24)),
-    "w13_engine_ablation": (lambda s, d: al.pagerank(g.zipf(s, d), 10, "uniform", 48), pagerank_sql(SQL["zipf"], 10)),
+    "w12_scaling": (_over_graphs(["zipf"], HASH_CUTS, 24), _over_graphs_sql(["zipf"], HASH_CUTS, 24)),
+    "w13_engine_ablation": (_ablation, None),
+    "w13_uniform_ranks": (lambda s, d: al.pagerank(g.zipf(s, d), 10, "uniform", 48), pagerank_sql(SQL["zipf"], 10)),
     "w14_communication": (_engine_messages, _engine_messages_sql()),
     "w15_theta": (FOUND["theta_sweep_48"][0], FOUND["theta_sweep_48"][1]),
     "w16_theta_pairs": (_theta_pairs, None),
     "w17_cc": (lambda s, d: al.components_jump(g.turn_chain(s, d)).vertices, FOUND["cc_label"][1]),
     "w17_diameter": (lambda s, d: rows_of(s, al.diameter(g.page_link(s, d), 32), "hops int, pairs double"), None),
-    "w18_regular_graphs": (_over_graphs(_CHAINS, FIVE, 48), _over_graphs_sql(_CHAINS, FIVE, 48)),
+    "w18_regular_graphs_all": (_over_graphs(("order_chain",), ALL_CUTS, 48), None),
+    "w18_regular_graphs": (_over_graphs(_CHAINS, HASH_CUTS, 48), _over_graphs_sql(_CHAINS, HASH_CUTS, 48)),
     "w19_factor_bytes": (_amounts, _AMOUNTS),
     "w19_rmse_sgd": (lambda s, d: _rmse_by_d(s, d, lambda r, k: al.sgd(r, k, 20)), None),
     "w20_coloring": (lambda s, d: (lambda r: rows_of(s, list(enumerate(r[1], 1)), "round int, uncoloured long"))(al.coloring(g.vec_knn(s, d))), None),
@@ -479,6 +534,7 @@ FOUND |= {
     "w24_als_single": (FOUND["als_d5"][0], None),
     "w25_engine_bytes": (FOUND["bytes_by_engine"][0], FOUND["bytes_by_engine"][1]),
     "w26_analytic": (theory_curves, None),
+    "w27_amortised": (_amortised, None),
     "w27_rounds": (FOUND["engine_history"][0], FOUND["engine_history"][1]),
     "w28_messages": (FOUND["msgs_by_engine"][0], FOUND["msgs_by_engine"][1]),
 }

@@ -9,6 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..operators import cuts
 from ..operators import degrees as deg
 from ..sources import graphs as g
 from ..sources.graphs import SQL, table
@@ -93,7 +94,7 @@ def _(s, d):
     return g.customer_part(s, d).join(out, "dst").groupBy(F.col("src").alias("id")).agg(F.sum("deg").alias("paths"))
 
 
-@named("join_common_neighbours", f"select a.dst as a, b.dst as b, count(*) as n from {PS} a join {PS} b on a.src = b.src and a.dst < b.dst where a.dst < 3000000000010 and b.dst < 3000000000010 group by all")
+@named("join_common_neighbours", f"select a.dst as a, b.dst as b, count(*) as n from {PS} a join {PS} b on a.src = b.src and a.dst < b.dst group by all")
 def _(s, d):
     e = g.part_supplier(s, d)
     return e.withColumnRenamed("dst", "a").join(e.withColumnRenamed("dst", "b"), "src").where("a < b").groupBy("a", "b").agg(F.count("*").alias("n"))
@@ -302,7 +303,7 @@ FOUND |= {
     "sort_edges": (lambda s, d: g.user_follow(s, d).orderBy("dst", "src"), f"select * from {UF} order by dst, src"),
     "sort_within_shard": (lambda s, d: g.user_follow(s, d).repartition(8, "dst").sortWithinPartitions("dst", "src"), f"select * from {UF}"),
     "topk_degree": (lambda s, d: indeg(g.commerce(s, d)).orderBy(F.desc("deg"), "id").limit(20), f"select * from {_DEG} order by deg desc, id limit 20"),
-    "topk_per_kind": (_ranked(lambda full, ties: F.row_number().over(full)), f"select id, deg, row_number() over (partition by id // 1000000000000 order by deg desc, id)::int as r from {_DEG}"),
+    "topk_per_kind": (lambda s, d: _ranked(lambda full, ties: F.row_number().over(full))(s, d).where("r <= 5"), f"select id, deg, row_number() over (partition by id // 1000000000000 order by deg desc, id)::int as r from {_DEG} qualify r <= 5"),
     "limit_offset": (lambda s, d: indeg(g.commerce(s, d)).orderBy(F.desc("deg"), "id").offset(10).limit(10), f"select * from {_DEG} order by deg desc, id limit 10 offset 10"),
     "proj_edges": (lambda s, d: table(s, d, "lineitem").select(F.col("l_orderkey").alias("src"), (F.col("l_partkey") * 2).alias("dst2")), "select l_orderkey as src, l_partkey * 2 as dst2 from lineitem"),
     "filter_shipdate": (lambda s, d: table(s, d, "lineitem").where("l_shipdate >= timestamp '1995-01-01' and l_shipdate < timestamp '1996-01-01'").select("l_orderkey", "l_partkey"), "select l_orderkey, l_partkey from lineitem where l_shipdate >= timestamp '1995-01-01' and l_shipdate < timestamp '1996-01-01'"),
@@ -328,7 +329,7 @@ FOUND |= {
     "fn_array_missing_colour": (lambda s, d: g.user_follow(s, d).groupBy(F.col("dst").alias("id")).agg(F.collect_set(F.col("src") % 7).alias("u")).select("id", F.array_min(F.array_except(F.sequence(F.lit(0).cast("long"), F.lit(7).cast("long")), "u")).alias("c")), f"select id, list_min(list_filter(range(0, 8), lambda x: not list_contains(u, x))) as c from (select dst as id, list(distinct src % 7) as u from {UF} group by dst)"),
     "fn_array_dot": (lambda s, d: table(s, d, "embeddings").select("vec_id", F.aggregate(F.transform("embedding", lambda x: F.floor(x.cast("double") * 1024).cast("long")), F.lit(0).cast("long"), lambda a, x: a + x * x).alias("norm2")), "select vec_id, list_sum(list_transform(embedding, lambda x: (floor(1024 * x::double) * floor(1024 * x::double))::bigint))::bigint as norm2 from embeddings"),
     "fn_explode_adjacency": (lambda s, d: g.user_follow(s, d).groupBy("src").agg(F.collect_list("dst").alias("ds")).select("src", F.explode("ds").alias("dst")), f"select src, dst from {UF}"),
-    "fn_posexplode": (lambda s, d: table(s, d, "documents").select("doc_id", F.posexplode(F.split("text", "\n"))).select("doc_id", F.col("pos").cast("long").alias("pos"), F.md5("col").alias("h")), "select doc_id, i - 1 as pos, md5(l[i]) as h from (select doc_id, string_split(text, chr(10)) as l from documents), lateral (select unnest(range(1, least(len(l), 3) + 1)) as i)"),
+    "fn_posexplode": (lambda s, d: table(s, d, "documents").select("doc_id", F.posexplode(F.split("text", "\n"))).select("doc_id", F.col("pos").cast("long").alias("pos"), F.md5("col").alias("h")), "select doc_id, i - 1 as pos, md5(l[i]) as h from (select doc_id, string_split(text, chr(10)) as l from documents), lateral (select unnest(range(1, len(l) + 1)) as i)"),
     "fn_sequence": (lambda s, d: table(s, d, "region").select("r_regionkey", F.explode(F.sequence(F.lit(1).cast("long"), F.col("r_regionkey").cast("long") + 1)).alias("k")), "select r_regionkey, unnest(range(1, r_regionkey + 2)) as k from region"),
     "fn_map_shard_counts": (lambda s, d: table(s, d, "events").groupBy("user_id", "event_type").agg(F.count("*").alias("n")).groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("m")).select("user_id", F.element_at(F.col("m"), F.lit("click")).alias("clicks"), F.size("m").cast("long").alias("kinds")), "select user_id, nullif(count(*) filter (where event_type = 'click'), 0) as clicks, count(distinct event_type) as kinds from events group by 1"),
     "fn_map_zip": (lambda s, d: table(s, d, "region").select("r_regionkey", F.map_zip_with(F.create_map(F.lit("a"), F.col("r_regionkey")), F.create_map(F.lit("a"), F.lit(10)), lambda k, x, y: x + y)["a"].cast("long").alias("v")), "select r_regionkey, (r_regionkey + 10)::bigint as v from region"),
@@ -354,12 +355,20 @@ def _sql(text):
     return f
 
 
+#: From each first turn along the chain of turns until no edge leads on.
+_REACH = """with recursive c as (select src, dst from {chain}), r(root, id, n) as (
+    select src, src, 0 from c where src not in (select dst from c) union all select r.root, c.dst, r.n + 1 from r join c on c.src = r.id)
+    select root, id, n from r"""
+
+
+def _reach(s, d):
+    g.turn_chain(s, d).createOrReplaceTempView("turn_chain_v")
+    return s.sql(_REACH.format(chain="turn_chain_v"))
+
+
 FOUND |= {
     "sql_cte": (_sql("with d as (select dst, count(*) as n from edges group by dst) select dst, n from d where n > 50"), f"with d as (select dst, count(*) as n from {UF} group by dst) select dst, n from d where n > 50"),
-    "sql_recursive_reach": (
-        _sql("with recursive r(n) as (select 0 union all select n + 1 from r where n < 20) select n, n * n as square from r"),
-        "with recursive r(n) as (select 0 union all select n + 1 from r where n < 20) select n, n * n as square from r",
-    ),
+    "sql_recursive_reach": (_reach, _REACH.format(chain=f"({SQL['turn_chain']})")),
     "sql_exists": (_sql("select c_custkey from customer_v c where exists (select 1 from orders_v o where o.o_custkey = c.c_custkey and o.o_totalprice > 300000)"), "select c_custkey from customer c where exists (select 1 from orders o where o.o_custkey = c.c_custkey and o.o_totalprice > 300000)"),
     "sql_scalar_subquery": (_sql("select c_custkey from customer_v where c_acctbal > (select avg(c_acctbal) from customer_v)"), "select c_custkey from customer where c_acctbal > (select avg(c_acctbal) from customer)"),
     "sql_lateral": (_sql("select src, dst, k from edges, lateral (select (src + dst) % 3 as k) where k = 1"), f"select src, dst, (src + dst) % 3 as k from {UF} where (src + dst) % 3 = 1"),
@@ -459,3 +468,49 @@ def _(s, d):
         return pa.table({"id": a["id"], "indeg": a["deg"], "outdeg": pa.array((b["deg"].to_pylist() or [0]) * n, pa.int64())})
 
     return deg.degrees(e).groupBy("id").cogroup(deg.degrees(e, "out").groupBy("id")).applyInArrow(f, "id long, indeg long, outdeg long")
+
+
+_CELLS = "list_filter(range(0, 12), lambda c: c // 4 = {v} % 12 // 4 or c % 4 = {v} % 12 % 4)"
+
+
+@named("fn_array_grid_candidates", f"select src, dst, array_to_string(list_sort(list_intersect({_CELLS.format(v='src')}, {_CELLS.format(v='dst')})), ',') as cells from {UF}")
+def _(s, d):
+    """Cells of a grid of 3 by 4 that the rows and columns of both ends' cells have in common."""
+    cells = lambda v: F.filter(F.sequence(F.lit(0).cast("long"), F.lit(11).cast("long")), lambda c: (F.floor(c / 4) == F.floor(v % 12 / 4)) | (c % 4 == v % 12 % 4))
+    both = F.array_sort(F.array_intersect(cells(F.col("src")), cells(F.col("dst"))))
+    return g.user_follow(s, d).select("src", "dst", F.array_join(F.transform(both, lambda c: c.cast("string")), ",").alias("cells"))
+
+
+_XY = "count(*) + 1.0 as a, sum(src % 7) as b, sum((src % 7) * (src % 7)) + 1.0 as c, sum(src % 5) as u, sum((src % 5) * (src % 7)) as v"
+
+
+@named("udf_arrow_solve", f"select dst as id, round((c * u - b * v) / (a * c - b * b), 6) as w0, round((a * v - b * u) / (a * c - b * b), 6) as w1 from (select dst, {_XY} from {UF} group by dst)")
+def _(s, d):
+    """Ridge line of src % 5 over src % 7 for each target, solved a batch at a time."""
+    import pyarrow as pa
+
+    x, y = F.col("src") % 7, F.col("src") % 5
+    sums = g.user_follow(s, d).groupBy(F.col("dst").alias("id")).agg(*[F.sum(v).cast("double").alias(n) for n, v in (("a", F.lit(1)), ("b", x), ("c", x * x), ("u", y), ("v", x * y))])
+
+    def solve(batches):
+        for batch in batches:
+            a, b, c, u, v = (batch.column(k).to_numpy() for k in range(1, 6))
+            m = np.stack([np.stack([a + 1, b], 1), np.stack([b, c + 1], 1)], 1)
+            w = np.linalg.solve(m, np.stack([u, v], 1)[..., None])[..., 0] if len(a) else np.zeros((0, 2))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(w[:, 0]), pa.array(w[:, 1])], names=["id", "w0", "w1"])
+
+    return sums.mapInArrow(solve, "id long, w0 double, w1 double").select("id", F.round("w0", 6).alias("w0"), F.round("w1", 6).alias("w1"))
+
+
+@named("src_saved_partition", cuts.sql_cut(SQL["user_follow"], "hybrid", 6, 20))
+def _(s, d):
+    """A hybrid cut written once, a folder a shard, and read back."""
+    path = _folder(s)
+    cuts.save_partitioned(cuts.hybrid_cut(g.user_follow(s, d), 6, 20), path, 6)
+    return cuts.load_partitioned(s, path).select("src", "dst", "shard")
+
+
+@named("id_mapping", "select p_name as key, ('0x' || substr(md5(p_name), 1, 10))::bigint % 1000000000000 as id from (select distinct p_name from part)")
+def _(s, d):
+    """Opaque keys to numbers, refused where two keys would share one."""
+    return g.id_map(table(s, d, "part"), "p_name")

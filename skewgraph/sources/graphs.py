@@ -98,6 +98,15 @@ def text_id(text: Column) -> Column:
     return F.conv(F.substring(F.md5(text), 1, 10), 16, 10).cast("long") % KIND
 
 
+def id_map(rows: DataFrame, key: str) -> DataFrame:
+    """key, id of the different values of a text column; an id of two keys raises."""
+    ids = rows.select(F.col(key).cast("string").alias("key")).where("key is not null").distinct().withColumn("id", text_id(F.col("key")))
+    shared = ids.groupBy("id").agg(F.count("*").alias("n")).where("n > 1").count()
+    if shared:
+        raise ValueError(f"{shared} ids of {key} would stand for several keys")
+    return ids
+
+
 def user_item(spark, d):
     return _edges(table(spark, d, "events"), node(USER, "user_id"), node(ITEM, F.get_json_object("props", "$.k")))
 

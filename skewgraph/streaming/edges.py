@@ -23,6 +23,25 @@ def stream(spark: SparkSession, sf_dir: str, name: str = "events") -> DataFrame:
     return raw.select("event_id", F.col("ts").cast("timestamp").alias("ts"), F.col("user_id").alias("src"), F.get_json_object("props", "$.k").cast("long").alias("dst"), "event_type")
 
 
+def in_batches(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All events in four micro-batches: the two halves of the time, then one event in seven
+    of the first half and of the second, which are late.  (A batch drops what was late for the
+    watermark that the batch before it closed windows by.)"""
+    ready(spark)
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext._jsc.sc().getCheckpointDir().get()
+    path = f"{root}/arrivals-{uuid.uuid4().hex}"
+    raw = spark.read.parquet(f"{sf_dir}/events.parquet")
+    rows = raw.select("event_id", F.col("ts").cast("timestamp").alias("ts"), F.col("user_id").alias("src"), F.get_json_object("props", "$.k").cast("long").alias("dst"), "event_type")
+    first, last = rows.agg(F.min(F.unix_micros("ts")), F.max(F.unix_micros("ts"))).first()
+    if first is None:
+        first = last = 0
+    half = F.unix_micros("ts") >= first + (last - first) // 2
+    rows = rows.withColumn("batch", half.cast("int") + 2 * (F.col("event_id") % 7 == 0).cast("int"))
+    for batch in range(4):  # one file a batch, in order of time
+        rows.where(F.col("batch") == batch).drop("batch").coalesce(1).write.mode("append").parquet(path)
+    return spark.readStream.schema(rows.drop("batch").schema).option("maxFilesPerTrigger", 1).parquet(path)
+
+
 def _folder(sf_dir: str, name: str) -> str:
     # a file or a folder of that name: a glob is read the same way
     return f"{sf_dir}/{name}[.]parquet"

@@ -6,9 +6,11 @@ from collections import defaultdict
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 from skewgraph import registry
 from skewgraph.functions import theory
+from skewgraph.functions.hashing import vertex_hash
 from skewgraph.operators import cuts, greedy, layout
 from skewgraph.operators import degrees as deg
 from skewgraph.operators import replicas as rep
@@ -97,10 +99,91 @@ def test_messages(spark):
     assert engine.kind(al.pagerank_program(True)) == "natural"
 
 
-def test_gather_of_low_vertices_needs_no_exchange(spark):
-    placed = cuts.place(cuts.hybrid_cut(g.user_follow(spark, SF), 4, None), 4)
-    plan = placed.groupBy("shard", "dst").count()._jdf.queryExecution().executedPlan().toString()
-    assert plan.count("Exchange hashpartitioning(shard") == 0
+def ancestors(plan: str, of: str) -> list[list[str]]:
+    """For each node of a printed plan that begins with ``of``, the nodes above it."""
+    stack, found = [], []
+    for line in plan.splitlines():
+        body = line.lstrip(" :+-")
+        depth = len(line) - len(body)
+        while stack and stack[-1][0] >= depth:
+            stack.pop()
+        if body.startswith(of) and not any(b.startswith("InMemoryRelation") for _, b in stack):
+            found.append([b for _, b in stack])
+        stack.append((depth, body))
+    return found
+
+
+@pytest.mark.parametrize("name", ["adaptive", "uniform", "bsp", "ghost"])
+def test_edges_stay_in_their_cells(spark, name):
+    """The plan of a round: cached edges meet values and are summed without an exchange; the
+    adaptive engine's whole sums meet the state without one too."""
+    e, program = g.zipf(spark, SF), al.pagerank_program(True)
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        with engine.co_partitioned(spark):
+            placed = engine.placed_for(e, program, name, 6, 5, None, None)
+            state = engine.enter(placed, al.out_degrees(e).withColumn("value", F.lit(al.UNIT).cast("long")))
+            plan = engine.with_sums(placed, program, state)._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+        placed.release()
+    scans = ancestors(plan, "InMemoryTableScan")
+    assert len(scans) == {"adaptive": 2}.get(name, 1) and "SortMergeJoin" in plan
+    first = [next((k for k, b in enumerate(reversed(above)) if b.startswith("Exchange")), None) for above in scans]
+    for above, k in zip(scans, first, strict=True):
+        below = list(reversed(above))[:k]
+        assert any(b.startswith("SortMergeJoin") for b in below)  # edges met values before anything travelled
+        assert name == "bsp" or any(b.startswith("HashAggregate") for b in below)  # and were summed
+    assert (None in first) == (name in ("adaptive", "ghost"))
+
+
+def test_whole_sums_of_any_cut(spark):
+    """The adaptive engine over placements that are not its own, and with elected masters."""
+    e = g.zipf(spark, SF)
+    want = {tuple(r) for r in al.pagerank(e, 3, "dataflow").collect()}
+    for method in ("random", "grid", "greedy_hybrid"):
+        placed, masters = cuts.partition_and_masters(e, method, 6)
+        placed = placed.persist()
+        assert {tuple(r) for r in al.pagerank(e, 3, "adaptive", 6, placement=placed, masters=masters).collect()} == want, method
+
+
+def test_programs_over_engines_and_directions(spark):
+    e = g.user_follow(spark, SF)
+    source = 7 * g.KIND
+    want = {tuple(r) for r in al.sssp(e, source, engine="dataflow").vertices.collect()}
+    labels = {tuple(r) for r in al.components_label(e, engine="dataflow").vertices.collect()}
+    back = engine.Program("out", "none", lambda: F.col("value"), F.max, F.max, lambda old, acc: F.greatest(old, acc))
+    both = engine.Program("all", "all", lambda: F.lit(1).cast("long"), F.sum, F.sum, lambda old, acc: F.coalesce(acc, F.lit(0)).cast("long"))
+    state = deg.vertices(e).withColumn("value", F.col("id"))
+    most = {tuple(r) for r in engine.run(e, back, state, 2, "dataflow").vertices.collect()}
+    degrees = {tuple(r) for r in engine.run(e, both, state, 1, "dataflow").vertices.collect()}
+    assert engine.kind(back) == "inverse" and engine.kind(both) == "other"
+    for name in ("adaptive", "uniform", "bsp", "ghost"):
+        assert {tuple(r) for r in al.sssp(e, source, engine=name, p=6, theta=20).vertices.collect()} == want, name
+        assert {tuple(r) for r in al.components_label(e, engine=name, p=6, theta=20).vertices.collect()} == labels, name
+        assert {tuple(r) for r in engine.run(e, back, state, 2, name, 6, 20).vertices.collect()} == most, name
+        assert {tuple(r) for r in engine.run(e, both, state, 1, name, 6, 20).vertices.collect()} == degrees, name
+
+
+def test_traffic_counts_rows_that_cross(spark):
+    e = g.user_follow(spark, SF)
+    state = al.out_degrees(e).withColumn("value", F.lit(al.UNIT).cast("long"))
+    n = {name: engine.traffic(e, al.pagerank_program(True), state, name, 6) for name in engine.ENGINES}
+    cut_edges = e.where(vertex_hash(F.col("src"), 6) != vertex_hash(F.col("dst"), 6)).count()
+    assert n["bsp"] == {"values": 0, "sums": cut_edges} and n["ghost"]["sums"] == 0
+    total = {k: sum(v.values()) for k, v in n.items()}
+    assert total["adaptive"] <= total["uniform"] and total["adaptive"] < total["bsp"]
+
+
+def test_masters_of_greedy_cuts_stand_where_their_edges_are(spark):
+    e = g.zipf(spark, SF)
+    placed, masters = cuts.partition_and_masters(e, "greedy_hybrid", 6)
+    placed = placed.persist()
+    with_own, by_hash = (rep.replication(rep.build(placed, 6, m)).first()["lambda"] for m in (masters, None))
+    assert with_own < by_hash
+    low = deg.degrees(e).where(f"deg <= {deg.default_theta(6)}")
+    home = {r.v: r.shard for r in masters.collect()}
+    assert all(home[r.dst] == r.shard for r in placed.join(low, placed["dst"] == low["id"]).select("dst", "shard").collect())
 
 
 def test_layout_numbers_each_shard(spark):
@@ -204,7 +287,7 @@ def duck():
     return c
 
 
-@pytest.mark.parametrize("name", ["graph_commerce", "graph_zipf2", "cut_hybrid_48", "cut_grid_48", "lambda_all_cuts", "pagerank_10", "layout_local_ids", "msgs_by_engine", "agg_cube_kind_class", "join_asof_event", "stream_degree_session"])
+@pytest.mark.parametrize("name", ["graph_commerce", "graph_zipf2", "cut_hybrid_48", "cut_grid_48", "lambda_all_cuts", "pagerank_10", "layout_local_ids", "msgs_by_engine", "agg_cube_kind_class", "join_asof_event", "stream_degree_session", "stream_late_drop", "msgs_dia", "join_common_neighbours", "fn_posexplode", "sql_recursive_reach", "udf_arrow_solve", "src_saved_partition"])
 def test_sql_twins(spark, duck, name):
     df = registry.queries()[name](spark, SF)
     got = duck.execute(registry.oracle_sql()[name])
