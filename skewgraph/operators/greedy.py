@@ -75,7 +75,7 @@ def coordinated_cut(edges: DataFrame, p: int, batches: int = 16) -> DataFrame:
     spark = edges.sparkSession
     at = spark.createDataFrame([], "v long, shards array<int>")
     placed: DataFrame | None = None
-    load = [0] * p
+    load, share = [0] * p, max(1.0, rows.count() / (batches * p))
     for b in range(batches):
         now = rows.where(F.col("batch") == b).select("src", "dst")
         side = lambda c: at.select(F.col("v").alias(c), F.col("shards").alias(f"at_{c}"))
@@ -87,9 +87,9 @@ def coordinated_cut(edges: DataFrame, p: int, batches: int = 16) -> DataFrame:
         everywhere = F.array(*map(F.lit, range(p)))
         among = F.when(F.size(both) > 0, both).when((F.size(a) > 0) & (F.size(d) > 0), F.when(F.col("n_src") >= F.col("n_dst"), a).otherwise(d)).when(F.size(a) > 0, a).when(F.size(d) > 0, d).otherwise(everywhere)
         loads = F.array(*[F.lit(x) for x in load])
-        # loads are stale within a batch: an even share of it blurs them
-        blur = max(1, sum(load) // (8 * p) + 1)
-        cost = lambda s: F.struct((F.get(loads, s) / blur).cast("int").alias("load"), F.pmod(F.xxhash64("src", "dst", s), F.lit(1 << 20)).alias("turn"), s.alias("shard"))
+        # loads are stale within a batch: a noise of one batch's share spreads it over shards
+        # that it would make equal
+        cost = lambda s: F.struct((F.get(loads, s) / share + F.pmod(F.xxhash64("src", "dst", s), F.lit(1 << 20)) / float(1 << 20)).alias("load"), s.alias("shard"))
         now = cut(now.select("src", "dst", F.array_min(F.transform(among, cost))["shard"].alias("shard")))
         placed = now if placed is None else placed.union(now)
         for r in now.groupBy("shard").agg(F.count("*").alias("n")).collect():  # p rows

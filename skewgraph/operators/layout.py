@@ -15,7 +15,7 @@ def locality_layout(replicas: DataFrame, classes: DataFrame, p: int, zones: bool
     zone = F.when(F.col("is_master"), F.when(F.col("high"), 0).otherwise(1)).otherwise(F.when(F.col("high"), 2).otherwise(3))
     turn = F.pmod(F.col("home") - (F.col("shard") + 1), F.lit(p)) if rolling else F.col("home")
     rows = rows.select("shard", (zone if zones else F.lit(0)).alias("zone"), (F.when(F.col("is_master"), 0).otherwise(turn) if groups else F.lit(0)).cast("int").alias("grp_rank"), "v", "home", "is_master")
-    order = [F.col("zone"), F.col("grp_rank"), *([F.col("v")] if sort else [F.xxhash64("v")])]
+    order = [F.col("zone"), F.col("grp_rank"), *([F.col("v")] if sort else [F.xxhash64("v", "shard")])]
     return rows.withColumn("local_id", F.row_number().over(Window.partitionBy("shard").orderBy(*order)) - 1)
 
 

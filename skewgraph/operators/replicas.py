@@ -10,9 +10,12 @@ from ..functions.hashing import sql_vertex_hash, vertex_hash
 
 def build(placement: DataFrame, p: int, masters: DataFrame | None = None) -> DataFrame:
     """v, shard, is_master: shards that hold an edge of v, and its master's shard even where
-    it holds none.  ``masters``: v, shard; default is the hash."""
+    it holds none.  ``masters``: v, shard of vertices that a cut put somewhere itself; all
+    others are elected by hash."""
     touched = placement.select(F.explode(F.array("src", "dst")).alias("v"), "shard").distinct()
-    home = masters.select("v", "shard") if masters is not None else touched.select("v").distinct().select("v", vertex_hash(F.col("v"), p).alias("shard"))
+    home = touched.select("v").distinct().select("v", vertex_hash(F.col("v"), p).alias("shard"))
+    if masters is not None:
+        home = home.join(masters.select("v", F.col("shard").alias("chosen")), "v", "left").select("v", F.coalesce("chosen", "shard").alias("shard"))
     both = touched.withColumn("m", F.lit(0)).union(home.withColumn("m", F.lit(1)))
     return both.groupBy("v", "shard").agg((F.max("m") == 1).alias("is_master"))
 
