@@ -1,4 +1,8 @@
-"""Headline queries on $BENCH_SF_DIR with local[$BENCH_CPUS]; prints one JSON line."""
+"""Headline queries on $BENCH_SF_DIR with local[$BENCH_CPUS]; prints one JSON line.
+
+Every query runs once on the smallest tables beside it first, so that compiled code and Python
+workers are there.  ``others`` holds seconds of the remaining engines and of placing edges
+(pre-processing), which are not in the total."""
 
 from __future__ import annotations
 
@@ -15,6 +19,8 @@ from pyspark.sql import SparkSession  # noqa: E402
 
 HEADLINE = ["pagerank_10", "pagerank_gas", "pagerank_dataflow", "lambda_all_cuts", "cut_hybrid_48", "theta_sweep_48", "cc_jump", "sssp_unit", "als_d5", "coloring_async"]
 
+OTHERS = ["pagerank_bsp", "pagerank_ghost", "w27_amortised"]
+
 
 def main() -> None:
     sf = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
@@ -26,13 +32,20 @@ def main() -> None:
     spark.sparkContext.setLogLevel("ERROR")
     from skewgraph import registry
 
-    found, took = registry.queries(), {}
-    found["graph_commerce"](spark, sf).count()  # starts workers, reads footers
-    for name in HEADLINE:
+    found, small = registry.queries(), os.path.join(os.path.dirname(sf.rstrip("/")), "sf0.001")
+
+    def seconds(name: str, folder: str) -> float:
         began = time.time()
-        found[name](spark, sf).write.format("noop").mode("overwrite").save()
-        took[name] = round(time.time() - began, 3)
-    print(json.dumps({"metric": "headline_queries_total", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": sf}))
+        found[name](spark, folder).write.format("noop").mode("overwrite").save()
+        return round(time.time() - began, 3)
+
+    if os.path.isdir(small):
+        for name in HEADLINE:
+            seconds(name, small)
+    took = {name: seconds(name, sf) for name in HEADLINE}
+    others = {name: seconds(name, sf) for name in OTHERS}
+    others |= {f"placing_{r['cut']}": round(r["t_pre"], 3) for r in found["w27_amortised"](spark, sf).collect()}
+    print(json.dumps({"metric": "headline_queries_total", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "others": others, "sf": sf}))
 
 
 if __name__ == "__main__":
