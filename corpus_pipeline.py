@@ -3,7 +3,13 @@
 Toxic documents go, documents whose language is not accepted go, one document of each
 component of near duplicates stays, sources are mixed to their target weights (documents
 repeat as often as they are taken), and what is left is encoded and decoded.  Every stage
-works on all rows that its predecessor kept.
+works on all rows that its predecessor kept and returns the columns of documents with their
+values, whatever else the table has (the last returns ids and digests).
+
+Null and empty texts: not toxic by themselves, but without a letter and so of no accepted
+language, so they go there.  Null ids are kept like others; of near duplicates they stay last.
+Repeated rows are one group of duplicates, and different texts of one id are different
+documents.  Empty tables give no rows.
 """
 
 from __future__ import annotations
@@ -40,7 +46,8 @@ STAGES = [
     ("source_mix", mix_sources),
     ("byte_bpe", encode_and_decode),
 ]
-#: Learned models and random draws are no SQL; tests hold the rows against brute force.
+#: Learned models and random draws are no SQL; tests/llm/test_pipeline.py holds every stage against
+#: plain Python.
 ORACLE_SQL = None
 
 
