@@ -38,19 +38,10 @@ def pagerank(edges: DataFrame, iters: int = 10, engine: str = "adaptive", p: int
 
 def pagerank_tol(edges: DataFrame, tol: float = 1e-3, limit: int = 100, engine: str = "adaptive", p: int = 48) -> tuple[DataFrame, list[float]]:
     """Synchronous, until the largest change is under ``tol`` (the aggregator); the changes a round."""
-    program, moved = pagerank_program(False), []
-    with eng.co_partitioned(edges.sparkSession):
-        placed = eng.place(edges, engine, "in", p)
-        state = eng.enter(placed, out_degrees(edges).withColumn("value", F.lit(1.0)))
-        for _ in range(limit):
-            new = eng.with_sums(placed, program, state).withColumn("old", F.col("value")).withColumn("value", program.take(F.col("value"), F.col("acc"))).drop("acc")
-            new = cut(new)
-            moved.append(new.agg(F.max(F.abs(F.col("value") - F.col("old")))).first()[0] or 0.0)
-            state = new.drop("old")
-            if moved[-1] < tol:
-                break
-        placed.release()
-    return state.select("id", F.col("value").alias("rank")), moved
+    with eng.reused(edges) as kept:
+        state = out_degrees(kept).withColumn("value", F.lit(1.0))
+        found = eng.run_until(kept, pagerank_program(False), state, F.max(F.abs(F.col("value") - F.col("old"))), lambda h: (h[-1] or 0.0) < tol, limit, engine, p)
+    return found.vertices.select("id", F.col("value").alias("rank")), [x or 0.0 for x in found.history]
 
 
 def pagerank_delta(edges: DataFrame, tol: float = 1e-4, limit: int = 200) -> tuple[DataFrame, list[int]]:
@@ -110,24 +101,27 @@ def components_jump(edges: DataFrame) -> eng.Result:
             return eng.Result(state, history)
 
 
-def diameter(edges: DataFrame, sketches: int = 32, seed: int = 42, limit: int = 64, eps: float = 1e-3) -> list[tuple[int, float]]:
-    """(hops, estimated pairs within them) from bit sketches that a vertex ORs with those of
-    its out-neighbours, until growth is under ``eps``."""
+def sketch_program(sketches: int) -> eng.Program:
+    """A vertex ORs its bit sketches (an array of longs) with those of its out-neighbours."""
+    each = lambda c: F.array(*[F.bit_or(F.get(c, k)) for k in range(sketches)])
+    either = lambda a, b: F.zip_with(a, b, lambda x, y: x.bitwiseOR(y))
+    take = lambda old, acc: F.when(acc.isNull(), old).otherwise(either(old, acc))
+    return eng.Program("out", "none", lambda: F.col("value"), each, each, take, either)
+
+
+def diameter(edges: DataFrame, sketches: int = 32, seed: int = 42, limit: int = 64, eps: float = 1e-3, **engine) -> list[tuple[int, float]]:
+    """(hops, estimated pairs within them) from bit sketches, until growth is under ``eps``."""
     bit = lambda k: F.call_function("shiftleft", F.lit(1).cast(LONG), F.least(F.lit(61), F.floor(-F.log2((F.pmod(F.xxhash64("id", F.lit(seed + k)), F.lit(1 << 40)) + 1) / float(1 << 40)))).cast("int"))
-    state = cut(deg.vertices(edges).select("id", *[bit(k).alias(f"s{k}") for k in range(sketches)]))
-    lines = cut(edges)
-    names = [f"s{k}" for k in range(sketches)]
-    zero = lambda c: F.instr(F.reverse(F.lpad(F.bin(F.col(c)), 64, "0")), "0") - 1
-    curve: list[tuple[int, float]] = []
-    for hop in range(limit + 1):
-        mean = sum(zero(c) for c in names) / float(sketches)
-        total = state.agg(F.sum(F.pow(F.lit(2.0), mean) / 0.77351)).first()[0] or 0.0
-        curve.append((hop, total))
-        if hop and total <= curve[-2][1] * (1 + eps):
-            break
-        got = lines.join(state.withColumnRenamed("id", "dst"), "dst").groupBy(F.col("src").alias("id")).agg(*[F.bit_or(c).alias(f"g{c}") for c in names])
-        state = cut(state.join(got, "id", "left").select("id", *[F.col(c).bitwiseOR(F.coalesce(f"g{c}", F.lit(0).cast(LONG))).alias(c) for c in names]))
-    return curve
+    # the lowest zero of a sketch
+    zero = lambda x: F.bit_count(x.bitwiseXOR(x + 1)) - 1
+    mean = F.aggregate(F.transform("value", zero), F.lit(0), lambda a, x: a + x) / float(sketches)
+    total = F.sum(F.pow(F.lit(2.0), mean) / 0.77351)
+    with eng.reused(edges) as kept:
+        state = deg.vertices(kept).select("id", F.array(*[bit(k) for k in range(sketches)]).alias("value"))
+        first = state.agg(total).first()[0] or 0.0
+        still = lambda h: (h[-1] or 0.0) <= (h[-2] if len(h) > 1 else first) * (1 + eps)
+        found = eng.run_until(kept, sketch_program(sketches), state, total, lambda h: not h[-1] or still(h), limit, **engine)
+    return list(enumerate([first, *(x or 0.0 for x in found.history)]))
 
 
 def bfs_pairs(edges: DataFrame, limit: int = 64) -> list[tuple[int, int]]:
@@ -168,6 +162,32 @@ def coloring(edges: DataFrame, limit: int = 1000) -> tuple[DataFrame, list[int]]
     return state.select("id", "colour"), history
 
 
+def coloring_program() -> eng.Program:
+    """The same colouring gathered over all edges: the highest priority among neighbours
+    without a colour, and the colours in use.  Values are (colour, priority)."""
+    bring = lambda: F.expr("struct(if(value.colour is null, value.rank, null) as top, if(value.colour is null, cast(array() as array<int>), array(value.colour)) as used)")
+    meet = lambda c: F.struct(F.max(c["top"]).alias("top"), F.array_distinct(F.flatten(F.collect_set(c["used"]))).alias("used"))
+    both = lambda a, b: F.struct(F.greatest(a["top"], b["top"]).alias("top"), F.array_union(a["used"], b["used"]).alias("used"))
+
+    def take(old, acc):
+        used = acc["used"]
+        lowest = F.array_min(F.array_except(F.sequence(F.lit(0), F.size(used)), used))
+        free = old["colour"].isNull() & (acc["top"].isNull() | (acc["top"] < old["rank"]))
+        return F.struct(F.when(free, lowest).otherwise(old["colour"]).alias("colour"), old["rank"].alias("rank"))
+
+    return eng.Program("all", "all", bring, meet, meet, take, both)
+
+
+def coloring_engine(edges: DataFrame, limit: int = 1000, **engine) -> tuple[DataFrame, list[int]]:
+    """``coloring`` by an engine over any cut; every round gathers over all edges."""
+    with eng.reused(edges.where("src <> dst")) as kept:
+        near = kept.union(kept.select(F.col("dst").alias("src"), F.col("src").alias("dst"), *kept.columns[2:])).select("src", "dst").distinct()
+        rank = F.struct(F.col("deg"), F.xxhash64("id").alias("mix"), F.col("id"))
+        state = near.groupBy(F.col("src").alias("id")).agg(F.count("*").alias("deg")).select("id", F.struct(F.lit(None).cast("int").alias("colour"), rank.alias("rank")).alias("value"))
+        found = eng.run_until(kept, coloring_program(), state, F.count_if(F.col("value.colour").isNull()), lambda h: not h[-1], limit, **engine)
+    return found.vertices.select("id", F.col("value.colour").alias("colour")), found.history
+
+
 def coloring_sync(edges: DataFrame, rounds: int = 5) -> list[int]:
     """Conflicts after each round when all vertices choose at once from stale colours."""
     both = cut(edges.union(edges.select("dst", "src")).where("src <> dst").distinct())

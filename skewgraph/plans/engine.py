@@ -46,8 +46,9 @@ class Program:
     scatter: str
     bring: Callable[[], Column]  # over value (of the other end) and edge columns
     combine: Callable[[Column], Column]  # partial combination
-    merge: Callable[[Column], Column]  # combination of partial ones, one of TWO
+    merge: Callable[[Column], Column]  # combination of partial ones
     take: Callable[[Column, Column], Column]  # old value, combination or null
+    both: Callable[[Column, Column], Column] | None = None  # combination of two, where merge is none of TWO
 
 
 def kind(program: Program) -> str:
@@ -253,7 +254,7 @@ def with_sums(placed: Placed, program: Program, state: DataFrame, news: DataFram
             acc = acc.withColumnRenamed("acc", "acc_2")
         rows = rows.join(acc, key, "left")
     if "acc_2" in rows.columns:
-        rows = rows.withColumn("acc", F.when(F.col("acc").isNull(), F.col("acc_2")).when(F.col("acc_2").isNull(), F.col("acc")).otherwise(TWO[program.merge](F.col("acc"), F.col("acc_2")))).drop("acc_2")
+        rows = rows.withColumn("acc", F.when(F.col("acc").isNull(), F.col("acc_2")).when(F.col("acc_2").isNull(), F.col("acc")).otherwise((program.both or TWO[program.merge])(F.col("acc"), F.col("acc_2")))).drop("acc_2")
     return rows
 
 
@@ -275,6 +276,24 @@ def run(edges: DataFrame, program: Program, state: DataFrame, rounds: int, engin
     return Result(state.select(*names))
 
 
+def run_until(edges: DataFrame, program: Program, state: DataFrame, measure: Column, stop: Callable[[list], bool], limit: int, engine: str = "adaptive", p: int = 48, theta: int | None = None, placement: DataFrame | None = None, masters: DataFrame | None = None) -> Result:
+    """Super-steps over all vertices until ``stop`` of the history, which holds ``measure`` (the
+    aggregator: an aggregate over old and value) of each round, or for ``limit`` rounds."""
+    names, history = state.columns, []
+    with co_partitioned(edges.sparkSession):
+        placed = placed_for(edges, program, engine, p, theta, placement, masters)
+        state = enter(placed, state)
+        for _ in range(limit):
+            rows = with_sums(placed, program, state).withColumn("old", F.col("value"))
+            rows = cut(rows.withColumn("value", program.take(F.col("old"), F.col("acc"))).drop("acc"))
+            history.append(rows.agg(measure).first()[0])
+            state = rows.drop("old")
+            if stop(history):
+                break
+        placed.release()
+    return Result(state.select(*names), history)
+
+
 def run_dynamic(edges: DataFrame, program: Program, state: DataFrame, active: DataFrame, limit: int = 10_000, changed: Callable[[Column, Column], Column] | None = None, engine: str = "adaptive", p: int = 48, theta: int | None = None, placement: DataFrame | None = None, masters: DataFrame | None = None) -> Result:
     """Super-steps until no vertex changes.  Changed vertices scatter: their news travel along
     the program's scatter edges and activate the vertices there, which take them in; programs

@@ -14,6 +14,7 @@ from skewgraph.functions.hashing import vertex_hash
 from skewgraph.operators import cuts, greedy, layout
 from skewgraph.operators import degrees as deg
 from skewgraph.operators import replicas as rep
+from skewgraph.operators.checkpoints import cut
 from skewgraph.plans import algorithms as al
 from skewgraph.plans import catalogue, engine
 from skewgraph.sources import graphs as g
@@ -237,6 +238,28 @@ def test_diameter_estimates_exact_counts(spark):
     assert abs(got[max(got)] - exact[top]) / exact[top] < 4 * 0.78 / math.sqrt(64)
 
 
+def test_diameter_and_coloring_on_engines_and_cuts(spark, toy):
+    curve = al.diameter(toy, 8, p=3, theta=3)
+    assert len(curve) > 2
+    colours = {tuple(r) for r in al.coloring(toy)[0].collect()}
+    placed, masters = (cut(x) for x in cuts.partition_and_masters(toy, "greedy_hybrid", 3))
+    for how in ({"theta": 3}, {"placement": placed, "masters": masters}, {"engine": "bsp"}):
+        got = al.diameter(toy, 8, p=3, **how)
+        assert [h for h, _ in got] == [h for h, _ in curve] and [n for _, n in got] == pytest.approx([n for _, n in curve]), how
+        assert {tuple(r) for r in al.coloring_engine(toy, p=3, **how)[0].collect()} == colours, how
+
+
+def test_coloring_by_an_engine_is_the_same(spark):
+    e = g.page_link(spark, SF)
+    assert {tuple(r) for r in al.coloring_engine(e, p=4, theta=2)[0].collect()} == {tuple(r) for r in al.coloring(e)[0].collect()}
+
+
+def test_sketches_of_an_empty_graph(spark):
+    empty = spark.createDataFrame([], "src long, dst long")
+    assert al.diameter(empty, 4, p=2)[0] == (0, 0.0)
+    assert al.coloring_engine(empty, p=2)[0].count() == 0
+
+
 def test_factors_get_better_with_d(spark):
     rows = {r.d: r.rmse for r in catalogue._rmse_by_d(spark, SF, lambda r, k: al.als(r, k, 6, 1e-3)).collect()}
     assert rows[1] > rows[3] > rows[6]
