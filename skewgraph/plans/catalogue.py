@@ -128,16 +128,18 @@ def _balances(s, e):
 # --- sweeps -----------------------------------------------------------------------------
 
 
-def theta_sweep(s, e: DataFrame, p: int, thetas) -> DataFrame:
-    """theta, replicas, vertices: one pass for all thresholds.
+def theta_sweep(s, e: DataFrame, p: int, thetas, keys=()) -> DataFrame:
+    """theta, replicas, vertices (for each of ``keys``, columns that tell graphs apart): one
+    pass for all thresholds.
 
     Each edge is copied once a threshold with its shard; degrees come from one aggregate."""
-    n = deg.degrees(e).withColumnRenamed("id", "dst")
+    n = e.groupBy(*keys, "dst").agg(F.count("*").alias("deg"))
     at = F.explode(F.array(*[F.struct(F.lit(t).alias("theta"), F.when(F.col("deg") > t, vertex_hash(F.col("src"), p)).otherwise(vertex_hash(F.col("dst"), p)).alias("shard")) for t in thetas]))
-    each = e.join(n, "dst").select("src", "dst", at.alias("t")).select("t.theta", "t.shard", F.explode(F.array("src", "dst")).alias("v"))
-    touched = each.select("theta", "v", "shard")
-    homes = deg.vertices(e).select(F.explode(F.array(*map(F.lit, thetas))).alias("theta"), F.col("id").alias("v"), vertex_hash(F.col("id"), p).alias("shard"))
-    return touched.union(homes).distinct().groupBy("theta").agg(F.count("*").alias("replicas"), F.countDistinct("v").alias("vertices"))
+    each = e.join(n, [*keys, "dst"]).select(*keys, "src", "dst", at.alias("t")).select(*keys, "t.theta", "t.shard", F.explode(F.array("src", "dst")).alias("v"))
+    touched = each.select(*keys, "theta", "v", "shard")
+    ends = e.select(*keys, F.explode(F.array("src", "dst")).alias("v")).distinct()
+    homes = ends.select(*keys, F.explode(F.array(*map(F.lit, thetas))).alias("theta"), "v", vertex_hash(F.col("v"), p).alias("shard"))
+    return touched.union(homes).distinct().groupBy(*keys, "theta").agg(F.count("*").alias("replicas"), F.countDistinct("v").alias("vertices"))
 
 
 def theta_sql(graph: str, p: int, thetas) -> str:
@@ -398,6 +400,45 @@ def _by_alpha(methods, p):
     return f
 
 
+def _by_shards(graph, methods, shards):
+    """p and the table of cuts of one graph for each number of shards."""
+
+    def f(s, d):
+        e, out = cut(GRAPHS[graph](s, d)), None
+        for p in shards:
+            t = lambda_table(s, e, methods, p).withColumn("p", F.lit(p))
+            out = t if out is None else out.union(t)
+        return out
+
+    return f
+
+
+def _by_shards_sql(graph, methods, shards):
+    return " union all ".join(f"(select *, {p}::int as p from ({lambda_sql(SQL[graph], methods, p)}))" for p in shards)
+
+
+def _programs_on_cuts(s, d):
+    """program, engine, cut, rounds, result, values, sums: diameter, components and colouring on
+    the hybrid cuts and on cuts for the uniform engine.  ``result`` (pairs in reach, components,
+    colours) is the same for a program; values and sums are rows that cross shards in one round."""
+    e, p, out = cut(g.page_link(s, d)), 6, []
+    sketches = deg.vertices(e).select("id", F.array(*[F.lit(1).cast("long")] * 8).alias("value"))
+    labels = deg.vertices(e).select("id", F.col("id").alias("value"))
+    near_all = eng.Program("all", "all", lambda: F.col("value"), F.min, F.min, lambda old, acc: F.least(old, acc))
+    for name, m in (("adaptive", "hybrid"), ("adaptive", "greedy_hybrid"), ("uniform", "grid"), ("uniform", "coordinated")):
+        placed, masters = cuts.partition_and_masters(e, m, p)
+        placed, masters = cut(placed), masters and cut(masters)
+        how = {"engine": name, "p": p, "placement": placed, "masters": masters}
+        sent = lambda program, state: eng.traffic(e, program, state, name, p, placed, masters)  # noqa: E731, B023
+        curve, n = al.diameter(e, 8, **how), sent(al.sketch_program(8), sketches)
+        out.append(("diameter", name, m, len(curve) - 1, round(curve[-1][1]), n["values"], n["sums"]))
+        found, n = al.components_label(e, **how), sent(near_all, labels)
+        out.append(("components", name, m, len(found.history), found.vertices.agg(F.countDistinct("value")).first()[0], n["values"], n["sums"]))
+        colours, history = al.coloring_engine(e, **how)
+        out.append(("colouring", name, m, len(history), colours.agg(F.countDistinct("colour")).first()[0], n["values"], n["sums"]))
+    return rows_of(s, out, "program string, engine string, cut string, rounds int, result long, values long, sums long")
+
+
 def _layout_options(s, d):
     """option, pairs, ascending: what each step of the layout adds to the agreement of orders."""
     e, _, r = _hyb(s, d)
@@ -474,15 +515,26 @@ def _network(s, d):
     return t.select("cut", "engine", F.round(F.col("bytes") * 8 / 48 / 1e9, 9).alias("s_1gb"), F.round(F.col("bytes") * 8 / 48 / 1e10, 9).alias("s_10gb"))
 
 
+def _exponent_pairs(s, n: int) -> DataFrame:
+    """a_in, a_out, src, dst: graphs of ``n`` vertices skewed both ways, for all pairs of exponents."""
+    rest = F.array(*map(F.lit, ALPHAS))
+    out = None
+    for a in ALPHAS:
+        into = g.zipf_generated(s, n, a).select(F.lit(a).alias("a_in"), F.explode(rest).alias("a_out"), "src", "dst")
+        away = g.zipf_generated(s, n, a, 52, "out").select(F.explode(rest).alias("a_in"), F.lit(a).alias("a_out"), "src", "dst")
+        out = into.union(away) if out is None else out.union(into).union(away)
+    return out.distinct()
+
+
 def _theta_pairs(s, d):
-    """p, both exponents, lowest and highest threshold within a tenth of the best."""
-    out = []
-    for p in (48, 6):
-        for a in (1.8, 2.2):
-            for b in (1.8, 2.2):
-                r = _band(theta_sweep(s, cut(g.zipf2_generated(s, 4000, a, b)), p, (0, 10, 20, 50, 100, 200, 500))).first()
-                out.append((p, a, b, r["lo"], r["hi"]))
-    return rows_of(s, out, "p int, a_in double, a_out double, theta_lo int, theta_hi int")
+    """p, both exponents, lowest and highest threshold within a tenth of the best; a tenth as
+    many vertices as there are orders."""
+    pairs, keys = ["a_in", "a_out"], ["p", "a_in", "a_out"]
+    e = cut(_exponent_pairs(s, max(100, g.table(s, d, "orders").count() // 10)))
+    sweeps = [theta_sweep(s, e, p, (0, 10, 20, 50, 100, 200, 500), pairs).withColumn("p", F.lit(p)) for p in (48, 6)]
+    sweep = cut(sweeps[0].union(sweeps[1]))
+    best = sweep.groupBy(*keys).agg(F.min("replicas").alias("best"))
+    return sweep.join(F.broadcast(best), keys).where("replicas <= 1.1 * best").groupBy(*keys).agg(F.min("theta").alias("theta_lo"), F.max("theta").alias("theta_hi"))  # 50 rows
 
 
 def _amounts(s, d):
@@ -515,7 +567,7 @@ FOUND |= {
     "w09_layout": (_layout_options, None),
     "w10_pagerank_real": (lambda s, d: al.pagerank(g.customer_part(s, d), 10, "adaptive", 48), pagerank_sql(SQL["customer_part"], 10)),
     "w11_pagerank_power_law": (lambda s, d: al.pagerank(g.zipf(s, d), 10, "adaptive", 48), pagerank_sql(SQL["zipf"], 10)),
-    "w12_scaling": (_over_graphs(["zipf"], HASH_CUTS, 24), _over_graphs_sql(["zipf"], HASH_CUTS, 24)),
+    "w12_scaling": (_by_shards("zipf", HASH_CUTS, (8, 16, 24, 36, 48)), _by_shards_sql("zipf", HASH_CUTS, (8, 16, 24, 36, 48))),
     "w13_engine_ablation": (_ablation, None),
     "w13_uniform_ranks": (lambda s, d: al.pagerank(g.zipf(s, d), 10, "uniform", 48), pagerank_sql(SQL["zipf"], 10)),
     "w14_communication": (_engine_messages, _engine_messages_sql()),
@@ -523,6 +575,7 @@ FOUND |= {
     "w16_theta_pairs": (_theta_pairs, None),
     "w17_cc": (lambda s, d: al.components_jump(g.turn_chain(s, d)).vertices, FOUND["cc_label"][1]),
     "w17_diameter": (lambda s, d: rows_of(s, al.diameter(g.page_link(s, d), 32), "hops int, pairs double"), None),
+    "w17_programs_on_cuts": (_programs_on_cuts, None),
     "w18_regular_graphs_all": (_over_graphs(("order_chain",), ALL_CUTS, 48), None),
     "w18_regular_graphs": (_over_graphs(_CHAINS, HASH_CUTS, 48), _over_graphs_sql(_CHAINS, HASH_CUTS, 48)),
     "w19_factor_bytes": (_amounts, _AMOUNTS),
